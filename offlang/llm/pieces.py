@@ -9,8 +9,9 @@ text's ids together by position.  The table is local to a task and bounded, so n
 from __future__ import annotations
 
 import re
-from itertools import chain
+from array import array
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -43,23 +44,28 @@ class WordTable:
         self.separable = not any(re.search(f"[^{MARK}]{MARK}", x) for x in pieces) and "".join(self.sp.encode("  a ", out_type=str)) == f"{MARK * 3}a{MARK}"
         self.mark = self.sp.piece_to_id(MARK)
 
-    def encode(self, text: str) -> list[int]:
+    def packed(self, text: str) -> bytes:
+        """The ids of a text as 32-bit integers side by side."""
         if not text:
-            return []
+            return b""
         if not self.separable:  # a vocabulary whose pieces cross markers, or that squeezes white space
-            return self.sp.encode(text)
+            return array("i", self.sp.encode(text)).tobytes()
         parts = CHUNK.findall(" " + text)
         table = self.words
         try:
-            return list(chain.from_iterable(map(table.__getitem__, parts)))
+            return b"".join(map(table.__getitem__, parts))
         except KeyError:
             new = [x for x in dict.fromkeys(parts) if x not in table]
         if len(table) + len(new) > self.limit:
             table.clear()
             new = list(dict.fromkeys(parts))
         # The library puts a marker before what it is given: the word goes in without its first one.
-        table.update(zip(new, ([self.mark] if len(x) == 1 else ids for x, ids in zip(new, self.sp.encode([x[1:] for x in new], num_threads=1), strict=True)), strict=True))
-        return list(chain.from_iterable(map(table.__getitem__, parts)))
+        for x, ids in zip(new, self.sp.encode([x[1:] for x in new], num_threads=1), strict=True):
+            table[x] = array("i", ids if len(x) > 1 else [self.mark]).tobytes()
+        return b"".join(map(table.__getitem__, parts))
+
+    def encode(self, text: str) -> list[int]:
+        return array("i", self.packed(text)).tolist()
 
 
 class _Encode:
@@ -68,12 +74,14 @@ class _Encode:
 
     def __call__(self, batches):
         table = WordTable(self.model)
-        tail = [table.sp.eos_id()] if self.eos else []
+        tail = array("i", [table.sp.eos_id()] if self.eos else []).tobytes()
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                ids = [table.encode(x.as_py() or "") + tail for x in part.column(part.num_columns - 1)]
-                yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(ids, pa.list_(pa.int32()))], [*part.schema.names[:-1], "ids"])
+                ids = [table.packed(x.as_py() or "") + tail for x in part.column(part.num_columns - 1)]
+                ends = np.cumsum([0, *map(len, ids)]) // 4
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(ids), np.int32)))
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists], [*part.schema.names[:-1], "ids"])
 
 
 class _Decode:
@@ -87,8 +95,10 @@ class _Decode:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                ids = part.column(part.schema.get_field_index("ids")).to_pylist()
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array([sp.decode(x or []) for x in ids], pa.string())], [*part.schema.names, "decoded"])
+                lists = part.column(part.schema.get_field_index("ids"))
+                flat, ends = np.asarray(lists.values), np.asarray(lists.offsets)
+                texts = [sp.decode(flat[a:b].tolist()) if b > a else "" for a, b in zip(ends[:-1], ends[1:], strict=True)]
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], [*part.schema.names, "decoded"])
 
 
 def encode_documents(docs: DataFrame, model: bytes, *, key: str = "doc_id", text: str = "text", eos: bool = True) -> DataFrame:

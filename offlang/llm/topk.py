@@ -97,10 +97,10 @@ class _Keys:
 
 
 class _Pack:
-    """Rows sorted by (pivot, dist, id) -> blocks of one pivot."""
+    """Rows sorted by (pivot, dist, id) -> blocks; of one pivot each if they are to be kept apart."""
 
-    def __init__(self, width: int, rows: int):
-        self.width, self.rows = width, rows
+    def __init__(self, width: int, rows: int, apart: bool):
+        self.width, self.rows, self.apart = width, rows, apart
 
     def __call__(self, batches):
         held: list = []
@@ -113,7 +113,7 @@ class _Pack:
         for b in batches:
             m = matrix(b.column(1), self.width)
             for i, (p, d, x) in enumerate(zip(b.column(2).to_pylist(), b.column(3).to_pylist(), b.column(0).to_pylist(), strict=True)):
-                if held and (p != pivot or len(held) >= self.rows):
+                if held and ((self.apart and p != pivot) or len(held) >= self.rows):
                     yield block()
                     held = []
                 pivot = p
@@ -125,10 +125,10 @@ class _Pack:
 BLOCK = "pivot int, low double, high double, n int, ids binary, vectors binary"
 
 
-def packed(rows: DataFrame, space: Space, size: int, folder: str) -> DataFrame:
+def packed(rows: DataFrame, space: Space, size: int, folder: str, apart: bool = True) -> DataFrame:
     keyed = rows.mapInArrow(_Keys(space), "id long, v array<double>, pivot int, dist double")
     order = ["pivot", "dist", "id"]
-    made = keyed.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_Pack(space.width, size), BLOCK)
+    made = keyed.repartitionByRange(*order).sortWithinPartitions(*order).mapInArrow(_Pack(space.width, size, apart), BLOCK)
     return spill(made.withColumn("block", F.monotonically_increasing_id()), folder)
 
 
@@ -232,14 +232,16 @@ def top_k(vectors: DataFrame, is_query, *, k: int = 20, key: str = "vec_id", vec
     if facts["width"] is None:
         return spark.createDataFrame([], empty)
     width = max(facts["width"], 1)
-    some = rows.orderBy(F.xxhash64("id"), "id").limit(sample).select("id", "v").toPandas()
+    # Ranks first: only they come from every task, the vectors from the chosen rows alone.
+    last = rows.select(F.xxhash64("id").alias("h")).distinct().orderBy("h").limit(sample).agg(F.max("h").alias("h")).first()["h"]
+    some = rows.where(F.xxhash64("id") <= last).groupBy("id").agg(F.first("v").alias("v")).orderBy("id").toPandas()
     m = np.zeros((len(some), width))
     for i, v in enumerate(some["v"]):
         m[i, : len(v)] = v
     _, first = np.unique(some["id"].to_numpy(), return_index=True)
     space = Space(width, float(facts["top"]), m[first], some["id"].to_numpy(np.int64)[first], pivots)
     index = packed(rows.select("id", "v"), space, annulus, folder)
-    asked = packed(rows.where("q").select("id", "v"), space, block, folder)
+    asked = packed(rows.where("q").select("id", "v"), space, block, folder, apart=False)
     reach = asked.mapInArrow(_Reach(space, k), "query long, at int, from double, to double, near double, far double")
     gap = F.greatest(F.col("low") - F.col("far"), F.col("near") - F.col("high"), F.lit(0.0))
     pairs = index.join(reach, (F.col("pivot") == F.col("at")) & (F.col("high") >= F.col("from")) & (F.col("low") <= F.col("to")))

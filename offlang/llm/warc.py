@@ -39,8 +39,14 @@ def train_dictionary(pages: DataFrame, payload: str = "html", *, size: int = 64
     The sample is ``samples`` records wherever they lie, of each at most ``sample_bytes`` (it only tunes
     compression; every record is archived whole).  Too few or too small records give b"": no dictionary.
     """
-    text = F.substring(F.coalesce(F.col(payload), F.lit("")), 1, sample_bytes)
-    rows = pages.select(text.alias("t"), F.xxhash64(payload).alias("h")).where(F.length("t") > 0).orderBy("h", "t").limit(samples).collect()
+    rank = F.xxhash64(payload)
+    seen = pages.where(F.octet_length(F.col(payload)) > 0)
+    # Ranks first: only they come from every task, the texts from the chosen rows alone.
+    last = seen.select(rank.alias("h")).orderBy("h").limit(samples).agg(F.max("h").alias("h")).first()["h"]
+    if last is None:
+        return b""
+    text = F.substring(F.col(payload), 1, sample_bytes)
+    rows = seen.where(rank <= last).select(rank.alias("h"), text.alias("t")).groupBy("h").agg(F.min("t").alias("t")).orderBy("h").collect()
     parts = [r["t"].encode() for r in rows]
     if sum(map(len, parts)) < 20 * 1024:
         return b""
