@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import re
 from array import array
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -44,28 +45,24 @@ class WordTable:
         self.separable = not any(re.search(f"[^{MARK}]{MARK}", x) for x in pieces) and "".join(self.sp.encode("  a ", out_type=str)) == f"{MARK * 3}a{MARK}"
         self.mark = self.sp.piece_to_id(MARK)
 
-    def packed(self, text: str) -> bytes:
-        """The ids of a text as 32-bit integers side by side."""
-        if not text:
-            return b""
+    def packed(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text as 32-bit integers side by side."""
         if not self.separable:  # a vocabulary whose pieces cross markers, or that squeezes white space
-            return array("i", self.sp.encode(text)).tobytes()
-        parts = CHUNK.findall(" " + text)
+            return [array("i", self.sp.encode(t)).tobytes() for t in texts]
+        parts = [CHUNK.findall(" " + t) if t else () for t in texts]
+        met = set(chain.from_iterable(parts))
         table = self.words
-        try:
-            return b"".join(map(table.__getitem__, parts))
-        except KeyError:
-            new = [x for x in dict.fromkeys(parts) if x not in table]
+        new = list(met.difference(table))
         if len(table) + len(new) > self.limit:
             table.clear()
-            new = list(dict.fromkeys(parts))
+            new = list(met)
         # The library puts a marker before what it is given: the word goes in without its first one.
         for x, ids in zip(new, self.sp.encode([x[1:] for x in new], num_threads=1), strict=True):
             table[x] = array("i", ids if len(x) > 1 else [self.mark]).tobytes()
-        return b"".join(map(table.__getitem__, parts))
+        return [b"".join(map(table.__getitem__, p)) for p in parts]
 
     def encode(self, text: str) -> list[int]:
-        return array("i", self.packed(text)).tolist()
+        return array("i", self.packed([text])[0]).tolist()
 
 
 class _Encode:
@@ -78,7 +75,7 @@ class _Encode:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                ids = [table.packed(x.as_py() or "") + tail for x in part.column(part.num_columns - 1)]
+                ids = [x + tail for x in table.packed([x or "" for x in part.column(part.num_columns - 1).to_pylist()])]
                 ends = np.cumsum([0, *map(len, ids)]) // 4
                 lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(ids), np.int32)))
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists], [*part.schema.names[:-1], "ids"])
