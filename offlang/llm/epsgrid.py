@@ -238,7 +238,8 @@ def near_duplicates(vectors: DataFrame, *, cosine: float = 0.95, key: str = "vec
     later = (F.col("cell") > F.col("l_first")) | (F.col("block") >= F.col("l_block"))
     pairs = left.join(blocks, (F.col("cell") == F.col("first")) & later & (near <= (epsilon + SLACK) ** 2))
     same = F.col("block") == F.col("l_block")
-    pairs = pairs.select(same.alias("same"), F.col("l_ids"), F.col("l_vectors"), "ids", F.when(~same, F.col("vectors")).otherwise(F.lit(b"")).alias("vectors"))
+    # Blocks share few leading cells, so the pairs are dealt anew: each is some work of its own.
+    pairs = pairs.repartition("l_block", "block").select(same.alias("same"), F.col("l_ids"), F.col("l_vectors"), "ids", F.when(~same, F.col("vectors")).otherwise(F.lit(b"")).alias("vectors"))
     found = spill(pairs.mapInArrow(_Join(axes, cosine, leaf), "a long, b long, n long, is_edge boolean"), folder)
     named = least_in_component(kinds.select("node", "least"), found.where("is_edge").select("a", "b"), folder)
     linked = found.where("not is_edge").groupBy("a").agg(F.sum("n").alias("links")).withColumnRenamed("a", "node")
