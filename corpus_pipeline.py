@@ -39,7 +39,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Token ids of each copy, with an end id: ``doc_id, n_tokens, ids, decoded_sha256``."""
     model = pieces.load_model(spark, _tokenizer_assets.path("piece_bpe_32k.model"))
-    done = pieces.decode_documents(pieces.encode_documents(docs, model), model)
+    done = pieces.encode_documents(docs, model, decode=True)
     return done.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), "ids", F.sha2(F.col("decoded"), 256).alias("decoded_sha256"))
 
 

@@ -36,7 +36,7 @@ class WordTable:
     ``limit`` bounds the table: when it is full it starts anew, which costs time and changes nothing else.
     """
 
-    def __init__(self, model: bytes, limit: int = 400_000):
+    def __init__(self, model: bytes, limit: int = 150_000):
         import sentencepiece
 
         self.sp = sentencepiece.SentencePieceProcessor(model_proto=model)
@@ -66,8 +66,8 @@ class WordTable:
 
 
 class _Encode:
-    def __init__(self, model: bytes, eos: bool):
-        self.model, self.eos = model, eos
+    def __init__(self, model: bytes, eos: bool, decode: bool):
+        self.model, self.eos, self.decode = model, eos, decode
 
     def __call__(self, batches):
         table = WordTable(self.model)
@@ -78,7 +78,16 @@ class _Encode:
                 ids = [x + tail for x in table.packed([x or "" for x in part.column(part.num_columns - 1).to_pylist()])]
                 ends = np.cumsum([0, *map(len, ids)]) // 4
                 lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.frombuffer(b"".join(ids), np.int32)))
-                yield pa.RecordBatch.from_arrays([*part.columns[:-1], lists], [*part.schema.names[:-1], "ids"])
+                names, columns = [*part.schema.names[:-1], "ids"], [*part.columns[:-1], lists]
+                if self.decode:
+                    names, columns = [*names, "decoded"], [*columns, decoded(table.sp, lists)]
+                yield pa.RecordBatch.from_arrays(columns, names)
+
+
+def decoded(sp, lists) -> pa.Array:
+    """The library's decode(ids) of each list."""
+    flat, ends = np.asarray(lists.values), np.asarray(lists.offsets)
+    return pa.array([sp.decode(flat[a:b].tolist()) if b > a else "" for a, b in zip(ends[:-1], ends[1:], strict=True)], pa.string())
 
 
 class _Decode:
@@ -92,21 +101,21 @@ class _Decode:
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                lists = part.column(part.schema.get_field_index("ids"))
-                flat, ends = np.asarray(lists.values), np.asarray(lists.offsets)
-                texts = [sp.decode(flat[a:b].tolist()) if b > a else "" for a, b in zip(ends[:-1], ends[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(texts, pa.string())], [*part.schema.names, "decoded"])
+                texts = decoded(sp, part.column(part.schema.get_field_index("ids")))
+                yield pa.RecordBatch.from_arrays([*part.columns, texts], [*part.schema.names, "decoded"])
 
 
-def encode_documents(docs: DataFrame, model: bytes, *, key: str = "doc_id", text: str = "text", eos: bool = True) -> DataFrame:
+def encode_documents(docs: DataFrame, model: bytes, *, key: str = "doc_id", text: str = "text", eos: bool = True, decode: bool = False) -> DataFrame:
     """``(key, ids)`` of each row's whole text; null and empty texts have the end id alone.
 
+    ``decode`` adds ``decoded``, the text that the ids give back, in the same pass.
+
     One row for each row of ``docs``, repeated and null keys included; other columns are left out, so
     none of them can clash.
     """
     rows = docs.select(F.col(key), F.col(text).cast("string").alias("__text"))
     kind = rows.schema[0].dataType.simpleString()
-    return rows.mapInArrow(_Encode(model, eos), f"`{key}` {kind}, ids array<int>")
+    return rows.mapInArrow(_Encode(model, eos, decode), f"`{key}` {kind}, ids array<int>" + ", decoded string" * decode)
 
 
 def decode_documents(encoded: DataFrame, model: bytes) -> DataFrame:

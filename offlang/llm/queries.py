@@ -28,7 +28,7 @@ def op1_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Encode and decode every text."""
     model = pieces.load_model(spark, _tokenizer_assets.path("piece_bpe_32k.model"))
-    done = pieces.decode_documents(pieces.encode_documents(_table(spark, sf_dir, "documents"), model), model)
+    done = pieces.encode_documents(_table(spark, sf_dir, "documents"), model, decode=True)
     ids = F.array_join(F.col("ids").cast("array<string>"), " ")
     return done.select("doc_id", F.size("ids").cast("long").alias("n_tokens"), F.sha2(ids, 256).alias("ids_sha256"), F.sha2(F.col("decoded"), 256).alias("decoded_sha256"))
 

@@ -145,6 +145,7 @@ def test_pieces(spark, odd):
     got = pieces.decode_documents(pieces.encode_documents(docs, model), model).collect()
     want = sorted(((r["doc_id"], sp.encode(r["text"] or "") + [2], sp.decode(sp.encode(r["text"] or ""))) for r in plain), key=str)
     assert sorted(((r["doc_id"], r["ids"], r["decoded"]) for r in got), key=str) == want
+    assert sorted(map(tuple, pieces.encode_documents(docs, model, decode=True).collect()), key=str) == sorted(map(tuple, got), key=str)
     assert pieces.encode_documents(empty(spark), model).count() == 0
     table = pieces.WordTable(model, limit=50)
     assert table.separable and all(table.encode(t) == sp.encode(t) for _, t, *_ in ODD if t)
