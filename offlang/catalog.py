@@ -6,10 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from offlang.queries import models, paper, relational, streaming
+
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return {**paper.Q, **relational.Q, **streaming.Q, **models.Q}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {**paper.SQL, **relational.SQL, **streaming.SQL}
