@@ -150,12 +150,13 @@ def _map(s, d):
 def _udaf(s, d):
     import pandas as pd
 
-    def macro(y: pd.Series, p: pd.Series) -> float:
+    def macro(y, p):
         f = []
         for c in (0, 1):
             tp, n = ((y == c) & (p == c)).sum(), (y == c).sum() + (p == c).sum()
             f.append(2 * tp / n if n else 0.0)
         return float(sum(f) / 2)
 
+    macro.__annotations__ = {"y": pd.Series, "p": pd.Series, "return": float}
     f = F.pandas_udf(macro, "double")
     return table(s, d, "labels").groupBy("quality").agg(F.round(f("toxic", "quality"), 6).alias("f1"))

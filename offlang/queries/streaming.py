@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from offlang.functions import table
@@ -17,7 +18,7 @@ def replay(s, d, files: int = 10):
     """The events as time-ordered files, and a far later row that closes every window; it is dropped from results."""
     path = shared_dir(s, "events")
     e = table(s, d, "events")
-    cut = e.withColumn("part", F.ntile(files).over(__import__("pyspark.sql", fromlist=["Window"]).Window.orderBy("ts", "event_id")))
+    cut = e.withColumn("part", F.ntile(files).over(Window.orderBy("ts", "event_id")))
     for i in range(1, files + 1):
         cut.where(F.col("part") == i).drop("part").coalesce(1).write.mode("append").parquet(path)
     last = e.limit(1).select(F.lit(-1).cast("long").alias("event_id"), F.lit(FLUSH).cast("timestamp_ntz").alias("ts"), F.lit(-1).cast("long").alias("user_id"), F.lit("flush").alias("event_type"), F.lit(0.0).alias("value"), F.lit("{}").alias("props"))
@@ -76,14 +77,13 @@ def _late(s, d):
     e = table(s, d, "events")
     e.coalesce(1).write.parquet(path)
     stream = st.read_events(s, path, per_trigger=1)
-    state = shared_dir(s, "late-state")
-    first = st.run_once(st.windows(stream), checkpoint=state)
+    again = {"checkpoint": shared_dir(s, "late-state"), "folder": shared_dir(s, "late-out")}
+    st.run_once(st.windows(stream), **again)
     last = e.limit(1).withColumns({"event_id": F.lit(-1).cast("long"), "ts": F.lit(FLUSH).cast("timestamp_ntz"), "event_type": F.lit("flush")})
     last.coalesce(1).write.mode("append").parquet(path)
-    second = st.run_once(st.windows(stream), checkpoint=state)
+    st.run_once(st.windows(stream), **again)
     e.withColumn("event_type", F.lit("late")).coalesce(1).write.mode("append").parquet(path)
-    third = st.run_once(st.windows(stream), checkpoint=state)
-    rows = first.union(second).union(third)
+    rows = st.run_once(st.windows(stream), **again)
     return rows.where("event_type <> 'flush'").agg(F.sum("n").alias("n"))
 
 

@@ -86,10 +86,13 @@ def evasion(pairs: DataFrame, late: str = "1 hour") -> DataFrame:
     return pairs.withWatermark("ts", late).groupBy("user_id").applyInPandasWithState(_evade, "user_id long, attack_id long, step int, event_id long, dist int, refused boolean", "last string, attack long, left int", "append", GroupStateTimeout.EventTimeTimeout)
 
 
-def run_once(stream: DataFrame, *, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Run to the end of what is there, into Parquet (or memory for complete and update modes), and read it back."""
+def run_once(stream: DataFrame, *, mode: str = "append", checkpoint: str | None = None, folder: str | None = None) -> DataFrame:
+    """Run to the end of what is there, into Parquet (or memory for complete and update modes), and read it back.
+
+    The same ``checkpoint`` and ``folder`` go on from where the last run ended.
+    """
     spark = stream.sparkSession
-    folder = shared_dir(spark, "stream")
+    folder = folder or shared_dir(spark, "stream")
     state = checkpoint or f"{folder}/state"
     if mode == "append":
         stream.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
