@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from offlang.functions import SPAN, h32, r6
+from offlang.functions import SPAN, bind, h32, r6
 
 OPS = ("space", "delete", "swap", "lookalike")
 # Letters and the signs drawn like them, by position.
@@ -35,10 +35,11 @@ def corrupt_tokens(tokens: Column, key: Column | str, *, ops=OPS, share: float =
     kinds = F.array(*[F.lit(o) for o in ops])
 
     def plan(w, i):
-        long_ = F.length(w) >= min_len
+        return F.struct(w.alias("w"), F.when(F.length(w) >= min_len, h32("corrupt", key, i, seed=seed) * (1 << 20) + i).alias("draw"))
+
+    def how(w, i):
         at = (1 + h32("at", key, i, seed=seed) % F.greatest(F.length(w) - 1, F.lit(1))).cast("int")
-        op = F.get(kinds, (h32("op", key, i, seed=seed) % len(ops)).cast("int"))
-        return F.struct(w.alias("w"), F.when(long_, h32("corrupt", key, i, seed=seed) * (1 << 20) + i).alias("draw"), F.when(long_, op).alias("op"), at.alias("at"))
+        return F.struct(F.get(kinds, (h32("op", key, i, seed=seed) % len(ops)).cast("int")).alias("op"), at.alias("at"))
 
     quota = F.round(F.lit(share) * F.size(tokens)).cast("int")
 
@@ -48,9 +49,10 @@ def corrupt_tokens(tokens: Column, key: Column | str, *, ops=OPS, share: float =
         return F.struct(p.alias("p"), (exact if select == "exact" else F.lit(int(share * SPAN) * (1 << 20))).alias("limit"))
 
     def one(limit):
-        def edit(x):
-            hit = F.coalesce(x["draw"] <= limit, F.lit(False))
-            return F.struct(x["w"].alias("w"), F.when(hit, edited(x["w"], x["op"], x["at"])).otherwise(x["w"]).alias("c"), F.when(hit, x["op"]).alias("op"))
+        def edit(x, i):
+            w = x["w"]
+            done = bind(how(w, i), lambda h: F.struct(w.alias("w"), edited(w, h["op"], h["at"]).alias("c"), h["op"].alias("op")))
+            return F.when(x["draw"] <= limit, done).otherwise(F.struct(w.alias("w"), w.alias("c"), F.lit(None).cast("string").alias("op")))
 
         return edit
 
