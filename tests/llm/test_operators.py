@@ -520,3 +520,14 @@ def test_epsgrid_odd_rows(spark):
     for kw in ({}, {"block": 16, "leaf": 4, "leading": 2}):
         assert sorted(map(tuple, epsgrid.near_duplicates(df, **kw).collect()), key=str) == want
     assert epsgrid.near_duplicates(df.where("false")).count() == 0
+
+
+# SQL twins
+
+
+@pytest.mark.parametrize("name", sorted(Q.oracle_sql()))
+def test_query_equals_its_sql(spark, name):
+    from tests.oracle import compare, connect
+
+    for sf in ("/root/testdata/sf0.001", SF):
+        compare(spark, connect(sf), Q.queries()[name], Q.oracle_sql()[name], sf)
