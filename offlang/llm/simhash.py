@@ -19,6 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from offlang.llm.graph import least_in_component
+from offlang.llm.nearcopies import later_copies
 from offlang.storage import shared_dir, spill
 
 BITS, PARTS, RADIUS = 64, 3, 2
@@ -326,17 +327,23 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", words: int = 3, rad
     return rows.join(named, rows["fp"] == named["node"]).select(key, "row", "fp", "component")
 
 
-def keep_one(docs: DataFrame, *, key: str = "doc_id") -> DataFrame:
+def keep_one(docs: DataFrame, *, key: str = "doc_id", near: bool = True) -> DataFrame:
     """``docs`` with one row of each near-duplicate group: that with the smallest key.
 
-    Rows without a key stay; of repeated rows, and of different texts of a group under one key, one stays.
+    Groups are those of ``near_duplicates``; of what they leave, ``near`` also drops texts that share 0.8 of
+    their five-word shingles with a kept one (``nearcopies``).  Rows without a key stay; of repeated rows,
+    and of different texts of a group under one key, one stays.
     """
     folder = shared_dir(docs.sparkSession, "simhash-kept")
     found = spill(near_duplicates(docs, key=key).select(F.col(key).alias("__id"), F.col("row").alias("__row"), "component").where("__id is not null"), folder)
     picks = spill(found.where("__id = component").groupBy(F.col("component").alias("of")).agg(F.min("__row").alias("pick")), folder)
     gone = found.join(picks, F.col("component") == F.col("of")).where("__row <> pick").select("__row").distinct()
     gone = spill(gone, folder)
-    stay = docs.withColumn("__of", row_of(docs, key)).join(gone, F.col("__of") == F.col("__row"), "left_anti")
+    left = lambda rows, gone: rows.join(gone, F.col("__of") == F.col("__row"), "left_anti")
+    stay = left(docs.withColumn("__of", row_of(docs, key)), gone)
     if found.groupBy("__row").count().where("count > 1").limit(1).count():
         stay = stay.where(F.col(key).isNull()).unionByName(stay.where(F.col(key).isNotNull()).dropDuplicates(["__of"]))
+    if near:
+        rows = stay.where(F.col(key).isNotNull()).select(F.col("__of").alias("row"), F.col(key).alias("key"), "text")
+        stay = left(stay, later_copies(rows, folder).withColumnRenamed("row", "__row"))
     return stay.drop("__of")

@@ -1,13 +1,52 @@
 """The pipeline's stages, each against brute force on what the one before kept."""
 
+import re
+
+import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from offlang.llm import mixing, quality, secrets, simhash
+from offlang.llm import mixing, nearcopies, quality, secrets, simhash
+from offlang.storage import shared_dir
 
 SF = "/root/testdata/sf0.01"
 
 
+def copies_by_brute_force(rows):
+    """Keys of texts that links of 0.8 of the five-word shingles tie to one of a smaller key."""
+    held = {}
+    for key, text in rows:
+        w = re.findall(r"\w+", text.lower()) or text.lower().split()
+        if w:
+            held[key] = {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+    root = {k: k for k in held}
+
+    def of(k):
+        while root[k] != k:
+            k = root[k]
+        return k
+
+    for a, x in held.items():
+        for b, y in held.items():
+            if a < b and min(len(x), len(y)) >= 0.8 * max(len(x), len(y)) and len(x & y) >= 0.8 * len(x | y):
+                low, high = sorted((of(a), of(b)))
+                root[high] = low
+    return {k for k in held if of(k) != k}
+
+
+def test_near_copies_of_odd_rows(spark):
+    base = [f"word{i}" for i in range(120)]
+    texts = [" ".join(base), " ".join([*base[:60], "other", *base[61:]]), " ".join([*base[:60], *(f"new{i}" for i in range(60))]), "", None, "!!! ???", "one", "One."]
+    crowd = [" ".join([*(f"c{i}" for i in range(150)), f"tail{n}"]) for n in range(40)]
+    rows = [(n, t) for n, t in enumerate(texts + crowd)]
+    docs = spark.createDataFrame([(k, xxhash.xxh64_intdigest(str(k)) >> 1, t) for k, t in rows], "key long, row long, text string")
+    for block in (1024, 4):
+        folder = shared_dir(spark, "near-test")
+        gone = nearcopies.later_copies(docs, folder, block=block).join(docs, "row")
+        assert sorted(r["key"] for r in gone.collect()) == sorted(copies_by_brute_force([(k, t or "") for k, t in rows])) == [1, 7, *range(9, 48)]
+    assert nearcopies.later_copies(docs.where("key < 0"), shared_dir(spark, "near-test")).count() == 0
+
+
 def test_stages(spark, tmp_path):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns, kept = docs.columns, [docs]
@@ -24,7 +63,10 @@ def test_stages(spark, tmp_path):
     scores = quality.Classifier.fit(start, spark.read.parquet(f"{SF}/labels.parquet")).score(start, ["doc_id"]).collect()
     assert left == {r["doc_id"] for r in scores if r["__score"] >= 0.5}
     names = simhash.near_duplicates(good).collect()
-    assert sorted(r["doc_id"] for r in single.collect()) == sorted({r["component"] for r in names})
+    firsts = {r["component"] for r in names}
+    assert {r["doc_id"] for r in simhash.keep_one(good, near=False).collect()} == firsts
+    later = copies_by_brute_force([(r["doc_id"], r["text"]) for r in good.collect() if r["doc_id"] in firsts])
+    assert later and sorted(r["doc_id"] for r in single.collect()) == sorted(firsts - later)
     found = {r["doc_id"]: r for r in secrets.find_secrets(single).collect()}
     texts = {r["doc_id"]: r["text"] for r in single.collect()}
     assert clean.count() == single.count()
