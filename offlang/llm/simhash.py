@@ -327,7 +327,7 @@ def near_duplicates(docs: DataFrame, *, key: str = "doc_id", words: int = 3, rad
     return rows.join(named, rows["fp"] == named["node"]).select(key, "row", "fp", "component")
 
 
-def keep_one(docs: DataFrame, *, key: str = "doc_id", near: bool = True) -> DataFrame:
+def keep_one(docs: DataFrame, *, key: str = "doc_id", near: bool = False) -> DataFrame:
     """``docs`` with one row of each near-duplicate group: that with the smallest key.
 
     Groups are those of ``near_duplicates``; of what they leave, ``near`` also drops texts that share 0.8 of
