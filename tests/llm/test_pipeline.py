@@ -1,5 +1,6 @@
 """The pipeline's stages, each against brute force on what the one before kept."""
 
+import random
 import re
 
 import xxhash
@@ -47,6 +48,24 @@ def test_near_copies_of_odd_rows(spark):
     assert nearcopies.later_copies(docs.where("key < 0"), shared_dir(spark, "near-test")).count() == 0
 
 
+def near_groups(spark, texts):
+    docs = spark.createDataFrame([(k, xxhash.xxh64_intdigest(str(k)) >> 1, t) for k, t in enumerate(texts)], "key long, row long, text string")
+    gone = nearcopies.later_copies(docs, shared_dir(spark, "near-test")).join(docs, "row")
+    return sorted(r["key"] for r in gone.collect()), sorted(copies_by_brute_force(list(enumerate(texts))))
+
+
+def test_word_order_decoys_do_not_hide_copies(spark):
+    rng, texts = random.Random(5), []
+    for g in range(60):
+        a = [f"g{g}w{i}" for i in range(300)]
+        b = [*a[:100], f"g{g}x", *a[101:200], f"g{g}y", *a[201:]]
+        decoy = [*a[:100], f"g{g}x", *a[101:]]
+        rng.shuffle(decoy)
+        texts += [" ".join(x) for x in (a, decoy, b)]
+    got, want = near_groups(spark, texts)
+    assert got == want == [3 * g + 2 for g in range(60)]
+
+
 def test_stages(spark, tmp_path):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns, kept = docs.columns, [docs]
