@@ -66,6 +66,20 @@ def test_word_order_decoys_do_not_hide_copies(spark):
     assert got == want == [3 * g + 2 for g in range(60)]
 
 
+def test_copies_meet_at_any_word_distance(spark):
+    """Pairs of just over and just under 0.8: new words at the end, spread replacements, repeats, and short texts."""
+    rng, texts = random.Random(7), []
+    for g in range(60):
+        n = rng.choice([8, 30, 120, 400])
+        a = [f"g{g}w{rng.randrange(n)}" for _ in range(n)]
+        b = a + [f"g{g}new{i}" for i in range((n - 4) // 4)]
+        apart = [f"g{g}z{i}" if i % 47 == 20 else w for i, w in enumerate(a)]
+        far = a + [f"g{g}far{i}" for i in range((n - 4) // 4 + 2)]
+        texts += [" ".join(x) for x in (a, b, apart, far)]
+    got, want = near_groups(spark, texts)
+    assert got == want and sum(k % 4 == 1 for k in got) == 60
+
+
 def test_stages(spark, tmp_path):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     columns, kept = docs.columns, [docs]
