@@ -1,10 +1,11 @@
 """Secret scans: fixed patterns, and a battery of randomness tests for what no pattern names.
 
-Long tokens of an encoded look get an inferred alphabet (hexadecimal, base32, base64) and three tests of
-the hypothesis "drawn uniformly from that alphabet": chi-squared on letter counts, Wald-Wolfowitz runs
+Long tokens of an encoded look get an inferred alphabet (hexadecimal, base32 and base36 in either case,
+base62, base64) and three tests of the hypothesis "drawn uniformly from that alphabet": chi-squared on letter counts, Wald-Wolfowitz runs
 about the alphabet's middle, and lag-one serial correlation.  Fisher's method combines them.  In bands of
 length, Benjamini-Hochberg at a rate of the band's own says which tokens are *not* random; the others are
-reported.  Its cut-offs come from histograms of all p-values.  Every step is a DataFrame expression.
+reported.  Its cut-offs come from histograms of all p-values and never pass the share of truly random
+tokens that the band may lose.  Every step is a DataFrame expression.
 """
 
 from __future__ import annotations
@@ -24,10 +25,13 @@ KINDS = (
     ("hex", r"[0-9a-f]{24,}", 0, 24),
 )
 CANDIDATE = r"[A-Za-z0-9+/_-]{20,}={0,2}"
-# Alphabets in the order of their codes.
-HEX, BASE32, BASE64 = "0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
+# Alphabets in the order of their codes; base62 is base64 without its signs.
+HEX, BASE32, BASE36, BASE64 = "0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "0123456789abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
 #: (least length, rate of false discoveries): short tokens say little, so more of them must look random.
 LENGTH_BANDS = ((20, 0.30), (32, 0.20), (48, 0.10), (96, 0.05))
+#: By band, the share of truly random tokens that the tests may lose, and the p-value that keeps it: runs and
+#: serial correlation go together, so small p-values are more frequent than their size says (20,000 draws a size).
+MISSED, CEILING = (0.05, 0.03, 0.02, 0.01), (0.028, 0.0135, 0.0078, 0.0027)
 SPAN = "array<struct<kind:string,start:bigint,end:bigint,value:string>>"
 
 
@@ -66,17 +70,21 @@ def _two_sided(z: Column) -> Column:
 
 
 def encoding_of(value: Column) -> Column:
-    """16, 32 or 64 for a token that looks encoded, else null.
+    """The alphabet's size - 16, 32, 36, 62 or 64 - of a token that looks encoded, else null.
 
-    It must hold a digit and a letter, and base64 both cases and no more than two signs: what letters alone
-    spell is a word, not a code; what signs cut up is a path or a list.
+    It must hold a digit and a letter, and base64 both cases and few signs: what letters alone spell is a
+    word, not a code; what signs cut up is a path or a list.  Draws from a larger alphabet that happen to lie
+    in a smaller one are uniform in that one, so the smallest that fits is tested.
     """
     body = F.regexp_replace(value, "=+$", "")
     digit, small, large = body.rlike("[0-9]"), body.rlike("[a-z]"), body.rlike("[A-Z]")
     return (
-        F.when(body.rlike("^([0-9a-f]+|[0-9A-F]+)$") & digit & (small | large), 16)
-        .when(body.rlike("^[A-Z2-7]+$") & digit & large, 32)
-        .when(digit & small & large & (F.length(F.regexp_replace(body, "[A-Za-z0-9]", "")) <= F.length(body) / 10), 64)
+        F.when(~digit | ~(small | large), None)
+        .when(body.rlike("^[0-9a-fA-F]+$"), 16)
+        .when(body.rlike("^([A-Z2-7]+|[a-z2-7]+)$"), 32)
+        .when(body.rlike("^([A-Z0-9]+|[a-z0-9]+)$"), 36)
+        .when(small & large & body.rlike("^[A-Za-z0-9]+$"), 62)
+        .when(small & large & (F.length(F.regexp_replace(body, "[A-Za-z0-9]", "")) <= F.length(body) / 10), 64)
     )
 
 
@@ -84,8 +92,8 @@ def _letters(x: Column) -> Column:
     """(start, end, k, c): a token with the size of its inferred alphabet and its letters' codes."""
     value = F.regexp_replace(x["value"], "=+$", "")
     base = encoding_of(x["value"])
-    body = F.when(base == 16, F.lower(value)).when(base == 64, F.translate(value, "-_", "+/")).otherwise(value)
-    alphabet = F.when(base == 16, F.lit(HEX)).when(base == 32, F.lit(BASE32)).otherwise(F.lit(BASE64))
+    body = F.when(base.isin(16, 36), F.lower(value)).when(base == 32, F.upper(value)).when(base == 64, F.translate(value, "-_", "+/")).otherwise(value)
+    alphabet = F.when(base == 16, F.lit(HEX)).when(base == 32, F.lit(BASE32)).when(base == 36, F.lit(BASE36)).otherwise(F.lit(BASE64))
     codes = F.transform(F.split(body, ""), lambda c: F.instr(alphabet, c) - 1)
     return F.struct(x["start"].alias("start"), x["end"].alias("end"), base.cast("double").alias("k"), F.filter(codes, lambda c: c >= 0).alias("c"))
 
@@ -169,7 +177,7 @@ def band_of(length: Column) -> Column:
 
 
 def cutoffs(found: DataFrame) -> list[float]:
-    """By band, the p-value up to which Benjamini-Hochberg rejects randomness, from histograms of all rows.
+    """By band, the p-value up to which Benjamini-Hochberg rejects randomness, from histograms of all rows; ``CEILING`` at most.
 
     ``found`` has an array column ``tests``.  The histograms have 240 steps a band whatever the input, and
     only one number a band reaches the driver.
@@ -185,7 +193,7 @@ def cutoffs(found: DataFrame) -> list[float]:
     edge = F.pow(F.lit(10.0), -F.col("step") / float(steps))
     table = table.withColumn("m", F.sum("n").over(most)).withColumn("k", F.sum("n").over(upto)).where(edge <= F.col("k") / F.col("m") * rate)
     best = {r["band"]: r["t"] for r in table.groupBy("band").agg(F.max(edge).alias("t")).collect()}
-    return [best.get(i, 0.0) for i in range(len(LENGTH_BANDS))]
+    return [min(best.get(i, 0.0), most) for i, most in enumerate(CEILING)]
 
 
 def accepted(tests: Column, cuts: list[float]) -> Column:

@@ -474,6 +474,28 @@ def test_secret_battery_tells_keys_from_names(spark):
             assert rows[i][1][got[i][0]["start"] : got[i][0]["end"]].startswith(k[:8])
 
 
+def test_secret_battery_keeps_random_keys_among_names(spark):
+    """Each encoding and length, in a table where most tokens are names: what the bands may lose, and four deviations."""
+    rng, lower, digits = np.random.default_rng(11), "abcdefghijklmnopqrstuvwxyz", "0123456789"
+    sets = {"b32": lower + "234567", "B32": lower.upper() + "234567", "b36": lower + digits, "B36": lower.upper() + digits, "hex of mixed case": digits + "abcdef", "b62": lower + lower.upper() + digits}
+    rows, of = [], []
+    for name, letters in sets.items():
+        for n in (24, 40, 64, 100):
+            for _ in range(400):
+                of.append((name, n))
+                token = "".join(rng.choice(list(letters), n))
+                rows.append((len(rows), f"before {''.join(rng.choice([c, c.upper()]) for c in token) if name[0] == 'h' else token} after"))
+    rows += [(len(rows) + i, f"before getUserNameFromDatabase{i}{'ById' * (1 + i % 19)} after") for i in range(30_000)]
+    hits = dict.fromkeys(of, 0)
+    for r in secrets.find_secrets(spark.createDataFrame(rows, "doc_id long, text string")).collect():
+        if r["doc_id"] < len(of):
+            hits[of[r["doc_id"]]] += bool(r["random"] or r["base"])
+    for (name, n), found in hits.items():
+        lost = secrets.MISSED[sum(n >= least for least, _ in secrets.LENGTH_BANDS) - 1]
+        digit = 1 - (1 - sum(c in digits for c in sets[name]) / len(sets[name])) ** n
+        assert found >= 400 * (1 - lost) * digit - 4 * (400 * lost) ** 0.5, (name, n, found)
+
+
 def test_secrets_redacted(spark, odd):
     got = [r.asDict() for r in secrets.redact_documents(odd).collect()]
     assert len(got) == len(ODD) and list(got[0]) == odd.columns
