@@ -12,7 +12,7 @@ from pyspark.sql import Row
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from offlang.llm import epsgrid, mixing, pieces, quality, secrets, simhash, substrings, topk, urls, warc
+from offlang.llm import epsgrid, graph, mixing, pieces, quality, secrets, simhash, substrings, topk, urls, warc
 from offlang.llm import queries as Q
 
 SF = "/root/testdata/sf0.01"
@@ -539,11 +539,46 @@ def test_epsgrid_odd_rows(spark):
     rows += [(400, None), (401, [1.0, None]), (402, [float("nan")] * 6), (403, [float("inf")] * 6), (404, [0.0] * 6), (405, []), (None, [1.0, 2.0, 3.0, 4.0, 5.0, 6.0]), (7, rows[7][1]), (8, [-x for x in rows[8][1]])]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").withColumn("n", F.lit(1)).withColumn("node", F.lit(1)).withColumn("h", F.lit(1))
     want = epsgrid_truth(rows, 0.95)
-    for kw in ({}, {"block": 16, "leaf": 4, "leading": 2}):
+    for kw in ({}, {"block": 16, "leaf": 4, "leading": 2}, {"block": 8, "leaf": 4, "leading": 3, "group": 32}):
         assert sorted(map(tuple, epsgrid.near_duplicates(df, **kw).collect()), key=str) == want
     assert epsgrid.near_duplicates(df.where("false")).count() == 0
 
 
+def test_epsgrid_ships_a_block_once_for_each_pair_of_groups(spark, tmp_path):
+    rng = np.random.default_rng(8)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(rng.normal(size=(900, 8)))], "vec_id long, embedding array<double>")
+    seen = []
+    tasks = epsgrid._tasks
+
+    def watched(index, blocks, *a):
+        feed = tasks(index, blocks, *a)
+        seen.append((feed.where("other is null").groupBy("g", "h", "block").count().agg(F.max("count")).first()[0], index.groupBy("group").count().count()))
+        return feed
+
+    epsgrid._tasks = watched
+    try:
+        for parts in ("4", "64"):
+            spark.conf.set("spark.sql.shuffle.partitions", parts)
+            epsgrid.near_duplicates(df, group=300, block=50).count()
+    finally:
+        epsgrid._tasks = tasks
+        spark.conf.set("spark.sql.shuffle.partitions", "4")
+    assert seen == [(1, 3), (1, 3)]  # the number of groups follows the rows, not the partitions
+
+
+@pytest.mark.parametrize("held", [4, 64, 500_000])
+def test_component_roots(spark, tmp_path, held):
+    rng = np.random.default_rng(9)
+    pairs = [(i, i + 1) for i in range(0, 300)] + [(500, 500 + i) for i in range(200)] + [tuple(x) for x in rng.integers(1000, 1400, (200, 2)).tolist()] + [(7, 7), (9, 8)]
+    edges = spark.createDataFrame([*pairs, (None, 3), (5, None)], "a long, b long").repartition(5)
+    got = {r["node"]: r["root"] for r in graph.component_roots(edges, f"file://{tmp_path}", held=held).collect()}
+    names = sorted({x for p in pairs for x in p})
+    at = {x: i for i, x in enumerate(names)}
+    low = least(names, components(len(names), [(at[a], at[b]) for a, b in pairs]))
+    tied = {x for a, b in pairs if a != b for x in (a, b)}
+    assert got == {x: r for x, r in zip(names, low, strict=True) if x in tied}
+
+
 # SQL twins
 
 
