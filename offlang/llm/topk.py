@@ -1,22 +1,24 @@
 """Exact top-k by inner product through a pivot-distance index.
 
-Vectors are lifted by one coordinate so that larger inner products are smaller distances.  Each is keyed
-by its nearest pivot and the distance to it, sorted by that key and packed into annuli of one pivot.  A
-query that has k results within radius r needs only annuli whose distance range meets the query's own
-distance to the pivot give or take r.  Blocks of queries take their annuli from the nearest on, tighten
-their radii, and leave out what the triangle inequality excludes.
+Each vector is keyed by its nearest pivot and the distance to it, sorted by that key and packed into annuli
+of one pivot.  By the triangle inequality a query at distance d from the pivot is at least ``gap`` away from
+every vector of an annulus, so their inner product is at most (|q|^2 + |x|^2 - gap^2) / 2; and it is at most
+q.p + |q| |x - p|.  Blocks of queries meet their most promising annuli first, which tightens what a result must reach.
+Only annuli that may still hold one are then fetched, highest bound first, and a task stops at the first
+annulus whose bound, and so every later one's, is too low.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from offlang.storage import shared_dir, spill
 
 SAFE = 2.0**52
+NONE = np.iinfo(np.int64).min
 
 
 def clean_vectors(df: DataFrame, *, key: str = "vec_id", vector: str = "embedding") -> DataFrame:
@@ -65,24 +67,20 @@ def scores_of(q: np.ndarray, x: np.ndarray) -> np.ndarray:
 
 
 class Space:
-    """The lifted space: its width, the largest norm, the pivots and a sample of real vectors (all bounded)."""
-
-    def __init__(self, width: int, top: float, sample: np.ndarray, ids: np.ndarray, pivots: int):
-        self.width, self.top, self.sample, self.ids = width, top, sample, ids
-        lifted = self.lift(sample)
-        chosen = [0] if len(lifted) else []
-        gap = ((lifted - lifted[0]) ** 2).sum(1) if chosen else None
-        while len(chosen) < min(pivots, len(lifted)) and gap.max() > 0:  # farthest-first
-            chosen.append(int(gap.argmax()))
-            gap = np.minimum(gap, ((lifted - lifted[chosen[-1]]) ** 2).sum(1))
-        self.pivots = lifted[chosen]
+    """The vectors' width, the pivots and a sample of real vectors (all bounded)."""
 
-    def lift(self, x: np.ndarray) -> np.ndarray:
-        return np.hstack([x, np.sqrt(np.maximum(self.top - (x * x).sum(1), 0))[:, None]])
+    def __init__(self, width: int, sample: np.ndarray, ids: np.ndarray, pivots: int):
+        self.width, self.sample, self.ids = width, sample, ids
+        chosen = [0] if len(sample) else []
+        gap = ((sample - sample[0]) ** 2).sum(1) if chosen else None
+        while len(chosen) < min(pivots, len(sample)) and gap.max() > 0:  # farthest-first
+            chosen.append(int(gap.argmax()))
+            gap = np.minimum(gap, ((sample - sample[chosen[-1]]) ** 2).sum(1))
+        self.pivots = sample[chosen]
 
-    def to_pivots(self, lifted: np.ndarray) -> np.ndarray:
+    def to_pivots(self, x: np.ndarray) -> np.ndarray:
         p = self.pivots
-        return np.sqrt(np.maximum((lifted * lifted).sum(1)[:, None] + (p * p).sum(1) - 2 * lifted @ p.T, 0))
+        return np.sqrt(np.maximum((x * x).sum(1)[:, None] + (p * p).sum(1) - 2 * x @ p.T, 0))
 
 
 class _Keys:
@@ -91,7 +89,7 @@ class _Keys:
 
     def __call__(self, batches):
         for b in batches:
-            d = self.space.to_pivots(self.space.lift(matrix(b.column(1), self.space.width)))
+            d = self.space.to_pivots(matrix(b.column(1), self.space.width))
             near = d.argmin(1)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(near.astype(np.int32)), pa.array(d[np.arange(len(d)), near])], ["id", "v", "pivot", "dist"])
 
@@ -108,7 +106,8 @@ class _Pack:
 
         def block():
             ids, vs, ds = zip(*held, strict=True)
-            return pa.RecordBatch.from_pydict({"pivot": pa.array([pivot], pa.int32()), "low": [min(ds)], "high": [max(ds)], "n": pa.array([len(ids)], pa.int32()), "ids": [np.array(ids, np.int64).tobytes()], "vectors": [pack(np.array(vs))]})
+            m = np.array(vs)
+            return pa.RecordBatch.from_pydict({"pivot": pa.array([pivot], pa.int32()), "low": [min(ds)], "high": [max(ds)], "square": [float((m * m).sum(1).max())], "n": pa.array([len(ids)], pa.int32()), "ids": [np.array(ids, np.int64).tobytes()], "vectors": [pack(m)]})
 
         for b in batches:
             m = matrix(b.column(1), self.width)
@@ -122,7 +121,8 @@ class _Pack:
             yield block()
 
 
-BLOCK = "pivot int, low double, high double, n int, ids binary, vectors binary"
+BLOCK = "pivot int, low double, high double, square double, n int, ids binary, vectors binary"
+STATE = "query long, ids binary, vectors binary, bounds binary, best binary"
 
 
 def packed(rows: DataFrame, space: Space, size: int, folder: str, apart: bool = True) -> DataFrame:
@@ -132,8 +132,8 @@ def packed(rows: DataFrame, space: Space, size: int, folder: str, apart: bool =
     return spill(made.withColumn("block", F.monotonically_increasing_id()), folder)
 
 
-class _Reach:
-    """Query blocks -> for each pivot, the range of distances at which a result may lie."""
+class _Begin:
+    """Query blocks -> the state of their search: scores that k rows are sure to reach, and no results yet."""
 
     def __init__(self, space: Space, k: int):
         self.space, self.k = space, k
@@ -142,30 +142,51 @@ class _Reach:
         s = self.space
         for b in batches:
             for n, ids, vectors in zip(b["block"].to_pylist(), b["ids"].to_pylist(), b["vectors"].to_pylist(), strict=True):
-                q = unpack(vectors, s.width)
-                d = s.to_pivots(np.hstack([q, np.zeros((len(q), 1))]))
-                r = radius_of(q, first_bound(s, np.frombuffer(ids, np.int64), q, self.k), s.top)[:, None]
-                gap = np.maximum(d - r, 0).min(0), (d + r).max(0)
-                yield pa.RecordBatch.from_pydict({"query": np.full(len(s.pivots), n), "at": np.arange(len(s.pivots), dtype=np.int32), "from": gap[0], "to": gap[1], "near": d.min(0), "far": d.max(0)})
+                bounds = first_bound(s, np.frombuffer(ids, np.int64), unpack(vectors, s.width), self.k)
+                yield pa.RecordBatch.from_pydict({"query": [n], "ids": [ids], "vectors": [vectors], "bounds": [bounds.tobytes()], "best": [b""]})
 
 
 def first_bound(s: Space, ids: np.ndarray, q: np.ndarray, k: int) -> np.ndarray:
     """A score that k rows other than the query itself are sure to reach."""
     if len(s.sample) <= k:
-        return np.full(len(q), -np.inf)
-    own = scores_of(q, s.sample).astype(np.float64)
-    own[ids[:, None] == s.ids[None, :]] = -np.inf
+        return np.full(len(q), NONE)
+    own = scores_of(q, s.sample)
+    own[ids[:, None] == s.ids[None, :]] = NONE
     return np.partition(own, len(s.sample) - k, axis=1)[:, len(s.sample) - k]
 
 
-def radius_of(q: np.ndarray, score: np.ndarray, top: float) -> np.ndarray:
-    """The lifted distance that belongs to a score, a little wider for rounding."""
-    square = (q * q).sum(1) + top - 2 * score
-    return np.sqrt(np.maximum(square, 0)) * (1 + 1e-9) + 1e-6 * (1 + np.sqrt(top))
+class _Reach:
+    """States -> for each pivot, what bounds the block's inner products with an annulus, and the least score wanted."""
+
+    def __init__(self, space: Space):
+        self.space = space
+
+    def __call__(self, batches):
+        s = self.space
+        for b in batches:
+            for n, vectors, bounds in zip(b["query"].to_pylist(), b["vectors"].to_pylist(), b["bounds"].to_pylist(), strict=True):
+                q = unpack(vectors, s.width)
+                d, along, square = s.to_pivots(q), q @ s.pivots.T, float((q * q).sum(1).max())
+                least = int(np.frombuffer(bounds, np.int64).min())
+                k = len(s.pivots)
+                yield pa.RecordBatch.from_pydict({"query": np.full(k, n), "at": np.arange(k, dtype=np.int32), "near": d.min(0), "far": d.max(0), "along": along.max(0), "q_square": np.full(k, square), "least": np.full(k, least)})
+
+
+REACH = "query long, at int, near double, far double, along double, q_square double, least long"
+
+
+def top_of(reach: DataFrame, index: DataFrame) -> DataFrame:
+    """Annuli with the query blocks that may find a result in them: ``top`` bounds the score."""
+    gap = F.greatest(F.col("low") - F.col("far"), F.col("near") - F.col("high"), F.lit(0.0))
+    apart = (F.col("q_square") + F.col("square") - gap * gap) / 2
+    along = F.col("along") + F.sqrt("q_square") * F.col("high")
+    top = F.least(apart, along) + 1e-9 * (F.col("q_square") + F.col("square")) + 1e-6
+    met = index.select("block", "pivot", "low", "high", "square").join(reach, F.col("pivot") == F.col("at"))
+    return met.select("query", "block", top.alias("top"), "least").where("top >= least").drop("least")
 
 
 class _Search:
-    """A query block, then its annuli from the nearest on -> the k best of each query."""
+    """A state, then its annuli by falling bound -> the state after them; it stops where no later one can help."""
 
     def __init__(self, space: Space, k: int):
         self.space, self.k = space, k
@@ -173,28 +194,30 @@ class _Search:
     def __call__(self, batches):
         s, state, now = self.space, None, None
         for b in batches:
-            for row in zip(*(b[c].to_pylist() for c in ("query", "role", "pivot", "low", "high", "ids", "vectors")), strict=True):
-                query, role, pivot, low, high, ids, vectors = row
-                if role == 0:
+            columns = [b[c] for c in ("query", "shard", "annulus", "top", "pivot", "low", "high", "square", "ids", "vectors", "bounds")]
+            for query, shard, annulus, top, pivot, low, high, square, ids, vectors, bounds in zip(*columns, strict=True):
+                key = query.as_py(), shard.as_py()
+                if not annulus.is_valid:
                     if state:
-                        yield self.result(state)
-                    q = unpack(vectors, s.width)
-                    qid = np.frombuffer(ids, np.int64)
+                        yield self.row(state)
+                    q, bound = unpack(vectors.as_py(), s.width), np.frombuffer(bounds.as_py(), np.int64).copy()
                     none = np.zeros(0, np.int64)
-                    now, state = query, {"q": q, "id": qid, "d": s.to_pivots(np.hstack([q, np.zeros((len(q), 1))])), "bound": first_bound(s, qid, q, self.k), "best": (none, none, none)}
-                elif query != now:
+                    now, state = key, {"query": key[0], "ids": ids.as_py(), "vectors": vectors.as_py(), "q": q, "id": np.frombuffer(ids.as_py(), np.int64), "d": s.to_pivots(q), "along": q @ s.pivots.T, "square": (q * q).sum(1), "bound": bound, "best": (none, none, none)}
+                elif key != now:
                     raise ValueError("an annulus came without its query block")
-                else:
-                    self.visit(state, pivot, low, high, np.frombuffer(ids, np.int64), vectors)
+                elif top.as_py() >= state["bound"].min():
+                    self.visit(state, pivot.as_py(), low.as_py(), high.as_py(), square.as_py(), ids.as_py(), vectors.as_py())
         if state:
-            yield self.result(state)
+            yield self.row(state)
 
-    def visit(self, st, pivot, low, high, ids, vectors):
+    def visit(self, st, pivot, low, high, square, ids, vectors):
         d = st["d"][:, pivot]
         gap = np.maximum(np.maximum(low - d, d - high), 0)
-        live = np.flatnonzero(gap <= radius_of(st["q"], st["bound"], self.space.top))
+        top = np.minimum((st["square"] + square - gap * gap) / 2, st["along"][:, pivot] + np.sqrt(st["square"]) * high)
+        live = np.flatnonzero(top + 1e-9 * (st["square"] + square) + 1e-6 >= st["bound"])
         if not len(live):
             return
+        ids = np.frombuffer(ids, np.int64)
         got = scores_of(st["q"][live], unpack(vectors, self.space.width))
         fit = (got >= st["bound"][live, None]) & (ids[None, :] != st["id"][live][:, None])
         i, j = np.nonzero(fit)
@@ -209,42 +232,80 @@ class _Search:
         kth = rank == self.k - 1
         st["bound"][row[kth]] = np.maximum(st["bound"][row[kth]], score[kth])
 
-    def result(self, st):
-        row, score, vec = st["best"]
-        rank = np.arange(len(row)) - np.searchsorted(row, row) + 1
-        return pa.RecordBatch.from_pydict({"query_id": st["id"][row], "rank": rank.astype(np.int32), "vec_id": vec, "score": score})
+    @staticmethod
+    def row(st):
+        return pa.RecordBatch.from_pydict({"query": [st["query"]], "ids": [st["ids"]], "vectors": [st["vectors"]], "bounds": [st["bound"].tobytes()], "best": [np.array(st["best"], np.int64).tobytes()]})
 
 
-def top_k(vectors: DataFrame, is_query, *, k: int = 20, key: str = "vec_id", vector: str = "embedding", factor: float = 64.0, pivots: int = 48, sample: int = 2048, annulus: int = 512, block: int = 256) -> DataFrame:
+def _results(batches):
+    for b in batches:
+        for query, ids, best in zip(b["query"].to_pylist(), b["ids"].to_pylist(), b["best"].to_pylist(), strict=True):
+            row, score, vec = np.frombuffer(best, np.int64).reshape(3, -1)
+            yield pa.RecordBatch.from_pydict({"query": np.full(len(row), query), "row": row, "query_id": np.frombuffer(ids, np.int64)[row], "vec_id": vec, "score": score})
+
+
+class Index:
+    """The annuli of all rows, the blocks of all queries, and the two waves in which they meet."""
+
+    def __init__(self, vectors: DataFrame, is_query, *, k=20, key="vec_id", vector="embedding", factor=64.0, pivots=48, sample=2048, annulus=512, block=512, first=16, shard=64):
+        spark = vectors.sparkSession
+        self.k, self.first, self.shard, self.folder = k, first, shard, shared_dir(spark, "topk")
+        rows = quantised(vectors, factor, key=key, vector=vector).where(F.col(key).isNotNull()).select(F.col(key).cast("long").alias("id"), "v", is_query.alias("q"))
+        rows = spill(rows, self.folder)
+        width = rows.agg(F.max(F.size("v")).alias("width")).first()["width"]
+        self.space = None
+        if width is None:
+            return
+        width = max(width, 1)
+        # Ranks first: only they come from every task, the vectors from the chosen rows alone.
+        last = rows.select(F.xxhash64("id").alias("h")).distinct().orderBy("h").limit(sample).agg(F.max("h").alias("h")).first()["h"]
+        some = rows.where(F.xxhash64("id") <= last).groupBy("id").agg(F.first("v").alias("v")).orderBy("id").toPandas()
+        m = np.zeros((len(some), width))
+        for i, v in enumerate(some["v"]):
+            m[i, : len(v)] = v
+        self.space = Space(width, m, some["id"].to_numpy(np.int64), pivots)
+        self.index = packed(rows.select("id", "v"), self.space, annulus, self.folder)
+        asked = packed(rows.where("q").select("id", "v"), self.space, block, self.folder, apart=False)
+        self.states = spill(asked.mapInArrow(_Begin(self.space, k), STATE), self.folder)
+        self.pairs = spill(top_of(self.reach(self.states), self.index), self.folder)
+        best = Window.partitionBy("query").orderBy(F.desc("top"), "block")
+        self.near = spill(self.pairs.withColumn("place", F.row_number().over(best)).where(F.col("place") <= first).select("query", "block", "top"), self.folder)
+        self.after = spill(self.visit(self.states, self.near.withColumn("shard", F.lit(0).cast("long"))), self.folder)
+        rest = top_of(self.reach(self.after), self.index).join(self.near.select("query", "block"), ["query", "block"], "left_anti")
+        self.rest = spill(rest.withColumn("shard", F.pmod(F.xxhash64("block"), F.lit(max(1, -(-self.index.count() // shard))).cast("long"))), self.folder)
+
+    def reach(self, states: DataFrame) -> DataFrame:
+        return states.mapInArrow(_Reach(self.space), REACH)
+
+    def visit(self, states: DataFrame, pairs: DataFrame) -> DataFrame:
+        """States after their pairs; each shard of a block's annuli is a task's work and gives a state of its own."""
+        none = [F.lit(None).cast(t).alias(c) for c, t in (("annulus", "long"), ("top", "double"), ("pivot", "int"), ("low", "double"), ("high", "double"), ("square", "double"))]
+        lead = states.join(pairs.select("query", "shard").distinct(), "query").select("query", "shard", *none, "ids", "vectors", "bounds")
+        rows = pairs.join(self.index, "block").select("query", "shard", F.col("block").alias("annulus"), "top", "pivot", "low", "high", "square", "ids", "vectors", F.lit(None).cast("binary").alias("bounds"))
+        feed = lead.union(rows).repartition("query", "shard").sortWithinPartitions("query", "shard", F.col("annulus").isNotNull(), F.desc("top"), "annulus")
+        return feed.mapInArrow(_Search(self.space, self.k), STATE)
+
+    def results(self) -> DataFrame:
+        found = self.after.union(self.visit(self.after, self.rest)).mapInArrow(_results, "query long, row long, query_id long, vec_id long, score long")
+        best = Window.partitionBy("query", "row").orderBy(F.desc("score"), "vec_id")
+        return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= self.k).select("query_id", "rank", "vec_id", "score")
+
+    def shares(self) -> dict[str, float]:
+        """How many pairs of a query block and an annulus there are, and the shares left by the first bounds and fetched by each wave."""
+        n = self.states.count() * self.index.count()
+        return {"pairs": n, **{name: df.count() / max(n, 1) for name, df in (("left", self.pairs), ("near", self.near), ("rest", self.rest))}}
+
+
+def top_k(vectors: DataFrame, is_query, **how) -> DataFrame:
     """``query_id, rank, vec_id, score``: the k rows of highest integer inner product with each query row.
 
     Queries are the rows where ``is_query`` holds, candidates all others; ties go to the smaller key.
     Vectors that are null or hold null or non-finite components take no part; shorter ones end in zeros.
-    Ids are non-negative longs; rows without an id take no part, rows with the query's id are the query.
-    The pivots come from ``sample`` hash-ranked rows, which also give each query its first radius.
+    Ids are longs; rows without an id take no part, rows with the query's id are the query, and of several
+    rows with one id each is a candidate.  The pivots come from ``sample`` hash-ranked rows, which also give
+    each query its first bound.  ``how`` goes to ``Index``.
     """
-    spark = vectors.sparkSession
-    folder = shared_dir(spark, "topk")
-    rows = quantised(vectors, factor, key=key, vector=vector).where(F.col(key).isNotNull()).select(F.col(key).cast("long").alias("id"), "v", is_query.alias("q"))
-    rows = spill(rows, folder)
-    facts = rows.agg(F.max(F.size("v")).alias("width"), F.max(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)).alias("top")).first()
-    empty = "query_id long, rank int, vec_id long, score long"
-    if facts["width"] is None:
-        return spark.createDataFrame([], empty)
-    width = max(facts["width"], 1)
-    # Ranks first: only they come from every task, the vectors from the chosen rows alone.
-    last = rows.select(F.xxhash64("id").alias("h")).distinct().orderBy("h").limit(sample).agg(F.max("h").alias("h")).first()["h"]
-    some = rows.where(F.xxhash64("id") <= last).groupBy("id").agg(F.first("v").alias("v")).orderBy("id").toPandas()
-    m = np.zeros((len(some), width))
-    for i, v in enumerate(some["v"]):
-        m[i, : len(v)] = v
-    _, first = np.unique(some["id"].to_numpy(), return_index=True)
-    space = Space(width, float(facts["top"]), m[first], some["id"].to_numpy(np.int64)[first], pivots)
-    index = packed(rows.select("id", "v"), space, annulus, folder)
-    asked = packed(rows.where("q").select("id", "v"), space, block, folder, apart=False)
-    reach = asked.mapInArrow(_Reach(space, k), "query long, at int, from double, to double, near double, far double")
-    gap = F.greatest(F.col("low") - F.col("far"), F.col("near") - F.col("high"), F.lit(0.0))
-    pairs = index.join(reach, (F.col("pivot") == F.col("at")) & (F.col("high") >= F.col("from")) & (F.col("low") <= F.col("to")))
-    pairs = pairs.select("query", F.lit(1).alias("role"), gap.alias("gap"), "pivot", "low", "high", "ids", "vectors")
-    lead = asked.select(F.col("block").alias("query"), F.lit(0).alias("role"), F.lit(0.0).alias("gap"), "pivot", "low", "high", "ids", "vectors")
-    return lead.union(pairs).repartition("query").sortWithinPartitions("query", "role", "gap", "pivot", "low").mapInArrow(_Search(space, k), empty)
+    index = Index(vectors, is_query, **how)
+    if index.space is None:
+        return vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score long")
+    return index.results()
