@@ -2,19 +2,22 @@
 
 Long tokens of an encoded look get an inferred alphabet (hexadecimal, base32 and base36 in either case,
 base62, base64) and three tests of the hypothesis "drawn uniformly from that alphabet": chi-squared on letter counts, Wald-Wolfowitz runs
-about the alphabet's middle, and lag-one serial correlation.  Fisher's method combines them.  In bands of
-length, Benjamini-Hochberg at a rate of the band's own says which tokens are *not* random; the others are
-reported.  Its cut-offs come from histograms of all p-values and never pass the share of truly random
-tokens that the band may lose.  Every step is a DataFrame expression.
+about the alphabet's middle, and lag-one serial correlation.  Fisher's method combines them.  A token is
+reported where its p-value passes the cut-off of its length band.  The cut-off bounds the share of false
+discoveries among the *reported* tokens: random tokens have uniform p-values, so those above one half tell
+how many random tokens a band holds, and what is reported beyond their number is false.  No cut-off is below
+the p-value that loses a stated share of random tokens.  Every step is a DataFrame expression, and lists
+of spans are built in chunks, so that a text with very many hits costs little more than its length.
 """
 
 from __future__ import annotations
 
 import math
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from offlang.functions import bind
 from offlang.storage import shared_dir, spill
 
 # Fixed patterns and least lengths of the three base kinds: (kind, pattern, group whose length counts, length).
@@ -24,36 +27,70 @@ KINDS = (
     ("access", r"AKIA[A-Z0-9]{16,}", 0, 20),
     ("hex", r"[0-9a-f]{24,}", 0, 24),
 )
-CANDIDATE = r"[A-Za-z0-9+/_-]{20,}={0,2}"
+#: Stands for the characters of an assignment while candidates are looked for; runs that hold it are no candidates.
+FILL = "\uffff"
+CANDIDATE = rf"[A-Za-z0-9+/_{FILL}-]{{20,}}={{0,2}}"
 # Alphabets in the order of their codes; base62 is base64 without its signs.
 HEX, BASE32, BASE36, BASE64 = "0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "0123456789abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
-#: (least length, rate of false discoveries): short tokens say little, so more of them must look random.
+#: (least length, false discoveries allowed among what the band reports): long tokens say more, so fewer of theirs may be false.
 LENGTH_BANDS = ((20, 0.30), (32, 0.20), (48, 0.10), (96, 0.05))
-#: By band, the share of truly random tokens that the tests may lose, and the p-value that keeps it: runs and
+#: By band, the share of truly random tokens that the lowest cut-off loses, and that cut-off: runs and
 #: serial correlation go together, so small p-values are more frequent than their size says (20,000 draws a size).
-MISSED, CEILING = (0.05, 0.03, 0.02, 0.01), (0.028, 0.0135, 0.0078, 0.0027)
+MISSED, FLOOR = (0.05, 0.03, 0.02, 0.01), (0.028, 0.0135, 0.0078, 0.0027)
+#: Histogram steps a factor of ten in p, their number, and the first step below one half.
+STEPS, LAST, HALF = 20, 240, 6
 SPAN = "array<struct<kind:string,start:bigint,end:bigint,value:string>>"
 
 
+def scanned(rows: Column, state: Column, step, kind: str) -> Column:
+    """A fold that gives an element each step: ``step(state, row)`` -> ``(state, out)``; ``rows`` hold one at least.
+
+    The rows go in chunks of the square root of their number, so lists are copied n**1.5 times and not n**2.
+    """
+
+    def run(z):
+        size = F.greatest(F.ceil(F.sqrt(F.size(z))).cast("int"), F.lit(1))
+        return bind(size, lambda s: fold(F.transform(F.sequence(F.lit(0), ((F.greatest(F.size(z), F.lit(1)) - 1) / s).cast("int")), lambda i: F.slice(z, i * s + 1, s))))
+
+    def fold(chunks):
+        def one(acc, x):
+            return bind(step(acc["state"], x), lambda r: F.struct(r["state"].alias("state"), F.concat(acc["out"], F.array(r["out"])).alias("out")))
+
+        def chunk(acc, c):
+            begun = F.struct(acc["state"].alias("state"), F.array().cast(f"array<{kind}>").alias("out"))
+            return bind(F.aggregate(c, begun, one), lambda r: F.struct(r["state"].alias("state"), F.concat(acc["out"], F.array(r["out"])).alias("out")))
+
+        return F.flatten(F.aggregate(chunks, F.struct(state.alias("state"), F.array().cast(f"array<array<{kind}>>").alias("out")), chunk)["out"])
+
+    return bind(rows, run)
+
+
 def spans(text: Column, kind: str, pattern: str, group: int = 0, least: int = 0) -> Column:
     """All leftmost, non-overlapping matches as ``(kind, start, end, value)``, in code points, end exclusive."""
     hits = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     gaps = F.transform(F.split(text, pattern, -1), lambda x: F.length(x).cast("long"))
     values = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group else hits
 
-    def step(acc, pair):
-        start = acc["at"] + pair["gap"]
-        end = start + F.length(pair["hit"])
-        row = F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end"), pair["value"].alias("value"))
-        return F.struct(end.alias("at"), F.concat(acc["rows"], F.array(row)).alias("rows"))
+    def step(at, x):
+        start = at + x["gap"]
+        end = start + F.length(x["hit"])
+        row = F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end"), x["value"].alias("value"))
+        return F.struct(end.alias("state"), row.alias("out"))
 
     zipped = F.arrays_zip(hits.alias("hit"), F.slice(gaps, 1, F.size(hits)).alias("gap"), values.alias("value"))
-    start = F.struct(F.lit(0).cast("long").alias("at"), F.array().cast(SPAN).alias("rows"))
-    rows = F.aggregate(zipped, start, step)["rows"]
+    rows = scanned(zipped, F.lit(0).cast("long"), step, SPAN[6:-1])
     rows = F.filter(rows, lambda x: F.length(x["value"]) >= least) if least else rows
     return F.when(text.rlike(pattern), rows).otherwise(F.array().cast(SPAN))
 
 
+def _filled(text: Column, kind: str, pattern: str, group: int, least: int) -> Column:
+    """The text with every span of one kind filled up, character by character."""
+    hits, values = (F.regexp_extract_all(text, F.lit(pattern), F.lit(g)) for g in (0, group))
+    filled = F.zip_with(hits, values, lambda h, v: F.when(F.length(v) >= least, F.repeat(F.lit(FILL), F.length(h))).otherwise(h))
+    pieces = F.zip_with(F.split(text, pattern, -1), filled, lambda gap, hit: F.array(gap, hit))
+    return F.when(text.rlike(pattern), F.array_join(F.flatten(pieces), "")).otherwise(text)
+
+
 def _normal_tail(z: Column) -> Column:
     """P(Z > z) for z >= 0, by a rational approximation with an error below 1e-7."""
     # Fixed constants of the approximation.
@@ -117,7 +154,7 @@ def _counts(x: Column) -> Column:
 
 
 def _deviates(x: Column) -> Column:
-    """The three statistics as standard normal deviates (null: the runs test has no variance)."""
+    """The three statistics as standard normal deviates, and n (runs null: all letters lie on one side of the middle)."""
     k, n, high = x["k"], x["n"], x["high"]
     spread = 2 / (9 * (k - 1))
     chi = x["squares"] * k / n - n
@@ -130,6 +167,7 @@ def _deviates(x: Column) -> Column:
         ((F.cbrt(F.greatest(chi, F.lit(0.0)) / (k - 1)) - (1 - spread)) / F.sqrt(spread)).alias("uniform"),
         F.when(variance > 0, (x["turns"] - mean) / F.sqrt(variance)).alias("runs"),
         (x["product"] / power / F.sqrt(n - 1)).alias("serial"),
+        n.alias("n"),
     )
 
 
@@ -137,7 +175,7 @@ def _combined(x: Column) -> Column:
     """Fisher's combination of the three p-values; its chi-squared tail for six degrees has a closed form."""
     z = x["uniform"]
     p1 = F.when(z >= 0, _normal_tail(F.least(z, F.lit(35.0)))).otherwise(1 - _normal_tail(F.least(-z, F.lit(35.0))))
-    p2 = F.coalesce(_two_sided(x["runs"]), F.lit(1e-12))
+    p2 = F.coalesce(_two_sided(x["runs"]), F.pow(F.lit(2.0), 1 - x["n"]))
     total = -sum(F.log(F.greatest(p, F.lit(1e-12))) for p in (p1, p2, _two_sided(x["serial"])))
     return F.struct(x["start"].alias("start"), x["end"].alias("end"), total.alias("half"))
 
@@ -156,17 +194,16 @@ def battery(tokens: Column) -> Column:
 
 
 def scan(text: Column) -> tuple[Column, Column]:
-    """(base spans, candidate spans) of a whole text; null text has none."""
+    """(base spans, candidate spans) of a whole text; null text has none.
+
+    No base span touches a candidate.  Base spans but assignments lie within one run of a candidate's letters,
+    so the run itself tells; assignments are filled up first.
+    """
     text = F.coalesce(text.cast("string"), F.lit(""))
     base = F.concat(*[spans(text, *kind) for kind in KINDS])
-    tests = F.filter(spans(text, "random", CANDIDATE), lambda x: encoding_of(x["value"]).isNotNull())
-    return base, tests
-
-
-def tested(base: Column, tests: Column) -> Column:
-    """Candidates that no base span touches, with their p-value: ``(start, end, p)``."""
-    free = F.filter(tests, lambda x: ~F.exists(base, lambda b: (b["start"] < x["end"]) & (x["start"] < b["end"])))
-    return battery(free)
+    own = [pattern for kind, pattern, *_ in KINDS if kind != "assign"]
+    free = lambda v: ~v.contains(FILL) & ~v.rlike("|".join(own)) & encoding_of(v).isNotNull()
+    return base, F.filter(spans(_filled(text, *KINDS[0]), "random", CANDIDATE), lambda x: free(x["value"]))
 
 
 def band_of(length: Column) -> Column:
@@ -177,23 +214,25 @@ def band_of(length: Column) -> Column:
 
 
 def cutoffs(found: DataFrame) -> list[float]:
-    """By band, the p-value up to which Benjamini-Hochberg rejects randomness, from histograms of all rows; ``CEILING`` at most.
+    """By band, the p-value that a token must pass: the lowest at which false discoveries keep to the band's rate.
 
-    ``found`` has an array column ``tests``.  The histograms have 240 steps a band whatever the input, and
-    only one number a band reaches the driver.
+    ``found`` has an array column ``tests``.  Of a band with N random tokens, (1 - t) N lie above t; N is
+    taken from the tokens above one half (and one more, for bands of few).  Where no cut-off keeps the rate,
+    nothing of the band is reported.  The histograms have 240 steps a band whatever the input, and only one
+    number a band reaches the driver.
     """
-    steps = 20
-    x = found.select(F.explode("tests").alias("x")).select(band_of(F.col("x.end") - F.col("x.start")).alias("band"), F.least(F.lit(240), F.floor(-F.log10(F.greatest(F.col("x.p"), F.lit(1e-12))) * steps)).cast("int").alias("step"))
+    x = found.select(F.explode("tests").alias("x")).select(band_of(F.col("x.end") - F.col("x.start")).alias("band"), F.least(F.lit(LAST), F.floor(-F.log10(F.greatest(F.col("x.p"), F.lit(1e-12))) * STEPS)).cast("int").alias("step"))
     table = x.groupBy("band", "step").agg(F.count("*").alias("n"))
-    from pyspark.sql import Window
-
     most = Window.partitionBy("band")
-    upto = most.orderBy(F.desc("step")).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    upto = most.orderBy("step")
+    half = 10 ** (-HALF / STEPS)
+    random = (F.coalesce(F.sum(F.when(F.col("step") < HALF, F.col("n"))).over(most), F.lit(0)) + 1) / (1 - half)
     rate = F.element_at(F.array(*[F.lit(q) for _, q in LENGTH_BANDS]), F.col("band") + 1)
-    edge = F.pow(F.lit(10.0), -F.col("step") / float(steps))
-    table = table.withColumn("m", F.sum("n").over(most)).withColumn("k", F.sum("n").over(upto)).where(edge <= F.col("k") / F.col("m") * rate)
-    best = {r["band"]: r["t"] for r in table.groupBy("band").agg(F.max(edge).alias("t")).collect()}
-    return [min(best.get(i, 0.0), most) for i, most in enumerate(CEILING)]
+    edge = F.pow(F.lit(10.0), -F.lead("step", 1, LAST).over(upto) / float(STEPS))
+    table = table.select("band", edge.alias("edge"), random.alias("random"), F.sum("n").over(upto).alias("reported"), rate.alias("rate"))
+    fit = F.col("reported") - F.col("random") * (1 - F.col("edge")) <= F.col("rate") * F.col("reported")
+    best = {r["band"]: r["t"] for r in table.groupBy("band").agg(F.min(F.when(fit, F.col("edge"))).alias("t")).collect()}
+    return [max(floor, 1.0 if i in best and best[i] is None else best.get(i, 0.0)) for i, floor in enumerate(FLOOR)]
 
 
 def accepted(tests: Column, cuts: list[float]) -> Column:
@@ -226,22 +265,31 @@ def find_secrets(docs: DataFrame, *, key: str = "doc_id") -> DataFrame:
     folder = shared_dir(docs.sparkSession, "secrets")
     base, tests = scan(F.col("text"))
     rows = docs.select(F.col(key), base.alias("__base"), tests.alias("__seen"))
-    found = spill(rows.select(key, _plain(F.col("__base")).alias("base"), tested(F.col("__base"), F.col("__seen")).alias("tests")), folder)
+    found = spill(rows.select(key, _plain(F.col("__base")).alias("base"), battery(F.col("__seen")).alias("tests")), folder)
     return found.select(key, "base", accepted(F.col("tests"), cutoffs(found)).alias("random"))
 
 
 def redact(text: Column, rows: Column, mark: str = "[secret]") -> Column:
     """The text with every span of ``rows`` replaced; spans that overlap are replaced as one."""
-    ordered = _order(rows)
 
-    def step(acc, x):
-        fresh = x["start"] >= acc["at"]
-        piece = F.when(fresh, F.concat(acc["out"], F.substring(text, (acc["at"] + 1).cast("int"), (x["start"] - acc["at"]).cast("int")), F.lit(mark))).otherwise(acc["out"])
-        return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), piece.alias("out"))
+    def step(at, x):
+        fresh = x["start"] >= at
+        return F.struct(F.greatest(at, x["end"]).alias("state"), F.when(fresh, F.struct(at.alias("from"), x["start"].alias("to"))).alias("out"))
+
+    def piece(whole, first, x):
+        return F.substring(whole, (x["from"] - first + 1).cast("int"), (x["to"] - x["from"]).cast("int"))
 
-    done = F.aggregate(ordered, F.struct(F.lit(0).cast("long").alias("at"), F.lit("").alias("out")), step)
-    whole = F.concat(done["out"], F.substring(text, (done["at"] + 1).cast("int"), F.length(text)))
-    return F.when(F.size(rows) > 0, whole).otherwise(text)
+    def pieces(kept):  # a chunk's stretch of the text is cut out once, then its pieces from it
+        size = F.ceil(F.sqrt(F.size(kept))).cast("int")
+        chunks = F.transform(F.sequence(F.lit(0), ((F.size(kept) - 1) / size).cast("int")), lambda i: F.slice(kept, i * size + 1, size))
+        stretch = lambda c: F.struct(F.get(c, F.lit(0))["from"].alias("from"), F.element_at(c, -1)["to"].alias("to"))
+        cut = lambda c: bind(F.struct(c.alias("rows"), stretch(c)["from"].alias("first"), piece(text, F.lit(0), stretch(c)).alias("whole")), lambda z: F.transform(z["rows"], lambda x: piece(z["whole"], z["first"], x)))
+        return F.flatten(F.transform(chunks, cut))
+
+    ordered = _order(rows)
+    cuts = F.filter(scanned(ordered, F.lit(0).cast("long"), step, "struct<from:bigint,to:bigint>"), lambda x: x.isNotNull())
+    tail = F.substring(text, (F.array_max(F.transform(rows, lambda x: x["end"])) + 1).cast("int"), F.length(text))
+    return F.when(F.size(rows) > 0, F.concat(F.array_join(bind(cuts, pieces), mark), F.lit(mark), tail)).otherwise(text)
 
 
 def redact_documents(docs: DataFrame, *, key: str = "doc_id") -> DataFrame:
@@ -252,12 +300,12 @@ def redact_documents(docs: DataFrame, *, key: str = "doc_id") -> DataFrame:
     folder = shared_dir(docs.sparkSession, "secrets")
     base, tests = scan(F.col("text"))
     seen = docs.select("text", base.alias("__base"), tests.alias("__seen"))
-    probe = spill(seen.select(_plain(F.col("__base")).alias("base"), tested(F.col("__base"), F.col("__seen")).alias("tests")), folder)
+    probe = spill(seen.select(_plain(F.col("__base")).alias("base"), battery(F.col("__seen")).alias("tests")), folder)
     cuts = cutoffs(probe)
     names = docs.columns
     wide = docs.withColumns({"__base": base, "__seen": tests})
     # Each helper column is used twice, which keeps the optimizer from copying a scan into a lambda.
-    wide = wide.withColumn("__rows", F.when(F.size("__base") + F.size("__seen") > 0, F.concat(_plain(F.col("__base")), accepted(tested(F.col("__base"), F.col("__seen")), cuts))))
+    wide = wide.withColumn("__rows", F.when(F.size("__base") + F.size("__seen") > 0, F.concat(_plain(F.col("__base")), accepted(battery(F.col("__seen")), cuts))))
     done = wide.withColumn("text", F.when(F.size("__rows") > 0, redact(F.col("text").cast("string"), F.col("__rows"))).otherwise(F.col("text")))
     if "n_chars" in names:
         done = done.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
