@@ -1,12 +1,14 @@
 """SimHash near-duplicates under a generalised pigeonhole.
 
-The 64 fingerprint bits are dealt to three partitions so that correlated bits share one.  If two
-fingerprints differ in at most r bits, then for any thresholds that sum to r - 2 some partition differs
+The 64 fingerprint bits are dealt to partitions so that correlated bits share one; the more distinct
+fingerprints there are, the fewer and wider the partitions, so that a value's bucket stays small.  If two
+fingerprints differ in at most r bits, then for any thresholds that sum to r + 1 less the partitions, some partition differs
 in no more than its threshold (-1 leaves a partition out).  Each fingerprint gets its own thresholds by
 dynamic programming on estimated candidate counts, probes the partitions' values within them, and
-candidates are verified on all bits.  Inside a bucket only a spanning forest is kept.  Buckets of many
-distinct fingerprints go another exact way: members within two bits share a value after at most one flip
-each, so a table of single flips links them without comparing pairs.
+candidates are verified on all bits.  Inside a bucket only a spanning forest is kept.  Where the cheapest
+thresholds still cost more than flipping every bit once, the fingerprint takes that way: two that do, and lie
+within two bits of each other, meet in a value that is a flip or none from both.  A link is found by either
+end's own probes, or by flips where both ends take them.
 """
 
 from __future__ import annotations
@@ -22,8 +24,10 @@ from offlang.llm.graph import least_in_component
 from offlang.llm.nearcopies import later_copies
 from offlang.storage import shared_dir, spill
 
-BITS, PARTS, RADIUS = 64, 3, 2
+BITS, RADIUS = 64, 2
 CELLS = 1 << 16
+#: Rows that a fingerprint costs by flips: one for each bit and itself, written and met.  No bucket that is probed holds more members.
+FLIPS = 2 * (BITS + 1)
 ONE = np.uint64(1)
 
 
@@ -92,7 +96,19 @@ def _joint_counts(batches):
         yield pa.RecordBatch.from_pydict({"cell": np.arange(BITS * BITS + 1), "n": np.append(both.ravel(), n).astype(np.int64)})
 
 
-def partition_bits(distinct: DataFrame, parts: int = PARTS) -> list[list[int]]:
+def parts_for(n: int, radius: int = RADIUS) -> int:
+    """How many partitions cost least for ``n`` fingerprints of evenly spread bits: probes and the candidates they meet."""
+
+    def cost(parts):
+        width = BITS // parts
+        probes = [len(near_values(width, t)) for t in range(radius + 1)]
+        best = allocate(np.array([[[0.0, *(k * (1 + n / 2.0**width) for k in probes)]] * parts]), radius - parts + 1)[1]
+        return best[0]
+
+    return min(range(2, radius + 2), key=lambda p: (cost(p), p))
+
+
+def partition_bits(distinct: DataFrame, parts: int = RADIUS + 1) -> list[list[int]]:
     """Bits by partition, correlated ones together; joint counts are summed over all distinct fingerprints."""
     sums = distinct.select("fp").mapInArrow(_joint_counts, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect()
     table = np.zeros(BITS * BITS + 1)
@@ -149,8 +165,8 @@ def count_cells(distinct: DataFrame, groups) -> np.ndarray:
     return table.reshape(len(groups), CELLS)
 
 
-def allocate(costs: np.ndarray, total: int) -> np.ndarray:
-    """Thresholds by partition, from -1 up, that sum to ``total`` at the least cost; one row each.
+def allocate(costs: np.ndarray, total: int) -> tuple[np.ndarray, np.ndarray]:
+    """Thresholds by partition, from -1 up, that sum to ``total`` at the least cost, and that cost; one row each.
 
     ``costs[row, partition, t + 1]`` is the cost of threshold t.  The table runs over partitions and the
     sum so far; ties go to the lower threshold of the later partition.
@@ -173,7 +189,7 @@ def allocate(costs: np.ndarray, total: int) -> np.ndarray:
     for p in reversed(range(parts)):
         step = picks[p][np.arange(rows), at]
         out[:, p], at = step.astype(np.int64) - 1, at - step
-    return out
+    return out, best[:, total + parts]
 
 
 def near_values(width: int, radius: int) -> np.ndarray:
@@ -181,22 +197,28 @@ def near_values(width: int, radius: int) -> np.ndarray:
     return np.array([sum(1 << b for b in c) for r in range(radius + 1) for c in combinations(range(width), r)], np.uint64)
 
 
+#: Roles of a row in a bucket: held only, probing from elsewhere, held and probing; and, in no bucket, taking flips.
+HELD, PROBE, BOTH, FLIP = 0, 1, 2, 3
+
+
 class _Postings:
-    """Distinct fingerprints -> index rows (role 0: member) and probes (role 1) by partition value."""
+    """Distinct fingerprints -> ``(bucket, fp, role)`` by partition value."""
 
-    def __init__(self, groups, cells, radius: int):
-        self.groups, self.cells, self.radius = groups, cells, radius
+    def __init__(self, groups, cells, radius: int, most: float):
+        self.groups, self.cells, self.radius, self.most = groups, cells, radius, most
         self.masks = [[near_values(len(bits), r) for r in range(radius + 1)] for bits in groups]
+        # A cell's fingerprints lie on so many values of its partition.
+        self.share = [min(1.0, CELLS / 2.0 ** len(bits)) for bits in groups]
 
-    def thresholds(self, values) -> np.ndarray:
+    def thresholds(self, values) -> tuple[np.ndarray, np.ndarray]:
         n, levels = len(values[0]), self.radius + 2
         costs = np.zeros((n, len(values), levels))
         for p, v in enumerate(values):
-            single = [self.cells[p][cell_of(v ^ m)] for m in self.masks[p][1]]
+            single = [self.cells[p][cell_of(v ^ m)] * self.share[p] for m in self.masks[p][1]]
             costs[:, p, 1] = single[0] + 1.0
-            costs[:, p, 2] = np.sum(single, axis=0) + 2.0 * len(single)
+            costs[:, p, 2] = np.sum(single, axis=0) + len(single)
             for r in range(2, self.radius + 1):  # further out, by the mean occupancy of the value space
-                costs[:, p, r + 1] = costs[:, p, 2] + (2.0 + self.cells[p].mean()) * len(self.masks[p][r])
+                costs[:, p, r + 1] = costs[:, p, 2] + (1.0 + self.cells[p].mean() * self.share[p]) * len(self.masks[p][r])
         return allocate(costs, self.radius - len(values) + 1)
 
     def __call__(self, batches):
@@ -204,20 +226,21 @@ class _Postings:
             for at in range(0, batch.num_rows, 1 << 14):
                 fp = np.asarray(batch.column(0).slice(at, 1 << 14)).view(np.uint64)
                 values = [gather(fp, bits) for bits in self.groups]
-                chosen = self.thresholds(values)
+                chosen, cost = self.thresholds(values)
+                chosen[cost > self.most] = -1
+                if (cost > self.most).any():
+                    yield self.rows(0, np.zeros((cost > self.most).sum(), np.uint64), fp[cost > self.most], FLIP)
                 for p, v in enumerate(values):
-                    yield self.rows(p, v, fp, 0)
-                    for t in range(self.radius + 1):
+                    yield self.rows(p, v, fp, np.where(chosen[:, p] >= 0, BOTH, HELD).astype(np.int8))
+                    for t in range(1, self.radius + 1):
                         who = chosen[:, p] == t
-                        if t == 0 or not who.any():
-                            continue  # its own bucket holds it as a member, which also probes
-                        for m in self.masks[p][t][1:]:
-                            yield self.rows(p, v[who] ^ m, fp[who], 1)
+                        if who.any():
+                            for m in self.masks[p][t][1:]:
+                                yield self.rows(p, v[who] ^ m, fp[who], PROBE)
 
-    @staticmethod
-    def rows(p, value, fp, role):
+    def rows(self, p, value, fp, role):
         n = len(fp)
-        return pa.RecordBatch.from_pydict({"bucket": (value.astype(np.int64) * PARTS + p), "fp": fp.view(np.int64), "role": np.full(n, role, np.int8)})
+        return pa.RecordBatch.from_pydict({"bucket": (value.astype(np.int64) * len(self.groups) + p), "fp": fp.view(np.int64), "role": np.broadcast_to(np.int8(role), n)})
 
 
 def distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -225,9 +248,10 @@ def distance(a: np.ndarray, b: np.ndarray) -> np.ndarray:
 
 
 def forest(fp: np.ndarray, role: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """A spanning forest of the links within a bucket: members with members, probes with members."""
-    members, probes = np.unique(fp[role == 0]), np.unique(fp[role == 1])
-    every = np.concatenate([members, probes])
+    """A spanning forest of the links within a bucket between those that probe and those that it holds."""
+    members = np.unique(fp[role != PROBE])
+    every = np.concatenate([members, np.setdiff1d(fp[role == PROBE], members)])
+    probing = np.isin(every, fp[role != HELD])
     parent = list(range(len(every)))
 
     def root(i):
@@ -238,7 +262,7 @@ def forest(fp: np.ndarray, role: np.ndarray, radius: int) -> list[tuple[int, int
 
     edges = []
     for at in range(0, len(every), 512):
-        close = distance(every[at : at + 512], members) <= radius
+        close = (distance(every[at : at + 512], members) <= radius) & probing[at : at + 512, None]
         for i, j in zip(*np.nonzero(close), strict=True):
             a, b = root(i + at), root(j)
             if a != b:
@@ -279,38 +303,37 @@ class _Verify:
             yield pa.RecordBatch.from_pydict({"a": e[:, 0], "b": e[:, 1]})
 
 
-def flipped(rows: DataFrame) -> DataFrame:
-    """Links among fingerprints of each bucket by single flips: exactly those that differ in 1 or 2 bits.
-
-    Two values within two bits of each other meet in a value that is at most one flip from both.
-    """
+def flipped(rows: DataFrame, folder: str) -> DataFrame:
+    """Links among ``rows(fp)`` by single flips: their closure is that of all pairs that differ in 1 or 2 bits."""
     masks = F.array(F.lit(0).cast("long"), *[F.lit(1 << b if b < 63 else -(1 << 63)).cast("long") for b in range(BITS)])
     met = rows.select("fp", F.explode(F.transform(masks, lambda m: F.col("fp").bitwiseXOR(m))).alias("near"))
     low = met.groupBy("near").agg(F.min("fp").alias("a"), F.max("fp").alias("z"), F.count("*").alias("n")).where("n > 1")
+    low = spill(low, folder)
     pairs = low.where("n = 2").select("a", F.col("z").alias("b"))
-    return pairs, met, low.where("n > 2").select("near", "a")
+    star = met.join(low.where("n > 2").select("near", "a"), "near").where("fp <> a").select("a", F.col("fp").alias("b"))
+    return pairs.union(star)
 
 
-def links(distinct: DataFrame, folder: str, *, radius: int = RADIUS, full: int = 128) -> DataFrame:
+def links(distinct: DataFrame, folder: str, *, radius: int = RADIUS, parts: int | None = None, most: int = FLIPS) -> DataFrame:
     """``distinct(fp)`` -> ``(a, b)``: links whose closure is that of all pairs within ``radius`` bits.
 
-    ``full`` members make a bucket a large one, which goes the way of single flips instead.
+    No bucket of more than ``most`` members is probed: estimates steer thresholds away from it, and where they
+    erred, counts tell, and those that would probe it take flips.
     """
     if radius != RADIUS:
-        raise ValueError("the way of large buckets is exact for two bits")
-    groups = partition_bits(distinct)
+        raise ValueError("the way by flips is exact for two bits")
+    groups = partition_bits(distinct, parts or parts_for(distinct.count(), radius))
     cells = count_cells(distinct, groups)
-    posted = spill(distinct.select("fp").mapInArrow(_Postings(groups, cells, radius), "bucket long, fp long, role byte"), folder)
-    sizes = posted.groupBy("bucket").agg(F.count("*").alias("n"))
-    busy = spill(sizes.where("n > 1").select(F.col("bucket").alias("of"), "n"), folder)
-    met = posted.join(busy, F.col("bucket") == F.col("of"))
-    small = met.where(F.col("n") <= full).select("bucket", "fp", "role")
-    pairs = small.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_Verify(radius), "a long, b long")
-    crowd = spill(met.where(F.col("n") > full).select("fp").distinct(), folder)
-    two, near, more = flipped(crowd)
-    more = spill(more, folder)
-    star = near.join(more, "near").where("fp <> a").select("a", F.col("fp").alias("b"))
-    return spill(pairs.union(two).union(star), folder)
+    posted = spill(distinct.select("fp").mapInArrow(_Postings(groups, cells, radius, most), "bucket long, fp long, role byte"), folder)
+    inside = posted.where(F.col("role") != FLIP)
+    held = F.count(F.when(F.col("role") != PROBE, 1))
+    sizes = inside.groupBy("bucket").agg(held.alias("held"), F.count("*").alias("n"), F.max(F.col("role") != HELD).alias("probed"))
+    busy = spill(sizes.where("probed and held > 0 and n > 1").select(F.col("bucket").alias("of"), "held"), folder)
+    met = inside.join(busy, F.col("bucket") == F.col("of"))
+    pairs = met.where(F.col("held") <= most).select("bucket", "fp", "role").repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_Verify(radius), "a long, b long")
+    misled = met.where((F.col("held") > most) & (F.col("role") != HELD)).select("fp")
+    crowd = spill(posted.where(F.col("role") == FLIP).select("fp").union(misled).distinct(), folder)
+    return spill(pairs.union(flipped(crowd, folder)), folder)
 
 
 def near_duplicates(docs: DataFrame, *, key: str = "doc_id", words: int = 3, radius: int = RADIUS) -> DataFrame:

@@ -170,33 +170,81 @@ def test_substrings(spark, odd):
     assert [r["text"] for r in out if r["doc_id"] == 1] == [None]
     assert {r["text"] for r in out if r["doc_id"] == 4} == {"one"}
     assert substrings.remove_repeats(empty(spark)).count() == 0
+    named = df.select(F.concat(F.lit("k"), "doc_id").alias("doc_id"), "text")
+    assert {r["doc_id"]: r["text"] for r in substrings.remove_repeats(named).collect()} == {f"k{i}": r["text"] for i, r in got.items()}
 
 
-def test_substrings_against_brute_force(spark):
-    docs = texts(spark)[:400]
+def parts_truth(text):
+    """(start, end, lower-cased words) of the parts of a text, word by word."""
+    import xxhash
+
+    mask = 2**64 - 1
+
+    def mix(x):
+        for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+            x = (x ^ x >> shift) * factor & mask
+        return x ^ x >> 31
+
+    words = [(m.start(), m.end(), m[0]) for m in re.finditer(r"\S+\s*", text)]
+    last = [bool(re.search(r"[.!?][\"')\]}]*\s*$|\n\s*$", w)) for _, _, w in words]
+    h = [xxhash.xxh64_intdigest(w.strip().lower()) for _, _, w in words]
+    pair = [mix((h[i] + (3 * h[i - 1] if i else 0)) & mask) for i in range(len(h))]
+    chosen = set()
+    for i in range(len(words) - 7):
+        if len(words) > 8 and not any(last[i : i + 8]):
+            chosen.add(max(range(i, i + 8), key=lambda j: (-pair[j], j)))
+    out, held = [], []
+    for i, w in enumerate(words):
+        held.append(w)
+        if last[i] or i in chosen or i == len(words) - 1:
+            out.append((held[0][0], held[-1][1], tuple(x.strip().lower() for _, _, x in held)))
+            held = []
+    return out
+
+
+def removal_truth(docs, run=3, floor=20):
+    found = {}
+    for i, t in docs:
+        parts, found[i] = parts_truth(t), []
+        for a in range(len(parts)):
+            z = a
+            while z < len(parts) and (z - a < min(run, len(parts)) or sum(len(p[2]) for p in parts[a:z]) < floor):
+                z += 1
+            if z - a >= min(run, len(parts)) and sum(len(p[2]) for p in parts[a:z]) >= floor:
+                found[i].append((parts[a][0], parts[z - 1][1], sum((p[2] for p in parts[a:z]), ())))
     first = {}
-    for i, t in sorted(docs):
-        for h in substrings.span_hashes(t, 3, 12)[0].tolist():
-            first.setdefault(h, i)
+    for i in sorted(found):
+        for _, _, words in found[i]:
+            first.setdefault(words, i)
     want = {}
     for i, t in docs:
         seen, gone = set(), np.zeros(len(t), bool)
-        h, a, b = substrings.span_hashes(t, 3, 12)
-        for x, s, e in zip(h.tolist(), a.tolist(), b.tolist(), strict=True):
-            if x in seen or first[x] < i:
-                gone[s:e] = True
-            seen.add(x)
+        for a, z, words in found[i]:
+            if words in seen or first[words] < i:
+                gone[a:z] = True
+            seen.add(words)
         want[i] = "".join(c for c, g in zip(t, gone, strict=True) if not g)
+    return want
+
+
+def test_substrings_against_brute_force(spark):
+    docs = [(i, t) for i, t in texts(spark)[:400] if t] + [(9000, "x y z, " * 40), (9001, "  \t lead. And\u00a0then\tsome more words\n\n" * 12)]
     df = spark.createDataFrame(docs, "doc_id long, text string")
-    assert {r["doc_id"]: r["text"] for r in substrings.remove_repeats(df).collect()} == want
+    assert {r["doc_id"]: r["text"] for r in substrings.remove_repeats(df).collect()} == removal_truth(docs)
 
 
-def test_sentences_cover_the_text():
-    for t in ("", "a", LONG_TEXT, "A. B! C?\n\nD, e; f:  g", "." * 50):
-        parts = substrings.cut(t)
-        assert "".join(t[a:b] for a, b in parts) == t
-    h, a, b = substrings.span_hashes("x y z, " * 9, 3, 12)
-    assert len(set(h.tolist())) == 1 and len(h) == 6
+def test_every_window_of_51_words_is_caught(spark):
+    rng = np.random.default_rng(12)
+    word = lambda: "".join(rng.choice(list("abcdefghij"), 6))
+    gaps, odds = [" ", "\t", "\u00a0", ", ", "; ", ". ", "\n"], [0.6, 0.1, 0.1, 0.1, 0.04, 0.04, 0.02]
+    text = lambda n, p: "".join(word() + g for g in rng.choice(gaps, n, p=p))
+    rows = []
+    for i in range(300):
+        p = odds if i % 3 else ([1.0] + [0.0] * 6 if i % 2 else [0.0, 1.0] + [0.0] * 5)
+        passage = text(51, p)
+        rows += [(2 * i, text(int(rng.integers(0, 40)), p) + passage + text(int(rng.integers(0, 40)), p)), (2 * i + 1, text(int(rng.integers(0, 40)), p) + passage + text(int(rng.integers(0, 40)), p))]
+    got = {r["doc_id"]: r["n_removed"] for r in substrings.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert all((got[i] > 0) == (i % 2 == 1) for i in got)
 
 
 # 4 quality
@@ -407,8 +455,8 @@ def test_simhash_table_and_odd_rows(spark, odd):
     assert sorted(k for k in kept if k is not None) == sorted({w for w in want if w is not None}) and None in kept
 
 
-@pytest.mark.parametrize("full", [1, 4, 128, 10_000])
-def test_simhash_links_of_crowded_buckets(spark, tmp_path, full):
+@pytest.mark.parametrize(("parts", "most"), [(3, 1), (3, 4), (3, simhash.FLIPS), (3, 10_000), (2, 40), (2, simhash.FLIPS), (2, 10_000)])
+def test_simhash_links_of_crowded_buckets(spark, tmp_path, parts, most):
     rng = np.random.default_rng(3)
     centre = rng.integers(0, 2**63, 40)
     fps = {int(c) for c in centre}
@@ -420,7 +468,7 @@ def test_simhash_links_of_crowded_buckets(spark, tmp_path, full):
             fps.add(x)
     fps = sorted(fps | {0, 2**64 - 1, 1, 3, 7, 15})
     signed = [x - 2**64 if x >= 2**63 else x for x in fps]
-    got = simhash.links(spark.createDataFrame([(x,) for x in signed], "fp long"), f"file://{tmp_path}", full=full).collect()
+    got = simhash.links(spark.createDataFrame([(x,) for x in signed], "fp long"), f"file://{tmp_path}", parts=parts, most=most).collect()
     at = {x: i for i, x in enumerate(signed)}
     edges = [(at[r["a"]], at[r["b"]]) for r in got]
     assert all((fps[a] ^ fps[b]).bit_count() <= 2 for a, b in edges)
@@ -433,10 +481,11 @@ def test_simhash_thresholds_are_the_cheapest(spark):
 
     rng = np.random.default_rng(4)
     costs = np.concatenate([np.zeros((50, 3, 1)), np.cumsum(rng.integers(1, 30, (50, 3, 3)), axis=2)], axis=2).astype(float)
-    got = simhash.allocate(costs, 0)
+    got, cost = simhash.allocate(costs, 0)
     for row in range(50):
         best = min(sum(costs[row, p, t + 1] for p, t in enumerate(ts)) for ts in product((-1, 0, 1, 2), repeat=3) if sum(ts) == 0)
-        assert got[row].sum() == 0 and sum(costs[row, p, t + 1] for p, t in enumerate(got[row])) == best
+        assert got[row].sum() == 0 and sum(costs[row, p, t + 1] for p, t in enumerate(got[row])) == best == cost[row]
+    assert [simhash.parts_for(n) for n in (0, 10**4, 10**7, 10**9, 10**10)] == [3, 3, 3, 2, 2]
 
 
 # 9 secrets
@@ -459,6 +508,99 @@ def test_secrets(spark, odd):
     assert secrets.find_secrets(empty(spark)).count() == 0
 
 
+def p_truth(token):
+    """The battery of one token, statistic by statistic."""
+    import math
+    from collections import Counter
+
+    body = token.rstrip("=")
+    lower, digits = "abcdefghijklmnopqrstuvwxyz", "0123456789"
+    tail = lambda z: math.erfc(z / math.sqrt(2)) / 2
+    for k, pattern, letters, fold in ((16, r"[0-9a-fA-F]+", digits + lower[:6], str.lower), (32, r"[A-Z2-7]+|[a-z2-7]+", lower.upper() + "234567", str.upper), (36, r"[A-Z0-9]+|[a-z0-9]+", digits + lower, str.lower), (62, r"[A-Za-z0-9]+", lower.upper() + lower + digits, str), (64, r"[A-Za-z0-9+/_-]+", lower.upper() + lower + digits + "+/", lambda x: x.replace("-", "+").replace("_", "/"))):
+        if re.fullmatch(pattern, body):
+            break
+    c = [letters.index(x) for x in fold(body)]
+    n, middle = len(c), (k - 1) / 2
+    counts = Counter(c)
+    chi = sum((counts[i] - n / k) ** 2 / (n / k) for i in range(k))
+    w = 2 / (9 * (k - 1))
+    p1 = tail(((chi / (k - 1)) ** (1 / 3) - (1 - w)) / math.sqrt(w))
+    side = [x > middle for x in c]
+    high, low = sum(side), n - sum(side)
+    mean = 2 * high * low / n + 1
+    variance = 2 * high * low * (2 * high * low - n) / (n * n * (n - 1))
+    runs = 1 + sum(a != b for a, b in zip(side, side[1:], strict=False))
+    p2 = min(1, 2 * tail(abs(runs - mean) / math.sqrt(variance))) if variance > 0 else 2.0 ** (1 - n)
+    serial = sum((a - middle) * (b - middle) for a, b in zip(c, c[1:], strict=False)) / ((k * k - 1) / 12 * math.sqrt(n - 1))
+    p3 = min(1, 2 * tail(abs(serial)))
+    half = -sum(math.log(max(p, 1e-12)) for p in (p1, p2, p3))
+    return math.exp(-half) * (1 + half + half * half / 2)
+
+
+def random_tokens(rng):
+    lower, digits = "abcdefghijklmnopqrstuvwxyz", "0123456789"
+    sets = {"b32": lower + "234567", "B32": lower.upper() + "234567", "b36": lower + digits, "B36": lower.upper() + digits, "b16": digits + "ABCDEF", "b62": lower + lower.upper() + digits, "b64": lower + lower.upper() + digits + "+/"}
+    return ["".join(rng.choice(list(sets[name]), n)) for name in sets for n in (20, 33, 64, 130) for _ in range(12)]
+
+
+def test_secret_statistics_equal_plain_ones(spark):
+    tokens = random_tokens(np.random.default_rng(13)) + ["getUserNameFromDatabase2ById", "AAAAAAAAAAaaaaaaaaaa11111111112222", "ABABABABABABABABABABABAB22", "a1" * 700]
+    df = spark.createDataFrame([(i, f"({t})") for i, t in enumerate(tokens)], "id long, text string")
+    base, tests = secrets.scan(F.col("text"))
+    got = df.select("id", base.alias("b"), tests.alias("t")).select("id", "b", secrets.battery(F.col("t")).alias("t")).collect()
+    seen = 0
+    for r in got:
+        for x in r["t"]:
+            token = tokens[r["id"]]
+            assert (x["start"], x["end"]) == (1, 1 + len(token))
+            assert x["p"] == pytest.approx(p_truth(token), abs=2e-6), token
+            seen += 1
+        assert r["t"] or r["b"] or not (re.search("[0-9]", tokens[r["id"]]) and re.search("[A-Za-z]", tokens[r["id"]])) or re.search("[+/]", tokens[r["id"]])
+    assert seen > 0.8 * len(tokens)
+
+
+def test_secret_cutoffs_bound_the_false_among_the_reported(spark):
+    rng = np.random.default_rng(14)
+    for false, true in ((0, 400), (400, 400), (3000, 400), (1, 0), (0, 1), (0, 0), (500, 0)):
+        p = [[(0, n, float(x)) for x in rng.random(true).tolist() + (10 ** -rng.uniform(1, 6, false)).tolist()] for n in (25, 40, 60, 200)]
+        df = spark.createDataFrame([(x,) for x in p], "tests array<struct<start:bigint,end:bigint,p:double>>")
+        cuts = secrets.cutoffs(df)
+        for (_, rate), floor, cut, band in zip(secrets.LENGTH_BANDS, secrets.FLOOR, cuts, p, strict=True):
+            steps = [min(240, int(np.floor(-np.log10(max(x, 1e-12)) * 20))) for _, _, x in band]
+            random = (sum(s < 6 for s in steps) + 1) / (1 - 10**-0.3)
+            fits = []
+            for k in {*steps, 240} - {min(steps, default=240)}:
+                reported, t = sum(s < k for s in steps), 10 ** (-k / 20)
+                if reported - random * (1 - t) <= rate * reported:
+                    fits.append(t)
+            if len(set(steps)) == 1:
+                fits = [10**-12.0] if len(steps) - random * (1 - 1e-12) <= rate * len(steps) else []
+            assert cut == pytest.approx(max(floor, min(fits, default=1.0 if steps else 0.0)))
+            if true == 400:
+                wrong = sum(x > cut for _, _, x in band[true:])
+                assert wrong <= (rate + 0.1) * max(1, sum(x > cut for _, _, x in band))
+
+
+def test_secrets_with_very_many_hits(spark):
+    import time
+
+    rng = np.random.default_rng(15)
+    hexes = ["".join(x) for x in rng.choice(list("0123456789abcdef"), (16_000, 26))]
+    mixed = [f"{h} password={h[:8]} " if i % 4 == 0 else f"{h} " for i, h in enumerate(hexes)]
+    rows = [(1, "".join(mixed)), (2, "y" * 30 + "1 ")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    secrets.find_secrets(df.where("doc_id = 2")).collect()
+    began = time.time()
+    got = {r["doc_id"]: r for r in secrets.find_secrets(df).select("doc_id", secrets.joined(F.col("base")).alias("base"), "random").collect()}
+    took = time.time() - began
+    assert got[1]["base"] == secrets_truth(rows[0][1]) and took < 30, took
+    out = {r["doc_id"]: r["text"] for r in secrets.redact_documents(df).collect()}
+    want = rows[0][1]
+    for a, z in sorted(((int(x.split(":")[1]), int(x.split(":")[2])) for x in got[1]["base"].split(",")), reverse=True):
+        want = want[:a] + "[secret]" + want[z:]
+    assert out[1] == want
+
+
 def test_secret_battery_tells_keys_from_names(spark):
     rng = np.random.default_rng(5)
     b64 = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"
