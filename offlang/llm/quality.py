@@ -62,8 +62,9 @@ class _Contexts:
         total = np.zeros((BUCKETS, WIDTH), np.float32)
         count = np.zeros(BUCKETS, np.int64)
         pairs: list[np.ndarray] = []
-        held = tasks = 0
+        held = part = 0
         for batch in batches:
+            part = batch.column(1)[0].as_py() if batch.num_rows else part
             for x in batch.column(0):
                 ids = words(x.as_py())
                 count += np.bincount(ids, minlength=BUCKETS) if len(ids) > 4096 else 0
@@ -76,13 +77,12 @@ class _Contexts:
                 if held > 1 << 20:
                     self.add(total, index, pairs)
                     pairs, held = [], 0
-            tasks += batch.num_rows
         if held:
             self.add(total, index, pairs)
         used = np.flatnonzero(count)
         for band in np.unique(used // BAND):
             rows = used[used // BAND == band]
-            yield pa.RecordBatch.from_pydict({"band": pa.array([int(band)], pa.int32()), "salt": pa.array([tasks % self.salts], pa.int32()), "rows": [rows.astype(np.int32).tobytes()], "n": [count[rows].tobytes()], "sums": [total[rows].astype(np.float32).tobytes()]})
+            yield pa.RecordBatch.from_pydict({"band": pa.array([int(band)], pa.int32()), "salt": pa.array([part % self.salts], pa.int32()), "rows": [rows.astype(np.int32).tobytes()], "n": [count[rows].tobytes()], "sums": [total[rows].astype(np.float32).tobytes()]})
 
     @staticmethod
     def add(total, index, pairs):
@@ -122,7 +122,7 @@ def word_vectors(docs: DataFrame, *, window: int = 2, salts: int = 16) -> np.nda
     Partial sums meet by (band, salt), then by band; what reaches the driver is the table itself, whose
     size is fixed (8 MB).  Buckets that no word falls in stay zero.
     """
-    parts = docs.select(F.col("text").cast("string")).mapInArrow(_Contexts(window, salts), PARTIAL)
+    parts = docs.select(F.col("text").cast("string"), F.spark_partition_id().alias("part")).mapInArrow(_Contexts(window, salts), PARTIAL)
     for keys in (["band", "salt"], ["band"]):
         parts = parts.repartition(*keys).mapInArrow(_merge, PARTIAL)
     table, count = np.zeros((BUCKETS, WIDTH)), np.zeros(BUCKETS)
