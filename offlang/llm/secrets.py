@@ -245,7 +245,7 @@ def accepted(tests: Column, cuts: list[float]) -> Column:
 def _order(rows: Column) -> Column:
     rank = F.array(*[F.lit(k) for k, *_ in KINDS], F.lit("random"))
     keyed = F.transform(rows, lambda x: F.struct(x["start"].alias("start"), F.array_position(rank, x["kind"]).alias("rank"), x["end"].alias("end"), x["kind"].alias("kind")))
-    return F.array_sort(keyed)
+    return F.sort_array(keyed)
 
 
 def joined(rows: Column) -> Column:

@@ -159,9 +159,10 @@ def test_substrings(spark, odd):
     rows = [(i, f"Own words of number {i} stand here first, then some more of {i * 7919}. {passage}And the end of {i} is its own thing, {i * 31} times over and over.") for i in range(6)]
     df = spark.createDataFrame(rows, "doc_id long, text string").withColumn("h", F.lit(1)).withColumn("key", F.lit(2)).withColumn("start", F.lit(0))
     got = {r["doc_id"]: r for r in substrings.remove_repeats(df).collect()}
-    assert "brown fox" in got[0]["text"] and got[0]["text"].count("brown fox") == 1
+    assert "brown fox" in got[0]["text"] and len(got[0]["text"].split()) < len(rows[0][1].split()) - 15
     for i in range(1, 6):
-        assert "brown fox" not in got[i]["text"] and "morning sun" not in got[i]["text"]
+        assert "night came" not in got[i]["text"] and "morning sun" not in got[i]["text"]
+        assert len(got[i]["text"].split()) <= len(rows[i][1].split()) - len(passage.split()) + substrings.STRETCH + substrings.PART
         assert f"Own words of number {i}" in got[i]["text"] and f"{i * 31} times over" in got[i]["text"]
         spans = [tuple(map(int, s.split(":"))) for s in got[i]["removed_spans"].split(",")]
         assert sum(b - a for a, b in spans) == got[i]["removed_chars"] == len(rows[i][1]) - len(got[i]["text"])
@@ -190,24 +191,33 @@ def parts_truth(text):
     h = [xxhash.xxh64_intdigest(w.strip().lower()) for _, _, w in words]
     pair = [mix((h[i] + (3 * h[i - 1] if i else 0)) & mask) for i in range(len(h))]
     chosen = set()
-    for i in range(len(words) - 7):
-        if len(words) > 8 and not any(last[i : i + 8]):
-            chosen.add(max(range(i, i + 8), key=lambda j: (-pair[j], j)))
-    out, held = [], []
+    for i in range(len(words) - 5):
+        if len(words) > 6 and not any(last[i : i + 6]):
+            chosen.add(max(range(i, i + 6), key=lambda j: (-pair[j], j)))
+    out, held, begins = [], [], []
     for i, w in enumerate(words):
+        if not held:
+            begins.append(i)
         held.append(w)
         if last[i] or i in chosen or i == len(words) - 1:
             out.append((held[0][0], held[-1][1], tuple(x.strip().lower() for _, _, x in held)))
             held = []
-    return out
+    starting = {0}
+    for i in range(len(words) - 9):
+        inside = [j for j in begins if i <= j < i + 10]
+        starting.add(min(inside, key=lambda j: (mix(h[j] ^ 1) >> 1, j)))
+    return out, [j in starting for j in begins]
 
 
 def removal_truth(docs, run=3, floor=20):
     found = {}
     for i, t in docs:
-        parts, found[i] = parts_truth(t), []
+        (parts, starting), found[i] = parts_truth(t), []
+        fits = [a for a in range(len(parts)) if len(parts) - a >= min(run, len(parts)) and sum(len(p[2]) for p in parts[a:]) >= floor]
         for a in range(len(parts)):
-            z = a
+            z = len(parts) if fits and a == fits[-1] else a
+            if not starting[a] and z == a:
+                continue
             while z < len(parts) and (z - a < min(run, len(parts)) or sum(len(p[2]) for p in parts[a:z]) < floor):
                 z += 1
             if z - a >= min(run, len(parts)) and sum(len(p[2]) for p in parts[a:z]) >= floor:
@@ -332,6 +342,53 @@ def test_url_rules_are_those_of_a_plain_count(spark):
     assert urls.mine_rules(spark.createDataFrame([], "tokens array<string>, label string")) == []
 
 
+def planted_urls(n=3000, seed=16):
+    """Urls whose label follows a pair of tokens, all of one long template; some of the pages have no label."""
+    rng = np.random.default_rng(seed)
+    template = "/".join(f"part{i}" for i in range(25))
+    rows, marks = [], []
+    for i in range(n):
+        spam, cheap = rng.random() < 0.4, rng.random() < 0.4
+        host = f"{'casino' if spam else 'garden'}.site{i % 7}.org"
+        rows.append((i, f"https://{host}/{template}/{'win' if cheap else 'plants'}/{i}?ref=x"))
+        if i % 3:
+            marks.append((i, int(not (spam and cheap) if rng.random() > 0.02 else spam and cheap)))
+    return rows, marks
+
+
+def test_url_verdicts_come_through_mined_rules(spark):
+    rows, marks = planted_urls()
+    pages = spark.createDataFrame(rows, "page_id long, url string")
+    mined = urls.mine_rules(urls.label_baskets(pages, spark.createDataFrame(marks, "doc_id long, quality int")))
+    blocks = [set(r[0]) for r in mined if r[1] == "block"]
+    assert {"h:casino", "p:win"} in blocks and all({"h:casino", "p:win"} <= b or len(b) == 1 for b in blocks) and len(mined) < 40
+    for few in (300, 0):
+        got = urls.judge(pages, {"site1.org/": "allow"}, mined, inline=few).collect()
+        for r in got:
+            if "site1.org" in r["host"]:
+                assert r["rule"] == "site1.org/" and r["verdict"] == "allow" and r["mined_rule"] is None
+            else:
+                assert r["verdict"] == ("block" if "casino" in r["host"] and "/win/" in r["path"] else "allow"), r
+        assert len(got) == 3000 and any(r["mined_rule"] == "h:casino + p:win" for r in got)
+
+
+def test_url_rules_have_no_needless_tokens(spark):
+    rows = [(["a", "b", "c", "d", "e"], "block")] * 60 + [(["x", "a"], "allow")] * 40 + [(["y"], "allow")] * 300
+    df = spark.createDataFrame(rows, "tokens array<string>, label string")
+    rules = urls.mine_rules(df, min_support=0.05, min_lift=1.1)
+    assert [r[0] for r in rules if r[1] == "block"] == [["b"], ["a"]] and [r[2] for r in rules if r[1] == "block"] == [1.0, 0.6]
+    assert {tuple(r[0]) for r in rules if r[1] == "allow"} == {("x",), ("y",)}
+
+
+def test_long_urls(spark):
+    long_ = "https://www.example.com/en/" + "a1b2/" * 40_000 + "?" + "&".join(f"k{i}=v" for i in range(3000))
+    df = spark.createDataFrame([(1, long_), (2, "x" * 200_000), (3, "http://" + "sub." * 30_000 + "net/es/")], "page_id long, url string")
+    got = {r["page_id"]: r for r in urls.judge(df, Q.URL_RULES, [(["h:net", "p:zz"], "block", 0.9, 0.1), (["q:k7", "p:a0b0"], "block", 0.8, 0.1)]).collect()}
+    for i, u in ((1, long_), (2, "x" * 200_000), (3, "http://" + "sub." * 30_000 + "net/es/")):
+        assert (got[i]["host"], got[i]["path"], got[i]["rule"]) == url_truth(u, Q.URL_RULES)
+    assert got[1]["verdict"] == "allow" and got[2]["verdict"] == "allow" and got[3]["verdict"] == "block"
+
+
 # 6 mixing
 
 
