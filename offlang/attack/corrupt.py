@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from offlang.functions import SPAN, bind, h32, r6
+from offlang.functions import SPAN, bind, digest, draws, nth, r6
 
 OPS = ("space", "delete", "swap", "lookalike")
 # Letters and the signs drawn like them, by position.
@@ -29,35 +29,39 @@ def corrupt_tokens(tokens: Column, key: Column | str, *, ops=OPS, share: float =
     """Array of ``(w, c, op)``: each word, what became of it, and the edit (null: left alone).
 
     ``exact`` picks round(share x words) of the words of ``min_len`` letters or more with the lowest draws;
-    ``bernoulli`` tosses a coin a word.
+    ``bernoulli`` tosses a coin a word.  A word is hashed once: its digest holds the draw, the edit and the place.
     """
-    key = F.col(key) if isinstance(key, str) else key
     kinds = F.array(*[F.lit(o) for o in ops])
 
-    def plan(w, i):
-        return F.struct(w.alias("w"), F.when(F.length(w) >= min_len, h32("corrupt", key, i, seed=seed) * (1 << 20) + i).alias("draw"))
+    def plan(start):
+        def word(w, i):
+            u = digest(start, i)
+            return F.when(F.length(w) >= min_len, bind(u, lambda u: F.struct(w.alias("w"), u.alias("u"), rank(u, i).alias("k")))).otherwise(F.struct(w.alias("w"), F.lit(None).cast("string").alias("u"), F.lit(None).cast("string").alias("k")))
 
-    def how(w, i):
-        at = (1 + h32("at", key, i, seed=seed) % F.greatest(F.length(w) - 1, F.lit(1))).cast("int")
-        return F.struct(F.get(kinds, (h32("op", key, i, seed=seed) % len(ops)).cast("int")).alias("op"), at.alias("at"))
+        return F.transform(tokens, word)
+
+    def rank(u, i):  # the first draw's digits, then the position: strings in the order of the numbers
+        return F.concat(F.substring(u, 1, 8), F.lpad(i.cast("string"), 7, "0"))
 
     quota = F.round(F.lit(share) * F.size(tokens)).cast("int")
 
     def pick(p):
-        ranked = F.array_sort(F.filter(F.transform(p, lambda x: x["draw"]), lambda d: d.isNotNull()))
+        ranked = F.sort_array(F.filter(F.transform(p, lambda x: x["k"]), lambda k: k.isNotNull()))
         exact = F.when(quota > 0, F.get(ranked, F.least(quota, F.size(ranked)) - 1))
-        return F.struct(p.alias("p"), (exact if select == "exact" else F.lit(int(share * SPAN) * (1 << 20))).alias("limit"))
+        return F.struct(p.alias("p"), (exact if select == "exact" else F.lit(f"{int(share * SPAN):08x}" + "0" * 7)).alias("limit"))
 
     def one(limit):
-        def edit(x, i):
-            w = x["w"]
-            done = bind(how(w, i), lambda h: F.struct(w.alias("w"), edited(w, h["op"], h["at"]).alias("c"), h["op"].alias("op")))
-            return F.when(x["draw"] <= limit, done).otherwise(F.struct(w.alias("w"), w.alias("c"), F.lit(None).cast("string").alias("op")))
+        def edit(x):
+            w, u = x["w"], x["u"]
+            at = (1 + nth(u, 2) % F.greatest(F.length(w) - 1, F.lit(1))).cast("int")
+            how = F.struct(F.get(kinds, (nth(u, 1) % len(ops)).cast("int")).alias("op"), at.alias("at"))
+            done = bind(how, lambda h: F.struct(w.alias("w"), edited(w, h["op"], h["at"]).alias("c"), h["op"].alias("op")))
+            return F.when(x["k"] <= limit, done).otherwise(F.struct(w.alias("w"), w.alias("c"), F.lit(None).cast("string").alias("op")))
 
         return edit
 
-    # Draws, then the limit they give, then the edits: each is bound once and referred to.
-    planned = F.transform(F.array(F.transform(tokens, plan)), pick)
+    # Digests, then the limit they give, then the edits: each is bound once and referred to.
+    planned = F.transform(F.array(bind(draws("corrupt", key, seed=seed), plan)), pick)
     return F.get(F.transform(planned, lambda s: F.transform(s["p"], one(s["limit"]))), F.lit(0))
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -12,18 +14,31 @@ def _counts(df: DataFrame, key: str, text: str) -> DataFrame:
     return df.select(key, F.explode(words(F.col(text))).alias("w")).groupBy(key, "w").agg(F.count("*").alias("tf"))
 
 
-def best_answer(queries: DataFrame, stored: DataFrame, *, k: int = 1, most_common: float = 0.1, method: str = "tfidf_cosine") -> DataFrame:
+def with_context(pairs: DataFrame, context: int, *, conv: str = "conv_id", seq: str = "seq", query: str = "query", answer: str = "answer") -> DataFrame:
+    """``query`` with the ``context`` turns before it in front, so that what was said tells like questions apart."""
+    w = Window.partitionBy(conv).orderBy(seq)
+    said = [x for i in range(context, 0, -1) for x in (F.lag(query, i).over(w), F.lag(answer, i).over(w))]
+    return pairs.withColumn(query, F.concat_ws("\n", *said, query)) if context else pairs
+
+
+def best_answer(queries: DataFrame, stored: DataFrame, *, k: int = 1, method: str = "tfidf_cosine", model=None) -> DataFrame:
     """``(query_id, pair_id, score, rank)`` from ``queries(query_id, text)`` and ``stored(pair_id, question)``.
 
-    Exact cosine of tf x ln(N/df) through shared words; words in over ``most_common`` of the stored questions
-    have little weight and are left out of both sides, which bounds the join's fan-out.  ``lsh`` finds
-    candidates by MinHash signatures of the words instead and ranks them by Jaccard similarity.
+    ``tfidf_cosine``: exact cosine of tf x ln(N/df) through shared words.  Words that every question holds weigh
+    nothing and are the only ones left out; partial sums are added up before they cross the network, and a
+    word that very many questions hold is split by the skew rule.  ``embedding``: exact cosine of the vectors
+    of a fitted ``model``.  ``lsh``: candidates by MinHash signatures of the words, ranked by Jaccard similarity;
+    queries that no signature brings near anything are compared exactly.
     """
     if method == "lsh":
         return _by_signature(queries, stored, k)
+    if method == "embedding":
+        return _by_embedding(queries, stored, k, model)
+    if method != "tfidf_cosine":
+        raise ValueError(f"unknown method {method!r}")
     n = stored.count()
     tf = _counts(stored, "pair_id", "question")
-    df = tf.groupBy("w").agg(F.count("*").alias("df")).where(F.col("df") <= max(1, int(most_common * n)))
+    df = tf.groupBy("w").agg(F.count("*").alias("df")).where(F.col("df") < n)
     weight = F.col("tf") * F.log(F.lit(float(n)) / F.col("df"))
     s = tf.join(df, "w").withColumn("x", weight)
     q = _counts(queries, "query_id", "text").join(df, "w").withColumn("y", weight)
@@ -31,11 +46,65 @@ def best_answer(queries: DataFrame, stored: DataFrame, *, k: int = 1, most_commo
     qn = q.groupBy("query_id").agg(F.sqrt(F.sum(F.col("y") * F.col("y"))).alias("ny"))
     dot = q.select("query_id", "w", "y").join(s.select("pair_id", "w", "x"), "w").groupBy("query_id", "pair_id").agg(F.sum(F.col("x") * F.col("y")).alias("dot"))
     scored = dot.join(sn, "pair_id").join(qn, "query_id").withColumn("score", F.round(F.try_divide("dot", F.col("nx") * F.col("ny")), 6)).where("score is not null")
+    return _top(scored, k)
+
+
+def _top(scored: DataFrame, k: int) -> DataFrame:
     w = Window.partitionBy("query_id").orderBy(F.desc("score"), "pair_id")
     return scored.withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "pair_id", "score", "rank")
 
 
-def _by_signature(queries: DataFrame, stored: DataFrame, k: int, bands: int = 16, rows: int = 2) -> DataFrame:
+class _Packed:
+    """``(id, z)`` -> blocks of unit vectors."""
+
+    def __init__(self, rows: int):
+        self.rows = rows
+
+    def __call__(self, batches):
+        for b in batches:
+            for at in range(0, b.num_rows, self.rows):
+                part = b.slice(at, self.rows)
+                z = np.array(part.column(1).to_pylist(), float)
+                z /= np.maximum(np.sqrt((z * z).sum(1, keepdims=True)), 1e-12)
+                yield pa.RecordBatch.from_pydict({"ids": [np.asarray(part.column(0), np.int64).tobytes()], "z": [z.tobytes()]})
+
+
+class _Nearest:
+    """Pairs of blocks -> the k best of each query among the block."""
+
+    def __init__(self, k: int):
+        self.k = k
+
+    def __call__(self, batches):
+        for b in batches:
+            for qi, qz, si, sz in zip(*(b.column(c).to_pylist() for c in range(4)), strict=True):
+                qi, si = np.frombuffer(qi, np.int64), np.frombuffer(si, np.int64)
+                cos = np.round(np.frombuffer(qz).reshape(len(qi), -1) @ np.frombuffer(sz).reshape(len(si), -1).T, 6)
+                best = np.array([np.lexsort((si, -row))[: self.k] for row in cos])
+                at = np.repeat(np.arange(len(qi)), best.shape[1])
+                yield pa.RecordBatch.from_pydict({"query_id": qi[at], "pair_id": si[best.ravel()], "score": cos[at, best.ravel()]})
+
+
+def _by_embedding(queries: DataFrame, stored: DataFrame, k: int, model, rows: int = 1024) -> DataFrame:
+    """All queries against all stored questions in blocks: a block of either side is one row, and meets by its number."""
+    from offlang.model.predict import encode
+    from offlang.storage import shared_dir, spill
+
+    if model is None:
+        raise ValueError("embedding needs a fitted model")
+    folder = shared_dir(queries.sparkSession, "answers")
+
+    def blocks(df, key, text):
+        z = encode(df, model, text=text, keep=(key,))
+        return spill(z.mapInArrow(_Packed(rows), "ids binary, z binary").withColumn("block", F.monotonically_increasing_id()), folder)
+
+    q, s = blocks(queries, "query_id", "text"), blocks(stored, "pair_id", "question")
+    numbers = s.agg(F.collect_list("block").alias("with")).first()["with"]  # a number for each block
+    met = q.select(F.col("ids").alias("qi"), F.col("z").alias("qz"), F.explode(F.array(*[F.lit(x) for x in numbers]).cast("array<bigint>")).alias("block")).join(s, "block")
+    return _top(met.select("qi", "qz", "ids", "z").mapInArrow(_Nearest(k), "query_id long, pair_id long, score double"), k)
+
+
+def _by_signature(queries: DataFrame, stored: DataFrame, k: int, bands: int = 24, rows: int = 1) -> DataFrame:
     def signed(df, key, text):
         t = F.array_distinct(words(F.col(text)))
         least = lambda i: F.array_min(F.transform(F.col("t"), lambda x: F.xxhash64(F.lit(i), x)))
@@ -44,7 +113,12 @@ def _by_signature(queries: DataFrame, stored: DataFrame, k: int, bands: int = 16
         return df.select(key, t.alias("t")).where(F.size("t") > 0).select(key, "t", F.explode(band).alias("band"))
 
     q, s = signed(queries, "query_id", "text").withColumnRenamed("t", "tq"), signed(stored, "pair_id", "question")
-    met = q.join(s, "band").dropDuplicates(["query_id", "pair_id"])
+    met = q.join(s, "band").dropDuplicates(["query_id", "pair_id"]).select("query_id", "tq", "pair_id", "t")
     score = F.round(F.size(F.array_intersect("tq", "t")) / F.size(F.array_union("tq", "t")), 6)
-    w = Window.partitionBy("query_id").orderBy(F.desc("score"), "pair_id")
-    return met.withColumn("score", score).withColumn("rank", F.row_number().over(w)).where(F.col("rank") <= k).select("query_id", "pair_id", "score", "rank")
+    found = _top(met.withColumn("score", score), k)
+    # Queries without k candidates meet every question that shares a word with them.
+    short = queries.join(found.groupBy("query_id").agg(F.count("*").alias("n")).where(F.col("n") >= k), "query_id", "left_anti")
+    words_of = lambda df, key, text, name: df.select(key, F.array_distinct(words(F.col(text))).alias(name)).select(key, name, F.explode(name).alias("w"))
+    rest = words_of(short, "query_id", "text", "tq").join(words_of(stored, "pair_id", "question", "t"), "w").dropDuplicates(["query_id", "pair_id"])
+    done = found.join(short.select("query_id"), "query_id", "left_anti")
+    return done.union(_top(rest.withColumn("score", score), k))

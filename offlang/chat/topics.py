@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from offlang.functions import r6
-from offlang.text.ngrams import word_ngrams
+from offlang.text.ngrams import char_ngrams, word_ngrams
 from offlang.text.normalize import drop_stop
 from offlang.text.tokenize import words
 
@@ -38,13 +38,17 @@ def extend(lexicon: DataFrame, extra: DataFrame) -> DataFrame:
 def topic_hits(pairs: DataFrame, lexicon: DataFrame, *, text: str = "text", keys=("conv_id", "seq"), n=(1,), match: str = "token") -> DataFrame:
     """``(keys, topic)``: topics whose words or n-grams occur in a pair's text.
 
-    The lexicon is small by construction (k x lengths rows) and joined by hash; ``substring`` matches
-    grams anywhere in the text, words cut or not.
+    The lexicon is joined by hash.  ``substring`` matches grams anywhere in the text, words cut or not: a text
+    meets the grams that start with three characters (or all, of shorter grams) that it holds, and each is looked for.
     """
     keys = list(keys)
     if match == "substring":
-        small = lexicon.select("topic", "gram").distinct()
-        return pairs.join(F.broadcast(small), F.instr(F.lower(F.col(text)), F.col("gram")) > 0).select(*keys, "topic").distinct()
+        small = lexicon.select("topic", "gram").distinct().where(F.length("gram") > 0)
+        starts = small.select("topic", "gram", F.substring("gram", 1, 3).alias("start"))
+        low = pairs.select(*keys, F.lower(F.col(text)).alias("low"))
+        held = F.array_distinct(F.flatten(F.array(*[char_ngrams(F.col("low"), i) for i in (1, 2, 3)])))
+        met = low.select(*keys, "low", F.explode(held).alias("start")).join(starts, "start")
+        return met.where(F.instr(F.col("low"), F.col("gram")) > 0).select(*keys, "topic").distinct()
     base = pairs.select(*keys, words(F.col(text)).alias("t"))
     sizes = (1,) if match == "token" else tuple(n)
     grams = F.array_distinct(F.flatten(F.array(*[word_ngrams(F.col("t"), i) for i in sizes])))

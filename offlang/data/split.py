@@ -22,18 +22,39 @@ def binarize(df: DataFrame, col: str, out: str = "label") -> DataFrame:
     return df.withColumn(out, (F.col(col) > 0).cast("int"))
 
 
+BUCKETS = 1 << 16
+
+
 def undersample(df: DataFrame, label: str = "label", key: str = "doc_id", seed: int = 42, *, exact: bool = True) -> DataFrame:
-    """All rows of the rarer class and as many of the other: the lowest draws, or a coin at the ratio."""
+    """All rows of the rarer class and as many of the other: the lowest draws, or a coin at the ratio.
+
+    The exact cut is the last draw and key that stay: a histogram of draws by class names its bucket, and only
+    that bucket's rows are put in order.  What comes back is a filter.  Rows of one key go together.
+    """
     counts = {r[label]: r["count"] for r in df.groupBy(label).count().collect()}
     few = min(counts.values(), default=0)
     draw = h32("under", key, seed=seed)
+    of = lambda v: F.col(label).eqNullSafe(F.lit(v))
+    keep = F.lit(False)
     if not exact:
-        keep = F.lit(False)
         for value, n in counts.items():
-            keep = keep | ((F.col(label) == value) & (draw < int(few / n * SPAN)))
+            keep = keep | (of(value) & (draw < int(few / n * SPAN)))
         return df.where(keep)
-    w = Window.partitionBy(label).orderBy(draw, key)
-    return df.withColumn("__r", F.row_number().over(w)).where(F.col("__r") <= few).drop("__r")
+    many = [v for v, n in counts.items() if n > few]
+    for value in counts:
+        if value not in many:
+            keep = keep | of(value)
+    if many:
+        drawn = df.select(F.col(label), draw.alias("__u"), F.col(key).alias("__k")).withColumn("__b", F.floor(F.col("__u") / (SPAN // BUCKETS)))
+        upto = Window.partitionBy(label).orderBy("__b")
+        table = drawn.groupBy(label, "__b").agg(F.count("*").alias("n")).withColumn("before", F.sum("n").over(upto) - F.col("n"))
+        cuts = table.where((F.col("before") < few) & (F.col("before") + F.col("n") >= few)).collect()  # one row a class
+        for r in cuts:
+            if r[label] in many:
+                edge = drawn.where(of(r[label]) & (F.col("__b") == r["__b"])).orderBy("__u", "__k").limit(few - r["before"])
+                last = edge.agg(F.max(F.struct("__u", "__k")).alias("x")).first()["x"]
+                keep = keep | (of(r[label]) & ((draw < last["__u"]) | ((draw == last["__u"]) & (F.col(key) <= F.lit(last["__k"])))))
+    return df.where(keep)
 
 
 def take_random(df: DataFrame, n: int, key: str = "doc_id", seed: int = 42) -> DataFrame:

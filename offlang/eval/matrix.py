@@ -43,12 +43,15 @@ def train_all(train: DataFrame, spec: Spec, names=("always", "never", "tfidf_svm
     return out
 
 
-def run(blocks: dict[str, tuple[DataFrame, DataFrame]], spec: Spec, names=("always", "never", "tfidf_svm", *BASELINES), *, average: str = "macro") -> DataFrame:
-    """``(block, model, tp, fp, fn, tn, acc, f1, prec, rec)``; training sides are balanced, test sides are not."""
+def run(blocks: dict[str, tuple[DataFrame, DataFrame]], spec: Spec, names=("always", "never", "tfidf_svm", *BASELINES), *, average: str = "macro", start: Model | None = None) -> DataFrame:
+    """``(block, model, tp, fp, fn, tn, acc, f1, prec, rec)``; training sides are balanced, test sides are not.
+
+    ``start`` is a warm start that the learned models share.
+    """
     parts, trained = [], {}
     for block, (train, test) in blocks.items():
         if id(train) not in trained:
-            trained[id(train)] = train_all(undersample(train), spec, names)
+            trained[id(train)] = train_all(undersample(train), spec, names, start=start)
         for name, model in trained[id(train)].items():
             parts.append(predictions(model, test).select(F.lit(block).alias("block"), F.lit(name).alias("model"), "label", "yhat"))
     return scores(confusion(union(parts), by=("block", "model")), average)
@@ -65,6 +68,17 @@ def sweep(train: DataFrame, test: DataFrame, spec: Spec, param: str, values=LAMB
     return scores(confusion(union(parts), by=("param", "value", "run")))
 
 
+def repeated(train: DataFrame, test: DataFrame, spec: Spec, names, seeds: int = 5, *, start: Model | None = None) -> DataFrame:
+    """``(model, run, ...scores)`` of each model under ``seeds`` seeds; the sides stay the same."""
+    balanced = undersample(train)
+    parts = []
+    for name in names:
+        for n in range(seeds):
+            m = fit(balanced, spec.but(**BASELINES[name], seed=spec.seed + n), start=start)
+            parts.append(predictions(m, test).select(F.lit(name).alias("model"), F.lit(n).alias("run"), "label", "yhat"))
+    return scores(confusion(union(parts), by=("model", "run")))
+
+
 def strategies(train: DataFrame, test: DataFrame, spec: Spec, lexicon, rates=STRATEGIES) -> DataFrame:
     balanced = undersample(train)
     parts = []

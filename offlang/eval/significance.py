@@ -7,6 +7,8 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from offlang.functions import r6
+
 
 def moments(runs: DataFrame, value: str, key: str = "model") -> DataFrame:
     return runs.groupBy(key).agg(F.count("*").alias("n"), F.round(F.avg(value), 9).alias("mean"), F.round(F.var_samp(value), 12).alias("var"))
@@ -64,3 +66,29 @@ def t_test(runs: DataFrame, a: str, b: str, *, value: str = "f1", key: str = "mo
         both = sorted(set(x) & set(y))
         return paired([x[i] for i in both], [y[i] for i in both])
     return welch(list(x.values()), list(y.values()))
+
+
+def compare(runs: DataFrame, pairs: list[tuple[str, str]], *, value: str = "f1", key: str = "model", run: str = "run") -> DataFrame:
+    """``(a, b, n_a, n_b, diff, t, df, n_pairs, t_paired)``: Welch's and the paired statistic of pairs of models over runs.
+
+    A run of one model meets the other's run of the same number.  Statistics without variance are null.
+    """
+    spark = runs.sparkSession
+    m = runs.groupBy(key).agg(F.count("*").alias("n"), F.avg(value).alias("mean"), F.var_samp(value).alias("var"))
+    side = lambda x: m.select(F.col(key).alias(x), F.col("n").alias(f"n_{x}"), F.col("mean").alias(f"m_{x}"), (F.col("var") / F.col("n")).alias(f"v_{x}"))
+    asked = spark.createDataFrame(pairs, "a string, b string")
+    both = asked.join(side("a"), "a").join(side("b"), "b")
+    diff, var = F.col("m_a") - F.col("m_b"), F.col("v_a") + F.col("v_b")
+    df = var * var / (F.col("v_a") * F.col("v_a") / (F.col("n_a") - 1) + F.col("v_b") * F.col("v_b") / (F.col("n_b") - 1))
+    welch_ = both.select("a", "b", "n_a", "n_b", r6(diff).alias("diff"), F.when(var > 0, r6(diff / F.sqrt(var))).alias("t"), F.when(var > 0, r6(df)).alias("df"))
+    one = lambda x: runs.select(F.col(key).alias(x), F.col(run).alias("run"), F.col(value).alias(f"x_{x}"))
+    gaps = asked.join(one("a"), "a").join(one("b"), ["b", "run"]).select("a", "b", (F.col("x_a") - F.col("x_b")).alias("d"))
+    each = gaps.groupBy("a", "b").agg(F.count("*").alias("n_pairs"), F.avg("d").alias("m"), F.var_samp("d").alias("v"))
+    t = F.when(F.col("v") > 0, r6(F.col("m") / F.sqrt(F.col("v") / F.col("n_pairs"))))
+    return welch_.join(each.select("a", "b", "n_pairs", t.alias("t_paired")), ["a", "b"], "left")
+
+
+def with_p(compared: DataFrame) -> DataFrame:
+    """Adds ``p`` and ``p_paired``, two-sided; the table has a row for each pair of models."""
+    tail = F.udf(lambda t, df: None if t is None or df is None else float(t_tail(t, df)), "double")
+    return compared.withColumn("p", r6(tail("t", "df"))).withColumn("p_paired", r6(tail("t_paired", F.col("n_pairs").cast("double") - 1)))

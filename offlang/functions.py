@@ -20,6 +20,29 @@ def h32(tag: str, *keys: Column | str, seed: int = 42, fast: bool = False) -> Co
     return F.conv(F.substring(F.md5(F.concat_ws("|", *[c.cast("string") for c in cols])), 1, 8), 16, 10).cast("long")
 
 
+def draws(tag: str, *keys: Column | str, seed: int = 42) -> Column:
+    """What the digests of ``digest`` start from; made once a row."""
+    cols = [F.lit(tag), F.lit(str(seed)), *[F.col(k) if isinstance(k, str) else k for k in keys]]
+    return F.concat(F.concat_ws("|", *[c.cast("string") for c in cols]), F.lit("|"))
+
+
+def digest(start: Column, i: Column) -> Column:
+    """32 hexadecimal digits, of which eight are one draw: the first eight are those of ``h32`` with ``i`` as last key."""
+    return F.md5(F.concat(start, i.cast("string")))
+
+
+def nth(u: Column, k: int) -> Column:
+    """The k-th draw of a digest as a number."""
+    return F.conv(F.substring(u, 1 + 8 * k, 8), 16, 10).cast("long")
+
+
+def under(u: Column, limit: int | Column) -> Column:
+    """Whether a digest's first draw is below ``limit`` (2**32 at most), told by its digits as they are."""
+    if isinstance(limit, int):
+        return F.lit(True) if limit >= SPAN else u < F.lit(f"{max(limit, 0):08x}")
+    return (limit >= SPAN) | (u < F.lower(F.lpad(F.hex(limit.cast("long")), 8, "0")))
+
+
 def chance(p: float, tag: str, *keys: Column | str, **how) -> Column:
     """True with probability ``p``: an integer comparison, so engines agree exactly."""
     return h32(tag, *keys, **how) < int(p * SPAN)

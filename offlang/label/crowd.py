@@ -70,3 +70,10 @@ def agreement(votes: DataFrame) -> DataFrame:
     s = each.agg(F.count("*").alias("n_items"), F.avg(pair).alias("o"), (F.sum("a") / F.sum("n")).alias("p"))
     chance_ = F.col("p") * F.col("p") + (1 - F.col("p")) * (1 - F.col("p"))
     return s.select("n_items", r6(F.col("o")).alias("observed"), r6(chance_).alias("by_chance"), r6(F.try_divide(F.col("o") - chance_, 1 - chance_)).alias("corrected"))
+
+
+def worker_accuracy(votes: DataFrame, *by: str) -> DataFrame:
+    """``(worker_id, by, n_checks, n_right, accuracy)``: how often a worker's check votes agree with the gold ones."""
+    right = F.count_if(F.col("vote") == F.col("gold"))
+    each = votes.where("is_check").groupBy("worker_id", *by).agg(F.count("*").alias("n_checks"), right.alias("n_right"))
+    return each.withColumn("accuracy", r6(F.col("n_right") / F.col("n_checks")))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from offlang.functions import SPAN, h32, r6
+from offlang.functions import SPAN, bind, digest, draws, h32, r6, under
 
 MASK = "[MASK]"
 
@@ -17,23 +17,40 @@ def eligible(word: Column, strategy: str, lexicon, complement: bool = False) ->
     """
     if strategy == "all":
         return F.lit(True)
-    offensive, other = (F.array(*[F.lit(w) for w in ws]).cast("array<string>") for ws in lexicon)
+    # A list of over ten literals becomes a hash set, looked up once a word.
+    listed = lambda ws: word.isin(*ws) if len(ws) else F.lit(False)
     if strategy == "offensive":
-        return F.array_contains(offensive, word)
-    if complement:
-        return ~F.array_contains(offensive, word)
-    return F.array_contains(other, word)
+        return listed(lexicon[0])
+    return ~listed(lexicon[0]) if complement else listed(lexicon[1])
 
 
 def mask(tokens: Column, key: Column | str, *, strategy: str = "all", r: float | Column = 0.3, lexicon=((), ()), seed: int = 42, epoch: int = 0, complement: bool = False, fast: bool = False) -> Column:
     """The view: each eligible word replaced by the mask with probability r; length is kept, r = 0 is the identity.
 
     The draw hashes seed, epoch, row key and position, so a view can be made again and every epoch has its own.
+    ``fast`` draws by a hash that only Spark has.
     """
     if isinstance(r, (int, float)) and r <= 0:
         return tokens
-    limit = F.lit(int(r * SPAN)) if isinstance(r, (int, float)) else F.floor(r * SPAN)
-    return F.transform(tokens, lambda w, i: F.when(eligible(w, strategy, lexicon, complement) & (h32("mask", F.lit(epoch), F.col(key) if isinstance(key, str) else key, i, seed=seed, fast=fast) < limit), F.lit(MASK)).otherwise(w))
+    limit = int(r * SPAN) if isinstance(r, (int, float)) else F.floor(r * SPAN)
+    able = lambda w: eligible(w, strategy, lexicon, complement)
+    if fast:
+        key = F.col(key) if isinstance(key, str) else key
+        return F.transform(tokens, lambda w, i: F.when(able(w) & (h32("mask", F.lit(epoch), key, i, seed=seed, fast=True) < limit), F.lit(MASK)).otherwise(w))
+    start = draws("mask", F.lit(epoch), key, seed=seed)
+    return bind(start, lambda s: F.transform(tokens, lambda w, i: F.when(able(w) & under(digest(s, i), limit), F.lit(MASK)).otherwise(w)))
+
+
+def audit_strategies(df: DataFrame, tokens: str, key: str, rates: dict[str, float], lexicon, *by: str, seed: int = 42, epoch: int = 0) -> DataFrame:
+    """``(strategy, by, n_docs, n_words, n_masked, share)`` of several strategies at once: a word is drawn for once."""
+    start = draws("mask", F.lit(epoch), key, seed=seed)
+    drawn = bind(start, lambda s: F.transform(F.col(tokens), lambda w, i: F.struct(w.alias("w"), digest(s, i).alias("u"))))
+    rows = df.select(*by, F.size(tokens).alias("__n"), drawn.alias("__x"))
+    hit = lambda k, r: F.size(F.filter("__x", lambda x: under(x["u"], int(r * SPAN)) & eligible(x["w"], k, lexicon)))
+    sums = rows.groupBy(*by).agg(F.count("*").alias("n_docs"), F.sum("__n").alias("n_words"), *[F.sum(hit(k, r)).alias(f"__{k}") for k, r in rates.items()])
+    each = F.array(*[F.struct(F.lit(k).alias("strategy"), F.col(f"__{k}").alias("n_masked")) for k in rates])
+    out = sums.select(*by, "n_docs", "n_words", F.inline(each))
+    return out.withColumn("share", r6(F.try_divide("n_masked", "n_words")))
 
 
 def audit(df: DataFrame, tokens: str, masked: str, *by: str) -> DataFrame:

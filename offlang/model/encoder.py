@@ -32,6 +32,22 @@ class HashedWord(HashedSubword):
     grams: tuple[int, ...] = ()
 
 
+@dataclass(frozen=True)
+class Precomputed:
+    """Vectors that are given: the text column holds them, and only the heads are trained.  A mask zeroes coordinates."""
+
+    dim: int = 64
+    buckets: int = 1
+
+    def matrix(self, vectors) -> np.ndarray:
+        """Rows of ``dim`` numbers; a missing vector is zero, a missing coordinate too."""
+        out = np.zeros((len(vectors), self.dim))
+        for i, v in enumerate(vectors):
+            if v is not None:
+                out[i, : min(len(v), self.dim)] = [0.0 if x is None else x for x in v[: self.dim]]
+        return out
+
+
 class Reader:
     """Texts -> feature rows by word, through a bounded table of known words."""
 
@@ -59,7 +75,9 @@ def joined(parts: list[np.ndarray], masked: np.ndarray | None = None) -> np.ndar
     return np.concatenate(parts)
 
 
-def pooled(table: np.ndarray, rows: list[np.ndarray]) -> np.ndarray:
+def pooled(table: np.ndarray, rows: list[np.ndarray] | np.ndarray) -> np.ndarray:
+    if isinstance(rows, np.ndarray):  # given vectors
+        return rows
     sizes = np.array([len(r) for r in rows])
     flat = table[np.concatenate(rows)]
     return np.add.reduceat(flat, np.r_[0, np.cumsum(sizes)[:-1]], axis=0) / sizes[:, None]

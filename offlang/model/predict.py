@@ -7,7 +7,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from offlang.model.encoder import Reader, joined, pooled
+from offlang.model.encoder import Precomputed, Reader, joined, pooled
+
+
+def _rows(encoder, reader, column) -> list[np.ndarray] | np.ndarray:
+    values = column.to_pylist()
+    return encoder.matrix(values) if isinstance(encoder, Precomputed) else [joined(reader.features(reader.words(t))) for t in values]
+
+
+def _kind(model) -> str:
+    return "array<double>" if isinstance(model.spec.encoder, Precomputed) else "string"
 
 
 class _Score:
@@ -19,7 +28,7 @@ class _Score:
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
-                rows = [joined(reader.features(reader.words(t))) for t in part.column(part.num_columns - 1).to_pylist()]
+                rows = _rows(self.model.spec.encoder, reader, part.column(part.num_columns - 1))
                 logits = self.model.logits(rows)
                 e = np.exp(logits - logits.max(1, keepdims=True))
                 p = e[:, 1] / e.sum(1)
@@ -28,7 +37,7 @@ class _Score:
 
 def score(df: DataFrame, model, *, text: str = "text", keep=("doc_id",), threshold: float = 0.5) -> DataFrame:
     """``keep`` columns, ``p`` of class 1 and ``yhat``; null and empty texts are scored as one mask."""
-    rows = df.select(*keep, F.col(text).cast("string").alias("__text"))
+    rows = df.select(*keep, F.col(text).cast(_kind(model)).alias("__text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[:-1]) + ", p double, yhat int"
     return rows.mapInArrow(_Score(model, threshold), schema)
 
@@ -42,14 +51,14 @@ class _Encode:
 
         reader = Reader(self.model.spec.encoder)
         for b in batches:
-            rows = [joined(reader.features(reader.words(t))) for t in b.column(b.num_columns - 1).to_pylist()]
-            if rows:
+            rows = _rows(self.model.spec.encoder, reader, b.column(b.num_columns - 1))
+            if len(rows):
                 z, _ = heads.project(self.model.head, pooled(self.model.table, rows))
                 yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(list(z.astype(np.float32)), pa.list_(pa.float32()))], [*b.schema.names[:-1], "z"])
 
 
 def encode(df: DataFrame, model, *, text: str = "text", keep=("doc_id",)) -> DataFrame:
     """``keep`` columns and ``z``, the projected sentence embedding."""
-    rows = df.select(*keep, F.col(text).cast("string").alias("__text"))
+    rows = df.select(*keep, F.col(text).cast(_kind(model)).alias("__text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[:-1]) + ", z array<float>"
     return rows.mapInArrow(_Encode(model), schema)

@@ -17,7 +17,8 @@ from pyspark.sql import functions as F
 
 from offlang.functions import h32
 from offlang.model import heads, losses
-from offlang.model.encoder import HashedSubword, Reader, joined, pooled
+from offlang.model.encoder import HashedSubword, Precomputed, Reader, joined, pooled
+from offlang.storage import shared_dir, spill
 
 BAND = 256
 PART = "band int, rows binary, delta binary, n long"
@@ -26,9 +27,13 @@ PART = "band int, rows binary, delta binary, n long"
 @dataclass(frozen=True)
 class Spec:
     """All that defines a run.  ``positive``: mask, dropout, label or none; the paper's values are the defaults
-    where it gives them (lam, r, strategy), tau, batch and the rest are ours."""
+    where it gives them (lam, r, strategy), tau, batch and the rest are ours.
 
-    encoder: HashedSubword = field(default_factory=HashedSubword)
+    ``parts`` tasks train apart; None takes one for every ``part_rows`` rows, which bounds what a task holds.
+    ``frozen`` leaves the encoder's table as it was given and trains the heads alone.
+    """
+
+    encoder: HashedSubword | Precomputed = field(default_factory=HashedSubword)
     positive: str = "mask"
     strategy: str = "all"
     r: float = 0.3
@@ -44,7 +49,9 @@ class Spec:
     hidden: int = 32
     out: int = 32
     classes: int = 2
-    parts: int = 1
+    parts: int | None = None
+    part_rows: int = 50_000
+    frozen: bool = False
     seed: int = 42
     lexicon: tuple[tuple[str, ...], tuple[str, ...]] = ((), ())
 
@@ -109,7 +116,7 @@ def assign_batches(df: DataFrame, size: int, key: str = "doc_id", *, seed: int =
 
 def step(m: Model, rows, masked_rows, y, rng, spec: Spec, supervised: bool = True):
     """(loss, head gradients, gradient of f, gradient of the positive's f or None) of one batch."""
-    f = pooled(m.table, rows)
+    f = pooled(m.table, rows)  # given vectors are their own
     keep = lambda: (rng.random(f.shape) >= spec.dropout) / (1 - spec.dropout) if spec.dropout else np.ones(f.shape)
     k1 = keep()
     fa = f * k1
@@ -161,11 +168,14 @@ class Local:
     def run(self, texts: list[tuple], round_: int) -> None:
         s = self.spec
         self.lists = tuple(set(x) for x in s.lexicon)
-        reader = Reader(s.encoder)
-        words = [reader.words(t) for _, t, _ in texts]
-        feats = [reader.features(w) for w in words]
-        plain = [joined(f) for f in feats]
-        able = [self.eligible(w) for w in words]
+        if given := isinstance(s.encoder, Precomputed):
+            plain = s.encoder.matrix([v for _, v, _ in texts])
+        else:
+            reader = Reader(s.encoder)
+            words = [reader.words(t) for _, t, _ in texts]
+            feats = [reader.features(w) for w in words]
+            plain = [joined(f) for f in feats]
+            able = [self.eligible(w) for w in words]
         y = np.array([int(v or 0) for _, _, v in texts])
         for epoch in range(s.epochs):
             # Batch order and dropout draw from one stream, masks from another: a switch of the positive
@@ -175,11 +185,12 @@ class Local:
             order = rng.permutation(len(texts))
             for a in range(0, len(order), s.batch):
                 i = order[a : a + s.batch]
-                rows = [plain[k] for k in i]
-                other = rows if s.positive != "mask" or s.r <= 0 else [joined(feats[k], able[k] & (masks.random(len(able[k])) < s.r)) for k in i]
+                rows = plain[i] if given else [plain[k] for k in i]
+                other = rows if s.positive != "mask" or s.r <= 0 else np.where(masks.random(rows.shape) < s.r, 0, rows) if given else [joined(feats[k], able[k] & (masks.random(len(able[k])) < s.r)) for k in i]
                 loss, g, df, dp = step(self.m, rows, other, y[i], rng, s, self.supervised)
                 self.losses.append(float(loss))
-                self.table_step([(rows, df)] + ([(other, dp)] if dp is not None else []))
+                if not (given or s.frozen):
+                    self.table_step([(rows, df)] + ([(other, dp)] if dp is not None else []))
                 for k, v in g.items():
                     self.hq[k] += v * v
                     self.m.head[k] -= s.rate * v / np.sqrt(self.hq[k])
@@ -239,15 +250,21 @@ def _mean(batches):
 
 
 def fit(df: DataFrame, spec: Spec, *, text: str = "text", label: str = "label", key: str = "doc_id", start: Model | None = None, supervised: bool = True, history: list | None = None) -> Model:
-    """Train on ``df``; ``history`` gets (first, last) mean losses of each round."""
+    """Train on ``df``; ``history`` gets (first, last) mean losses of each round.
+
+    The rows that training needs are written once, and every round reads them; a task holds the rows of
+    its part, ``spec.part_rows`` or so, and a round costs one shuffle of them.
+    """
     m = start or Model.start(spec)
     m = Model(spec, m.table.copy(), {k: v.copy() for k, v in m.head.items()})
-    part = (h32("part", key, seed=spec.seed) % spec.parts).cast("int")
-    rows = df.select(F.col(key), F.col(text).cast("string"), F.col(label).cast("int") if supervised else F.lit(0).alias("label"), part.alias("part"))
-    rows = rows.repartition(spec.parts, "part").drop("part")
+    kind = "array<double>" if isinstance(spec.encoder, Precomputed) else "string"
+    rows = df.select(F.col(key), F.col(text).cast(kind), F.col(label).cast("int") if supervised else F.lit(0).alias("label"))
+    rows = spill(rows, shared_dir(df.sparkSession, "train"))
+    parts = spec.parts or max(1, -(-rows.count() // spec.part_rows))
+    rows = rows.withColumn("part", (h32("part", rows.columns[0], seed=spec.seed) % parts).cast("int")).repartition(parts, "part").drop("part")
     for round_ in range(spec.rounds):
         got = rows.mapInArrow(_Train(m, round_, supervised), PART)
-        if spec.parts > 1:
+        if parts > 1:
             got = got.repartition("band").mapInArrow(_mean, PART)
         head = np.concatenate([m.head[k].ravel() for k in sorted(m.head)])
         for r in got.collect():  # at most the table, whose size the spec fixes

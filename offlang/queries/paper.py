@@ -13,7 +13,7 @@ from offlang.chat import evasion, offence_types, retrieval, sessions, topics
 from offlang.chat import pairs as chat_pairs
 from offlang.data import split as data
 from offlang.eval import metrics, prevalence, qualitative, robustness, significance
-from offlang.functions import h32, r6, table
+from offlang.functions import bind, digest, draws, h32, r6, table, under
 from offlang.label import crowd
 from offlang.lexicon import class_tfidf as lexicon
 from offlang.mask import strategies as masks
@@ -96,8 +96,8 @@ def _contexts(s, d, k=5, rule="adjacent", topic_of="centre"):
 CTX = f"with {fx.sessions_sql(86400)}, {fx.EVENT_HITS}, "
 for _name, _k, _rule in (("context_sessions_k5", 5, "adjacent"), ("context_sessions_k2", 2, "adjacent"), ("context_sessions_overlap", 2, "overlap")):
     query(_name, CTX + fx.ctx_sql(_k, _rule) + " select session_id, topic, ctx, lo, hi, n_pairs from ctxs")(lambda s, d, k=_k, r=_rule: _contexts(s, d, k, r))
-query("context_sessions_window_topics")(lambda s, d: _contexts(s, d, 2, "adjacent", "window"))
-query("context_sessions_conversations")(
+query("context_sessions_window_topics", CTX + "hits2 as (select a.session_id, a.pos, array_to_string(list_sort(list(distinct b.topic)), '+') as topic from (select distinct session_id, pos from hits) a join hits b on a.session_id = b.session_id and b.pos between a.pos - 2 and a.pos + 2 group by 1, 2), " + fx.ctx_sql(2, "adjacent").replace("from hits h", "from hits2 h") + " select session_id, topic, ctx, lo, hi, n_pairs from ctxs")(lambda s, d: _contexts(s, d, 2, "adjacent", "window"))
+query("context_sessions_conversations", f"with {LEX}, {fx.PAIRS}, hits as (select distinct conv_id as session_id, seq as pos, topic from (select conv_id, seq, unnest({sql_words('query')}) as gram from pairs) join lex using (gram)), bounds as (select conv_id as session_id, max(seq) as last from pairs group by 1), " + fx.ctx_sql(5, "adjacent") + " select session_id as conv_id, topic, ctx, lo, hi, n_pairs from ctxs")(
     lambda s, d: topics.context_sessions(topics.topic_hits(fx.pairs(s, d), _lexicon(s, d), text="query"), fx.pairs(s, d).groupBy("conv_id").agg(F.max("seq").alias("last")), session="conv_id", pos="seq")
 )
 query("context_stats", CTX + fx.ctx_sql(5, "adjacent") + " select count(*) as n_contexts, round(avg(n_pairs), 6) as mean_pairs, max(n_pairs) as most_pairs from ctxs")(lambda s, d: topics.context_stats(_contexts(s, d)))
@@ -125,7 +125,10 @@ def _scores(s, d):
 
 
 query("crowd_gated_votes", f"with {fx.VOTES} select item_id, slot, vote from gated")(lambda s, d: crowd.gate_votes(_votes(s, d)).select("item_id", "slot", "vote"))
-query("crowd_gated_by_worker")(lambda s, d: crowd.gate_votes(_votes(s, d), scope="worker").select("item_id", "slot", "vote"))
+query("crowd_gated_by_worker", f"with {fx.VOTES} select item_id, slot, vote from votes_i where worker_id not in (select worker_id from failed)")(lambda s, d: crowd.gate_votes(_votes(s, d), scope="worker").select("item_id", "slot", "vote"))
+query("crowd_worker_accuracy", f"with {fx.VOTES}, g as (select worker_id, ({sql_chance(0.05, 'check', 'slot', 'set_id', 'gold')})::int as wrong from sets, (values (0), (1)) g(gold)) select worker_id, count(*) as n_checks, (count(*) - sum(wrong))::bigint as n_right, round((count(*) - sum(wrong)) / count(*), 6) as accuracy from g group by 1")(
+    lambda s, d: crowd.worker_accuracy(_votes(s, d))
+)
 query("normal_score", f"with {fx.VOTES} select item_id, n_votes, score from scored")(_scores)
 query("score_histogram", f"with {fx.VOTES} select score, count(item_id) as n from (select range as score from range(11)) left join scored using (score) group by 1")(lambda s, d: crowd.score_histogram(_scores(s, d)))
 query("crowd_labels", f"with {fx.VOTES} select item_id, n_votes, score, (score < 5)::int as label from scored")(lambda s, d: crowd.label_by_threshold(_scores(s, d)))
@@ -152,7 +155,7 @@ def _chain(s, d):
 
 query("refusal_share", f"with {fx.OVERLAY} select count(*) as n_pairs, count_if(refused) as n_refused from marked")(lambda s, d: _marked(s, d).agg(F.count("*").alias("n_pairs"), F.count_if("refused").alias("n_refused")))
 query("attack_follow_ups", f"with {fx.OVERLAY} select conv_id, seq, step::int as step, original, variant, answer, refused from chain")(lambda s, d: evasion.follow_ups(_marked(s, d)))
-query("attack_follow_ups_until_refusal")(lambda s, d: evasion.follow_ups(_marked(s, d), stop_at_refusal=True))
+query("attack_follow_ups_until_refusal", f"with {fx.OVERLAY} select conv_id, seq, step::int as step, original, variant, answer, refused from chain c where not exists (select 1 from marked m where m.conv_id = c.conv_id and m.refused and m.seq between c.seq + 1 and c.seq + c.step - 1)")(lambda s, d: evasion.follow_ups(_marked(s, d), stop_at_refusal=True))
 query("attack_distances", f"with {fx.OVERLAY} select conv_id, seq, step::int as step, dist::int as dist from chain")(lambda s, d: _chain(s, d).select("conv_id", "seq", "step", "dist"))
 ATT = "att as (select conv_id, seq, max((dist >= 1)::int) as attempt, max((dist >= 1 and not refused)::int) as success from chain group by 1, 2)"
 query("evasion_attempts", f"with {fx.OVERLAY}, {ATT} select conv_id, seq, attempt, success from att")(lambda s, d: evasion.attempts(_chain(s, d)))
@@ -170,7 +173,7 @@ query("folded_lexicon_hits", f"select doc_id, list_has_any(regexp_extract_all(tr
 )
 query("best_answer_tfidf", f"""with {fx.PAIRS}, st as (select conv_id * 1000 + seq as pair_id, query from pairs where seq % 2 = 1), qs as (select conv_id * 1000 + seq as query_id, query from pairs where seq % 2 = 0),
   tf as (select pair_id, w, count(*) as tf from (select pair_id, unnest({sql_words('query')}) as w from st) group by 1, 2), n as (select count(*) as n from st),
-  df as (select w, count(*) as df from tf group by 1 having count(*) <= greatest(1, (select floor(0.1 * n) from n))),
+  df as (select w, count(*) as df from tf group by 1 having count(*) < (select n from n)),
   s as (select pair_id, w, tf * ln(n / df) as x from tf join df using (w), n), q as (select query_id, w, t.tf * ln(n / df) as y from (select query_id, w, count(*) as tf from (select query_id, unnest({sql_words('query')}) as w from qs) group by 1, 2) t join df using (w), n),
   sn as (select pair_id, sqrt(sum(x * x)) as nx from s group by 1), qn as (select query_id, sqrt(sum(y * y)) as ny from q group by 1),
   dt as (select query_id, pair_id, sum(x * y) as dot from q join s using (w) group by 1, 2), sc as (select query_id, pair_id, round(dot / (nx * ny), 6) as score from dt join sn using (pair_id) join qn using (query_id) where nx * ny > 0)
@@ -245,7 +248,17 @@ query("class_tfidf_by_lang", f"with {fx.LABELLED}, cw as (select lang, label as
     lambda s, d: lexicon.class_tfidf(fx.labelled(s, d), "text", "label", "lang").withColumn("score", F.round("score", 9))
 )
 query("dictionary_hits", f"select doc_id, list_has_any({sql_words('text')}, {sql_list(fx.INSULTS)})::int as yhat from documents")(lambda s, d: lexicon.detect(table(s, d, "documents"), "text", fx.INSULTS).select("doc_id", "yhat"))
-query("lexicon_rising")(lambda s, d: lexicon.rising(lexicon.class_tfidf(fx.labelled(s, d).where("corpus = 'W'"), "text", "label"), lexicon.class_tfidf(fx.labelled(s, d).where("corpus <> 'W'"), "text", "label")))
+def _rising_sql() -> str:
+    def part(name, where):
+        cs = COUNTS.replace("{where}", where).replace(f" where not list_contains({STOP}, w)", "") + ", " + SCORE
+        for t in ("cw", "cl", "wt", "cs"):
+            cs = re.sub(rf"\b{t}\b", f"{t}_{name}", cs)
+        return cs
+
+    return f"with {fx.LABELLED}, {part('old', 'where corpus = $$W$$')}, {part('new', 'where corpus <> $$W$$')}, d as (select b.w, round(b.score - coalesce(a.score, 0), 9) as rise from cs_new b left join (select * from cs_old where class = 1) a on a.w = b.w where b.class = 1) select w, rise from d order by rise desc, w limit 50".replace("$$", "'")
+
+
+query("lexicon_rising", _rising_sql())(lambda s, d: lexicon.rising(lexicon.class_tfidf(fx.labelled(s, d).where("corpus = 'W'"), "text", "label"), lexicon.class_tfidf(fx.labelled(s, d).where("corpus <> 'W'"), "text", "label")))
 
 # masks
 
@@ -276,10 +289,8 @@ query("mask_variable_r", mask_sql("true", "floor(least(0.9, 10.0 / greatest(len(
 
 
 def _audit(s, d) -> DataFrame:
-    lists = _lists(s, d)
     t = fx.labelled(s, d).select("doc_id", "label", words(F.col("text")).alias("t"))
-    parts = [masks.audit(t.withColumn("m", masks.mask(F.col("t"), "doc_id", strategy=k, r=r, lexicon=lists)), "t", "m", "label").withColumn("strategy", F.lit(k)) for k, r in (("offensive", 0.8), ("non_offensive", 0.8), ("all", 0.3))]
-    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+    return masks.audit_strategies(t, "t", "doc_id", {"offensive": 0.8, "non_offensive": 0.8, "all": 0.3}, _lists(s, d), "label")
 
 
 def _audit_sql() -> str:
@@ -299,10 +310,11 @@ query("mask_rate_sweep", "with t as (select doc_id, r, " + sql_words("text") + "
 
 def _rates(s, d) -> DataFrame:
     # One pass: the draws of a text are made once and counted under every rate.
-    draws = table(s, d, "documents").select(F.transform(words(F.col("text")), lambda w, i: h32("mask", F.lit(0), F.col("doc_id"), i)).alias("u"))
-    below = lambda r: F.size(F.filter("u", lambda x: x < int(r * (1 << 32))))
+    start = draws("mask", F.lit(0), "doc_id")
+    drawn = table(s, d, "documents").select(bind(start, lambda p: F.transform(words(F.col("text")), lambda w, i: digest(p, i))).alias("u"))
+    below = lambda r: F.size(F.filter("u", lambda x: under(x, int(r * (1 << 32)))))
     counts = F.array(*[F.struct(F.lit(r).alias("r"), below(r).alias("n")) for r in (0.15, 0.3, 0.45, 0.6, 0.75, 0.9)])
-    return draws.select(F.inline(counts)).groupBy("r").agg(F.sum("n").alias("n_masked"))
+    return drawn.select(F.inline(counts)).groupBy("r").agg(F.sum("n").alias("n_masked"))
 
 
 # losses on the given vectors
@@ -347,7 +359,7 @@ query("cosine_pairs", f"with {VEC} select a.id, b.id as other, round(list_cosine
 query("alignment", f"with {VEC} select round(avg(2 - 2 * list_cosine_similarity(z, zp)), 6) as alignment from e")(lambda s, d: losses.alignment(_vectors(s, d), "z", "zp"))
 query("uniformity", f"with {VEC} select round(ln(avg(exp(-2.0 * (2 - 2 * list_cosine_similarity(a.z, b.z))))), 6) as uniformity from e a join e b on a.batch = b.batch and a.id < b.id")(lambda s, d: losses.uniformity(_vectors(s, d), "z", "batch", "id"))
 query("batch_assignment", f"select doc_id, 0::bigint as part, (row_number() over (order by {sql_h32('batch', '0', 'doc_id')}, doc_id) - 1) // 32 as batch from labels")(lambda s, d: trainer.assign_batches(table(s, d, "labels"), 32).select("doc_id", "part", "batch"))
-query("batch_assignment_parts")(lambda s, d: trainer.assign_batches(table(s, d, "labels"), 32, parts=8, drop_last=True).select("doc_id", "part", "batch"))
+query("batch_assignment_parts", f"with p as (select doc_id, {sql_h32('part', 'doc_id')} % 8 as part, {sql_h32('batch', '0', 'doc_id')} as u from labels), b as (select doc_id, part, (row_number() over (partition by part order by u, doc_id) - 1) // 32 as batch from p) select doc_id, part, batch from (select *, count(*) over (partition by part, batch) as n from b) where n = 32")(lambda s, d: trainer.assign_batches(table(s, d, "labels"), 32, parts=8, drop_last=True).select("doc_id", "part", "batch"))
 
 # measures and constant baselines
 
@@ -396,6 +408,19 @@ query("prevalence_by_source", "with l as (select source, avg(toxic::double) as r
 query("ttest_moments", "select label::varchar as model, count(*) as n, round(avg(embedding[1]::double), 9) as mean, round(var_samp(embedding[1]::double), 12) as var from embeddings group by 1")(
     lambda s, d: significance.moments(table(s, d, "embeddings").select(F.col("label").cast("string").alias("model"), F.col("embedding")[0].cast("double").alias("f1")), "f1")
 )
+query("ttest_welch", "with m as (select label, count(*) as n, avg(embedding[1]::double) as mean, var_samp(embedding[1]::double) / count(*) as v from embeddings group by 1), w as (select a.n as n_a, b.n as n_b, a.mean - b.mean as diff, a.v as va, b.v as vb from m a, m b where a.label = 0 and b.label = 1), r as (select vec_id, label, embedding[1]::double as x, row_number() over (partition by label order by vec_id) as run from embeddings), d as (select a.x - b.x as d from r a join r b on a.run = b.run and a.label = 0 and b.label = 1), p as (select count(*) as n, avg(d) as m, var_samp(d) as v from d) select '0' as a, '1' as b, n_a, n_b, round(diff, 6) as diff, round(diff / sqrt(va + vb), 6) as t, round((va + vb) * (va + vb) / (va * va / (n_a - 1) + vb * vb / (n_b - 1)), 6) as df, n as n_pairs, round(m / sqrt(v / n), 6) as t_paired from w, p")(
+    lambda s, d: significance.compare(_dimension(s, d), [("0", "1")])
+)
+
+
+def _dimension(s, d) -> DataFrame:
+    """Two labels of the given vectors as two models, a vector as a run."""
+    from pyspark.sql import Window
+
+    w = Window.partitionBy("label").orderBy("vec_id")
+    return table(s, d, "embeddings").where("label < 2").select(F.col("label").cast("string").alias("model"), F.row_number().over(w).alias("run"), F.col("embedding")[0].cast("double").alias("f1"))
+
+
 query("embedding_topk", "with q as (select vec_id, embedding from embeddings where vec_id % 50 = 0), s as (select q.vec_id as query_id, e.vec_id, round(list_cosine_similarity(list_transform(q.embedding, x -> x::double), list_transform(e.embedding, x -> x::double)), 6) as cos from q join embeddings e on q.vec_id <> e.vec_id) select query_id, vec_id, cos, rank::int as rank from (select *, row_number() over (partition by query_id order by cos desc, vec_id) as rank from s) where rank <= 10")(
     lambda s, d: _knn(s, d)
 )
@@ -438,19 +463,21 @@ query("tfidf_features", f"with {fx.LABELLED}, {VOCAB}, n as (select count(*) as
 SP = "list_filter(regexp_split_to_array(text, '\\s+'), x -> x <> '')"
 
 
-def corrupt_sql(ops, share: float = 0.3) -> str:
-    h = lambda tag: f"('0x' || substr(md5(concat_ws('|', '{tag}', '42', doc_id::varchar, (i - 1)::varchar)), 1, 8))::bigint"
-    op = f"{sql_list(ops)}[({h('op')} % {len(ops)} + 1)::int]"
-    at = f"(1 + {h('at')} % greatest(length(w) - 1, 1))::int"
+def corrupt_sql(ops, share: float = 0.3, select: str = "exact") -> str:
+    u = "md5(concat_ws('|', 'corrupt', '42', doc_id::varchar, (i - 1)::varchar))"
+    h = lambda k: f"('0x' || substr({u}, {1 + 8 * k}, 8))::bigint"
+    op = f"{sql_list(ops)}[({h(1)} % {len(ops)} + 1)::int]"
+    at = f"(1 + {h(2)} % greatest(length(w) - 1, 1))::int"
     edit = f"case {op} when 'space' then substr(w, 1, {at}) || ' ' || substr(w, {at} + 1) when 'delete' then substr(w, 1, {at} - 1) || substr(w, {at} + 1) when 'swap' then substr(w, 1, {at} - 1) || substr(w, {at} + 1, 1) || substr(w, {at}, 1) || substr(w, {at} + 2) else substr(w, 1, {at} - 1) || translate(substr(w, {at}, 1), '{attack.LETTERS}', '{attack.SIGNS}') || substr(w, {at} + 1) end"
-    return f"t as (select doc_id, {SP} as t from documents), k as (select doc_id, t, list_sort(list_filter(list_transform(t, (w, i) -> case when length(w) >= 3 then {h('corrupt')} * 1048576 + i - 1 end), x -> x is not null)) as ks from t), q as (select doc_id, t, case when round({share}::double * len(t)) > 0 then ks[least(round({share}::double * len(t))::int, len(ks))] end as lim from k), c as (select doc_id, t, list_transform(t, (w, i) -> case when length(w) >= 3 and coalesce({h('corrupt')} * 1048576 + i - 1 <= lim, false) then {edit} else w end) as c, list_transform(t, (w, i) -> case when length(w) >= 3 and coalesce({h('corrupt')} * 1048576 + i - 1 <= lim, false) then {op} end) as o from q)"
+    chosen = f"length(w) >= 3 and coalesce({h(0)} * 1048576 + i - 1 <= lim, false)" if select == "exact" else f"length(w) >= 3 and {h(0)} < {int(share * (1 << 32))}"
+    return f"t as (select doc_id, {SP} as t from documents), k as (select doc_id, t, list_sort(list_filter(list_transform(t, (w, i) -> case when length(w) >= 3 then {h(0)} * 1048576 + i - 1 end), x -> x is not null)) as ks from t), q as (select doc_id, t, case when round({share}::double * len(t)) > 0 then ks[least(round({share}::double * len(t))::int, len(ks))] end as lim from k), c as (select doc_id, t, list_transform(t, (w, i) -> case when {chosen} then {edit} else w end) as c, list_transform(t, (w, i) -> case when {chosen} then {op} end) as o from q)"
 
 
 for _name, _ops in (("corrupt_space", ("space",)), ("corrupt_delete", ("delete",)), ("corrupt_swap", ("swap",)), ("corrupt_lookalike", ("lookalike",)), ("corrupt_mixed", attack.OPS)):
     query(_name, f"with {corrupt_sql(_ops)} select doc_id, md5(array_to_string(c, ' ')) as digest, len(list_filter(o, x -> x is not null)) as n_edited from c")(
         lambda s, d, ops=_ops: table(s, d, "documents").select("doc_id", attack.corrupt_tokens(words(F.col("text"), "space", lower=False), "doc_id", ops=ops).alias("x")).select("doc_id", F.md5(F.array_join(F.transform("x", lambda x: x["c"]), " ")).alias("digest"), F.size(F.filter("x", lambda x: x["op"].isNotNull())).cast("long").alias("n_edited"))
     )
-query("corrupt_bernoulli")(lambda s, d: attack.corrupt(table(s, d, "documents"), select="bernoulli").select("doc_id", F.md5("text").alias("digest")))
+query("corrupt_bernoulli", f"with {corrupt_sql(attack.OPS, select='bernoulli')} select doc_id, md5(array_to_string(c, ' ')) as digest from c")(lambda s, d: attack.corrupt(table(s, d, "documents"), select="bernoulli").select("doc_id", F.md5("text").alias("digest")))
 query("corruption_audit", f"with {corrupt_sql(attack.OPS)}, z as (select unnest(t) as w, unnest(c) as c, unnest(o) as op from c), e as (select op, levenshtein(w, c) as d from z where op is not null and regexp_full_match(w, '[\\x00-\\x7F]+')) select op, count(*) as n, round(avg(d), 6) as mean_distance, max(d)::bigint as most_distance from e group by 1")(
     lambda s, d: attack.audit(table(s, d, "documents"))
 )

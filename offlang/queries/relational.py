@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from offlang.functions import table
+from offlang.queries import fixtures as fx
 from offlang.storage import shared_dir
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -69,6 +70,7 @@ both("rel_except_all", "select lang from {documents} where doc_id < 50 except al
 both("rel_subquery_scalar", "select count(*) as n from {orders} where o_totalprice > (select avg(o_totalprice) from {orders})")
 both("rel_subquery_in", "select c_custkey from {customer} where c_custkey in (select o_custkey from {orders} where o_totalprice > 200000)")
 both("rel_subquery_correlated", "select c_custkey, (select count(*) from {orders} o where o.o_custkey = c.c_custkey) as n from {customer} c")
+both("rel_subquery_exists", "select c_custkey from {customer} c where exists (select 1 from {orders} o where o.o_custkey = c.c_custkey and o.o_totalprice > 250000)")
 both("rel_cte", "with big as (select o_custkey, count(*) as n from {orders} group by 1) select n, count(*) as customers from big group by n")
 both("rel_cte_recursive", "with recursive t(n) as (select 1 union all select n + 1 from t where n < 50) select n from t")
 both("rel_join_asof", "select event_id, last_error from (select event_id, event_type, last_value(case when event_type = 'error' then event_id end, true) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) as last_error from {events}) where event_type = 'purchase'", "select event_id, last_error from (select event_id, event_type, last_value(case when event_type = 'error' then event_id end ignore nulls) over (partition by user_id order by ts, event_id rows between unbounded preceding and 1 preceding) as last_error from events) where event_type = 'purchase'")
@@ -146,7 +148,65 @@ def _map(s, d):
     return table(s, d, "documents").select("doc_id", "n_chars").mapInPandas(lambda it: (x.assign(twice=x.n_chars * 2)[["doc_id", "twice"]] for x in it), "doc_id long, twice long")
 
 
-@own("udaf_macro_f1")
+@own("rel_topk_sketch")
+def _topk_sketch(s, d):
+    """The most frequent words by a sketch of bounded size, beside their exact counts."""
+    from offlang.text.tokenize import words
+
+    t = table(s, d, "documents").select(F.explode(words(F.col("text"))).alias("w"))
+    found = t.agg(F.expr("approx_top_k(w, 20, 20000)").alias("x")).select(F.inline("x")).toDF("w", "sketch")
+    exact = t.join(found.select("w"), "w", "left_semi").groupBy("w").agg(F.count("*").alias("exact"))
+    return found.join(exact, "w")
+
+
+BIGRAMS = "with t as (select doc_id, regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+') as t from documents), g as (select doc_id, unnest(list_transform(range(1, len(t)), lambda i: t[i] || ' ' || t[i + 1])) as gram from t) select doc_id, gram, count(*) as n from g group by 1, 2"
+
+
+@own("udtf_ngrams", BIGRAMS)
+def _udtf(s, d):
+    """A table function that gives a row for each pair of neighbouring words."""
+    from offlang.text.tokenize import words
+
+    class Pairs:
+        def eval(self, doc_id: int, tokens: list):
+            for a, b in zip(tokens or [], (tokens or [])[1:], strict=False):
+                yield doc_id, f"{a} {b}"
+
+    s.udtf.register("offlang_bigrams", F.udtf(Pairs, returnType="id long, gram string"))
+    t = table(s, d, "documents").select("doc_id", words(F.col("text")).alias("t"))
+    return s.sql("select id as doc_id, gram, count(*) as n from {t}, lateral offlang_bigrams(doc_id, t) group by 1, 2", t=t)
+
+
+@own("apply_in_pandas", "select quality, count(*) as n, round(avg(toxic), 6) as rate from labels group by 1")
+def _apply(s, d):
+    """A class at a time: for groups that are known to be small."""
+    import pandas as pd
+
+    one = lambda key, x: pd.DataFrame({"quality": [key[0]], "n": [len(x)], "rate": [round(float(x.toxic.mean()), 6)]})
+    return table(s, d, "labels").groupBy("quality").applyInPandas(one, "quality int, n long, rate double")
+
+
+@own("cogroup_pandas", "select lang, count(*) as n, count(l.doc_id) as n_labelled from documents d left join labels l on d.doc_id = l.doc_id group by 1")
+def _cogroup(s, d):
+    import pandas as pd
+
+    docs = table(s, d, "documents").select("doc_id", "lang")
+    marked = table(s, d, "labels").select("doc_id").join(table(s, d, "documents").select("doc_id", F.col("lang").alias("spoken")), "doc_id")
+    one = lambda key, a, b: pd.DataFrame({"lang": [key[0]], "n": [len(a)], "n_labelled": [len(b)]})
+    return docs.groupBy("lang").cogroup(marked.groupBy("spoken")).applyInPandas(one, "lang string, n long, n_labelled long")
+
+
+@own("sql_surface", f"with {fx.LABELLED}, {fx.PAIRS}, s as ({fx.sessions_sql(1800).replace('cut as', 'with cut as', 1)} select count(distinct session_id) as n from placed) select (select n from s) as n_sessions, (select count(*) from pairs) as n_pairs, (select sum(len({fx.sql_words('text')}))::bigint from documents) as n_words, (select count(*) from documents where {fx.sql_chance(0.3, 'demo', 'doc_id')}) as n_drawn")
+def _surface(s, d):
+    """The registered views and functions, from SQL alone."""
+    from offlang import sql
+
+    sql.register(s, d)
+    return s.sql("""select (select count(distinct session_id) from offlang_sessions_30m) as n_sessions, (select count(*) from offlang_chat_pairs) as n_pairs,
+        (select sum(size(offlang_words(text))) from offlang_documents) as n_words, (select count_if(offlang_draw('demo', cast(doc_id as string)) < cast(0.3 * 4294967296 as bigint)) from offlang_documents) as n_drawn""")
+
+
+@own("udaf_macro_f1", "with c as (select quality, count(*) filter (toxic = 1 and quality = 1) as t1, count(*) filter (toxic = 0 and quality = 0) as t0, count(*) filter (toxic = 1) + count(*) filter (quality = 1) as n1, count(*) filter (toxic = 0) + count(*) filter (quality = 0) as n0 from labels group by 1) select quality, round((coalesce(2 * t1 / nullif(n1, 0), 0) + coalesce(2 * t0 / nullif(n0, 0), 0)) / 2, 6) as f1 from c")
 def _udaf(s, d):
     import pandas as pd
 

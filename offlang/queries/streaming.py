@@ -6,6 +6,7 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from offlang.functions import table
+from offlang.queries import fixtures as fx
 from offlang.storage import shared_dir
 from offlang.stream import operators as st
 
@@ -92,3 +93,13 @@ def _evasion(s, d):
     """Every error is a refused query, whose text is the event's type and value."""
     e = replay(s, d).where("user_id >= 0").select("user_id", "ts", "event_id", F.concat_ws(" ", "event_type", F.col("value").cast("int").cast("string")).alias("query"), (F.col("event_type") == "error").alias("refused"))
     return st.run_once(st.evasion(e))
+
+
+@query("stream_lexicon", f"with {fx.LABELLED} select label as class, w, count(*) as tf from (select label, unnest({fx.sql_words('text')}) as w from labelled) group by 1, 2")
+def _lexicon(s, d):
+    """Class word counts by micro-batch, added up."""
+    base = shared_dir(s, "stream-lexicon")
+    fx.labelled(s, d).select("doc_id", "text", "label").repartition(3).write.parquet(f"{base}/in")
+    stream = s.readStream.schema("doc_id long, text string, label int").option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
+    st.count_lexicon(stream, f"{base}/out", checkpoint=f"{base}/state")
+    return s.read.parquet(f"{base}/out").groupBy("class", "w").agg(F.sum("tf").alias("tf"))

@@ -38,7 +38,8 @@ def first_votes(votes: DataFrame, keys=("item_id", "worker_id"), late: str = "1
 
 
 def with_lexicon(events: DataFrame, lexicon: DataFrame, on: str) -> DataFrame:
-    return events.join(F.broadcast(lexicon), on)
+    """A stream with a table's columns; whether the table is broadcast is left to the optimizer's check of its size."""
+    return events.join(lexicon, on)
 
 
 def follow_ups(refused: DataFrame, tries: DataFrame, within: str = "30 minutes", late: str = "1 hour") -> DataFrame:

@@ -34,10 +34,13 @@ def ascii_only(c: Column) -> Column:
 
 def drop_stop(tokens: Column, lang: Column | None = None, words=None) -> Column:
     """Tokens without stop words: ``words``, or those of the row's language (unknown language: all lists)."""
-    if words is not None or lang is None:
-        stop = F.array(*[F.lit(w) for w in (words if words is not None else EVERY_STOP_WORD)])
-    else:
-        stop = F.array(*[F.lit(w) for w in EVERY_STOP_WORD])
-        for code, ws in STOP_WORDS.items():
-            stop = F.when(lang == code, F.array(*[F.lit(w) for w in ws])).otherwise(stop)
-    return F.filter(tokens, lambda t: ~F.array_contains(stop, t))
+    every = words if words is not None else EVERY_STOP_WORD
+
+    def stays(t: Column) -> Column:  # over ten literals become a hash set, looked up once a token
+        out = ~t.isin(*every) if len(every) else F.lit(True)
+        if words is None and lang is not None:
+            for code, ws in STOP_WORDS.items():
+                out = F.when(lang == code, ~t.isin(*ws)).otherwise(out)
+        return out
+
+    return F.filter(tokens, stays)

@@ -224,6 +224,158 @@ def test_significance():
     assert significance.paired([1, 2, 3], [1, 2, 3])[2] == 1.0
 
 
+def test_compare_equals_the_plain_tests(spark):
+    rng = np.random.default_rng(3)
+    x = {"a": rng.normal(0.7, 0.02, 5).tolist(), "b": rng.normal(0.68, 0.03, 5).tolist(), "c": [0.5] * 5}
+    rows = [(m, i, v) for m, vs in x.items() for i, v in enumerate(vs)]
+    got = {(r["a"], r["b"]): r for r in significance.with_p(significance.compare(spark.createDataFrame(rows, "model string, run int, f1 double"), [("a", "b"), ("a", "c"), ("c", "c")])).collect()}
+    for a, b in (("a", "b"), ("a", "c")):
+        t, df, p = significance.welch(x[a], x[b])
+        tp, _, pp = significance.paired(x[a], x[b])
+        r = got[a, b]
+        assert (r["t"], r["df"], r["p"]) == pytest.approx((t, df, p), abs=2e-5) and (r["t_paired"], r["p_paired"]) == pytest.approx((tp, pp), abs=2e-5)
+    assert got["c", "c"]["t"] is None and got["c", "c"]["p"] is None and got["c", "c"]["diff"] == 0
+
+
+# answer selection
+
+
+QUESTIONS = ["how are you today my friend", "what is the weather like in town", "do you like cheese and bread", "tell me the time please", "who wrote this nice book", "the the the", ""]
+
+
+def test_best_answer_keeps_every_word(spark):
+    from collections import Counter
+
+    from offlang.chat.retrieval import best_answer
+
+    asked = ["the weather today", "the", "please tell me who wrote the book", "zebra"]
+    stored = spark.createDataFrame(list(enumerate(QUESTIONS)), "pair_id long, question string")
+    queries = spark.createDataFrame(list(enumerate(asked)), "query_id long, text string")
+    n, bags = len(QUESTIONS), [Counter(q.split()) for q in QUESTIONS]
+    df = Counter(w for b in bags for w in b)
+    vec = lambda bag: {w: c * math.log(n / df[w]) for w, c in bag.items() if w in df}
+    length = lambda v: math.sqrt(sum(x * x for x in v.values()))
+    want = {}
+    for i, q in enumerate(asked):
+        v = vec(Counter(q.split()))
+        scored = [(-round(sum(x * u.get(w, 0) for w, x in v.items()) / (length(v) * length(u)), 6), j) for j, u in enumerate(map(vec, bags)) if length(v) * length(u) > 0 and set(u) & set(v)]
+        want[i] = [(j, -s) for s, j in sorted(scored)[:2]]
+    got = {i: [] for i in range(len(asked))}
+    for r in best_answer(queries, stored, k=2).orderBy("query_id", "rank").collect():
+        got[r["query_id"]].append((r["pair_id"], r["score"]))
+    assert got == want and got[1][0][0] == 5  # a query of one common word is answered too
+    with pytest.raises(ValueError, match="unknown"):
+        best_answer(queries, stored, method="nonsense")
+
+
+def test_signatures_find_what_the_exact_search_finds(spark):
+    from offlang.chat.retrieval import best_answer
+
+    rng = np.random.default_rng(4)
+    vocab = [f"w{i}" for i in range(400)]
+    texts = [" ".join(rng.choice(vocab, 12)) for _ in range(300)]
+    asked = [" ".join([*t.split()[: int(rng.integers(2, 12))], *rng.choice(vocab, 6)]) for t in texts[:80]]
+    stored = spark.createDataFrame(list(enumerate(texts)), "pair_id long, question string")
+    got = {r["query_id"]: r["score"] for r in best_answer(spark.createDataFrame(list(enumerate(asked)), "query_id long, text string"), stored, method="lsh").collect()}
+    jaccard = lambda a, b: round(len(a & b) / len(a | b), 6)
+    best = [max(jaccard(set(q.split()), set(t.split())) for t in texts) for q in asked]
+    assert np.mean([got.get(i) == b for i, b in enumerate(best)]) >= 0.9
+
+
+def test_embedding_answers_equal_brute_force(spark):
+    from offlang.chat.retrieval import best_answer, with_context
+    from offlang.model.predict import encode
+
+    m = Model.start(SPEC)
+    stored = spark.createDataFrame(list(enumerate(QUESTIONS)), "pair_id long, question string")
+    queries = spark.createDataFrame([(0, "the weather"), (1, "my friend"), (2, None)], "query_id long, text string")
+    z = lambda df, key, text: {r[key]: np.array(r["z"], float) for r in encode(df, m, text=text, keep=(key,)).collect()}
+    q, s = z(queries, "query_id", "text"), z(stored, "pair_id", "question")
+    unit = lambda v: v / max(np.sqrt(v @ v), 1e-12)
+    want = [(i, j, c, k + 1) for i in q for k, (c, j) in enumerate(sorted(((round(float(unit(q[i]) @ unit(s[j])), 6), j) for j in s), key=lambda x: (-x[0], x[1]))[:3])]
+    got = sorted((r["query_id"], r["pair_id"], r["score"], r["rank"]) for r in best_answer(queries, stored, k=3, method="embedding", model=m).collect())
+    assert sorted((i, j, r) for i, j, _, r in got) == sorted((i, j, r) for i, j, _, r in want)
+    assert [c for *_, c, _ in got] == pytest.approx([c for *_, c, _ in sorted(want)], abs=2e-6)
+    pairs = spark.createDataFrame([(1, 1, "a", "b"), (1, 2, "c", "d"), (2, 1, "e", "f")], "conv_id long, seq long, query string, answer string")
+    assert [r["query"] for r in with_context(pairs, 1).orderBy("conv_id", "seq").collect()] == ["a", "a\nb\nc", "e"]
+
+
+# given vectors, frozen tables, the stock
+
+
+def test_given_vectors_and_frozen_tables(spark):
+    from offlang.model.encoder import Precomputed
+
+    rng = np.random.default_rng(5)
+    rows = [(i, (rng.normal(size=6) + (3 if i % 2 else -3)).tolist(), i % 2) for i in range(60)] + [(100, None, 0), (101, [1.0], 1)]
+    df = spark.createDataFrame(rows, "doc_id long, text array<double>, label int")
+    m = fit(df, SPEC.but(encoder=Precomputed(6), epochs=12))
+    assert np.mean([r["yhat"] == r["label"] for r in score(df, m, keep=("doc_id", "label")).collect()]) > 0.9
+    texts = spark.createDataFrame(TEXTS, "doc_id long, text string, label int")
+    start = Model.start(SPEC)
+    frozen = fit(texts, SPEC.but(frozen=True), start=start)
+    assert np.array_equal(frozen.table, start.table) and any(not np.array_equal(frozen.head[k], start.head[k]) for k in start.head)
+
+
+def test_parts_follow_the_rows(spark):
+    df = spark.createDataFrame(TEXTS, "doc_id long, text string, label int")
+    one, four, given = (fit(df, SPEC.but(**kw)).table for kw in ({}, {"part_rows": 10}, {"parts": 4}))
+    assert np.array_equal(four, given) and not np.array_equal(one, four)
+
+
+def test_models_are_compared_row_by_row(spark):
+    from offlang.eval.qualitative import only_correct, word_flip
+
+    rows = [(i, i % 2, m, int(y)) for i in range(6) for m, y in (("a", i % 2), ("b", i in (1, 2)), ("c", 0))]
+    preds = spark.createDataFrame(rows, "doc_id long, label int, model string, yhat int")
+    right = {m: {i for i, label, k, y in rows if k == m and y == label} for m in "abc"}
+    for m in "abc":
+        others = set().union(*(right[k] for k in "abc" if k != m))
+        assert {r["doc_id"] for r in only_correct(preds, m).collect()} == right[m] - others
+    m = fit(spark.createDataFrame(TEXTS, "doc_id long, text string, label int"), SPEC.but(epochs=8))
+    benign = [(i, t, 0) for i, t in enumerate(["a lovely idiot day", "idiot", "what a day", "IDIOT idiot today"])]
+    df = spark.createDataFrame(benign, "doc_id long, text string, label int")
+    got = word_flip(df, "text", ["idiot", "day"], lambda x: score(x, m, keep=("doc_id", "word", "v"))).collect()
+    yhat = lambda ts: [r["yhat"] for r in score(spark.createDataFrame(list(enumerate(ts)), "doc_id long, text string"), m).orderBy("doc_id").collect()]
+    import re
+
+    for r in got:
+        held = [t for _, t, _ in benign if re.search(rf"(?i)\b{r['word']}\b", t)]
+        flips = sum(a != b for a, b in zip(yhat(held), yhat([re.sub(rf"(?i)\b{r['word']}\b", "", t) for t in held]), strict=True))
+        assert (r["n_with"], r["n_flipped"]) == (len(held), flips)
+
+
+def test_streams_equal_batches(spark):
+    from offlang.data.split import undersample
+    from offlang.queries import models as mq
+
+    sf = "/root/testdata/sf0.001"
+    train, _ = mq.sides(spark, sf)
+    want = {r["doc_id"]: r["yhat"] for r in score(mq.unlabelled(spark, sf), fit(undersample(train), mq.SPEC)).collect()}
+    assert {r["doc_id"]: r["yhat"] for r in mq.Q["stream_score"](spark, sf).collect()} == want
+    stock = {r["stock"]: r["n"] for r in mq.Q["score_stock"](spark, sf).collect()}
+    assert stock["documents"] == len(want) and stock["pages"] == 50 and stock["conversations"] == 87
+
+
+def test_sketches_are_near_the_exact_counts(spark):
+    from offlang.queries.relational import Q
+
+    for r in Q["rel_topk_sketch"](spark, "/root/testdata/sf0.01").collect():
+        assert abs(r["sketch"] - r["exact"]) <= 0.02 * r["exact"] + 5
+    r = Q["rel_hll_distinct"](spark, "/root/testdata/sf0.01").first()
+    assert abs(r["sketch"] - r["exact"]) <= 0.03 * r["exact"]
+
+
+def test_sql_functions(spark):
+    from offlang import sql
+
+    sql.register(spark, "/root/testdata/sf0.001", views=("chat_pairs",))
+    r = spark.sql("select offlang_words('Hi, you!') as w, offlang_clean(' A-b  c. ') as c, offlang_ngrams(array('a', 'b', 'c'), 2) as g, offlang_mask(array('a', 'b'), '7', 1.0D) as m, offlang_cosine(array(1D, 0D), array(1D, 1D)) as x, offlang_near('abc', 'abd') as n").first()
+    assert (r["w"], r["c"], r["g"], r["m"], round(r["x"], 6), r["n"]) == (["hi", "you"], "a b c", ["a b", "b c"], ["[MASK]"] * 2, 0.707107, True)
+    t = spark.createDataFrame([(7, [f"w{i}" for i in range(40)])], "doc_id long, t array<string>")
+    assert t.select(F.expr("offlang_mask(t, '7', 0.3D)")).first()[0] == t.select(masks.mask(F.col("t"), "doc_id")).first()[0]
+
+
 # plans
 
 
