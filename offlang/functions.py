@@ -12,6 +12,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df``, dealt anew where it has fewer splits than the session has cores: a small file of one row group
+    would keep all work in one task.  A large input is left as it is and gets no shuffle."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if df.rdd.getNumPartitions() < cores else df
+
+
 def h32(tag: str, *keys: Column | str, seed: int = 42, fast: bool = False) -> Column:
     """A deterministic 32-bit draw, the same in any engine with MD5; ``fast`` hashes inside codegen instead."""
     cols = [F.lit(tag), F.lit(str(seed)), *[F.col(k) if isinstance(k, str) else k for k in keys]]

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from offlang.chat.evasion import REFUSAL
 from offlang.chat.pairs import build_pairs
 from offlang.data.split import corpus_of, fold
-from offlang.functions import SPAN, chance, h32, table
+from offlang.functions import SPAN, chance, h32, spread, table
 from offlang.text.normalize import ascii_only
 
 # The insults of the English documents.
@@ -35,7 +35,7 @@ def sql_list(ws) -> str:
 
 
 def labelled(spark, sf: str, label: str = "toxic") -> DataFrame:
-    d = table(spark, sf, "documents").select("doc_id", "text", "lang", "source")
+    d = spread(table(spark, sf, "documents").select("doc_id", "text", "lang", "source"))
     y = table(spark, sf, "labels").select("doc_id", F.col(label).alias("label"))
     return d.join(y, "doc_id").withColumn("corpus", corpus_of(F.col("source"))).withColumn("fold", fold())
 

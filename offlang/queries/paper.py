@@ -13,7 +13,7 @@ from offlang.chat import evasion, offence_types, retrieval, sessions, topics
 from offlang.chat import pairs as chat_pairs
 from offlang.data import split as data
 from offlang.eval import metrics, prevalence, qualitative, robustness, significance
-from offlang.functions import bind, digest, draws, h32, r6, table, under
+from offlang.functions import bind, digest, draws, h32, r6, spread, table, under
 from offlang.label import crowd
 from offlang.lexicon import class_tfidf as lexicon
 from offlang.mask import strategies as masks
@@ -189,7 +189,7 @@ def _best(s, d, method) -> DataFrame:
 # text
 
 query("clean_text", r"select doc_id, md5(trim(regexp_replace(regexp_replace(lower(text), '[^\p{L}\p{N}\s]+', ' ', 'g'), '\s+', ' ', 'g'))) as digest from documents")(lambda s, d: table(s, d, "documents").select("doc_id", F.md5(normalize.clean(F.col("text"))).alias("digest")))
-query("token_counts", f"select w, count(*) as n from (select unnest({sql_words('text')}) as w from documents) group by 1")(lambda s, d: table(s, d, "documents").select(F.explode(words(F.col("text"))).alias("w")).groupBy("w").agg(F.count("*").alias("n")))
+query("token_counts", f"select w, count(*) as n from (select unnest({sql_words('text')}) as w from documents) group by 1")(lambda s, d: spread(table(s, d, "documents").select("text")).select(F.explode(words(F.col("text"))).alias("w")).groupBy("w").agg(F.count("*").alias("n")))
 STOPS = {k: sql_list(v) for k, v in normalize.STOP_WORDS.items()}
 query("stopword_share", "with t as (select doc_id, lang, " + sql_words("text") + " as t from documents) select doc_id, len(t) as n_words, len(list_filter(t, x -> not list_contains(case " + " ".join(f"when lang = '{k}' then {v}" for k, v in STOPS.items()) + f" else {STOP} end, x))) as n_kept from t")(
     lambda s, d: table(s, d, "documents").select("doc_id", F.size(words(F.col("text"))).cast("long").alias("n_words"), F.size(normalize.drop_stop(words(F.col("text")), F.col("lang"))).cast("long").alias("n_kept"))
@@ -268,7 +268,7 @@ def _lists(s, d, k=500):
 
 
 def _views(s, d, **how) -> DataFrame:
-    t = table(s, d, "documents").select("doc_id", words(F.col("text")).alias("t"))
+    t = spread(table(s, d, "documents").select("doc_id", "text")).select("doc_id", words(F.col("text")).alias("t"))
     m = t.withColumn("m", masks.mask(F.col("t"), "doc_id", **how))
     return m.select("doc_id", F.size("t").cast("long").alias("n_words"), F.size(F.filter("m", lambda w: w == masks.MASK)).cast("long").alias("n_masked"), F.md5(F.array_join("m", " ")).alias("digest"))
 
@@ -311,7 +311,7 @@ query("mask_rate_sweep", "with t as (select doc_id, r, " + sql_words("text") + "
 def _rates(s, d) -> DataFrame:
     # One pass: the draws of a text are made once and counted under every rate.
     start = draws("mask", F.lit(0), "doc_id")
-    drawn = table(s, d, "documents").select(bind(start, lambda p: F.transform(words(F.col("text")), lambda w, i: digest(p, i))).alias("u"))
+    drawn = spread(table(s, d, "documents").select("doc_id", "text")).select(bind(start, lambda p: F.transform(words(F.col("text")), lambda w, i: digest(p, i))).alias("u"))
     below = lambda r: F.size(F.filter("u", lambda x: under(x, int(r * (1 << 32)))))
     counts = F.array(*[F.struct(F.lit(r).alias("r"), below(r).alias("n")) for r in (0.15, 0.3, 0.45, 0.6, 0.75, 0.9)])
     return drawn.select(F.inline(counts)).groupBy("r").agg(F.sum("n").alias("n_masked"))
@@ -475,11 +475,11 @@ def corrupt_sql(ops, share: float = 0.3, select: str = "exact") -> str:
 
 for _name, _ops in (("corrupt_space", ("space",)), ("corrupt_delete", ("delete",)), ("corrupt_swap", ("swap",)), ("corrupt_lookalike", ("lookalike",)), ("corrupt_mixed", attack.OPS)):
     query(_name, f"with {corrupt_sql(_ops)} select doc_id, md5(array_to_string(c, ' ')) as digest, len(list_filter(o, x -> x is not null)) as n_edited from c")(
-        lambda s, d, ops=_ops: table(s, d, "documents").select("doc_id", attack.corrupt_tokens(words(F.col("text"), "space", lower=False), "doc_id", ops=ops).alias("x")).select("doc_id", F.md5(F.array_join(F.transform("x", lambda x: x["c"]), " ")).alias("digest"), F.size(F.filter("x", lambda x: x["op"].isNotNull())).cast("long").alias("n_edited"))
+        lambda s, d, ops=_ops: spread(table(s, d, "documents").select("doc_id", "text")).select("doc_id", attack.corrupt_tokens(words(F.col("text"), "space", lower=False), "doc_id", ops=ops).alias("x")).select("doc_id", F.md5(F.array_join(F.transform("x", lambda x: x["c"]), " ")).alias("digest"), F.size(F.filter("x", lambda x: x["op"].isNotNull())).cast("long").alias("n_edited"))
     )
-query("corrupt_bernoulli", f"with {corrupt_sql(attack.OPS, select='bernoulli')} select doc_id, md5(array_to_string(c, ' ')) as digest from c")(lambda s, d: attack.corrupt(table(s, d, "documents"), select="bernoulli").select("doc_id", F.md5("text").alias("digest")))
+query("corrupt_bernoulli", f"with {corrupt_sql(attack.OPS, select='bernoulli')} select doc_id, md5(array_to_string(c, ' ')) as digest from c")(lambda s, d: attack.corrupt(spread(table(s, d, "documents").select("doc_id", "text")), select="bernoulli").select("doc_id", F.md5("text").alias("digest")))
 query("corruption_audit", f"with {corrupt_sql(attack.OPS)}, z as (select unnest(t) as w, unnest(c) as c, unnest(o) as op from c), e as (select op, levenshtein(w, c) as d from z where op is not null and regexp_full_match(w, '[\\x00-\\x7F]+')) select op, count(*) as n, round(avg(d), 6) as mean_distance, max(d)::bigint as most_distance from e group by 1")(
-    lambda s, d: attack.audit(table(s, d, "documents"))
+    lambda s, d: attack.audit(spread(table(s, d, "documents").select("doc_id", "text")))
 )
 _cor = f"{corrupt_sql(attack.OPS)}, {DICT}, att as (select labelled.doc_id, label, list_has_any({sql_words('array_to_string(c, chr(32))')}, {sql_list(fx.INSULTS)})::int as yhat from labelled join c on labelled.doc_id = c.doc_id), c1 as (select {CONF} from det), c2 as (select {CONF} from att), kk as (select {MACRO} from c1), a as (select {MACRO} from c2)"
 query("performance_drop_dictionary", f"with {_cor}, j as (" + " union all ".join(f"select '{m}' as metric, kk.{m} as clean, a.{m} as attacked from kk, a" for m in ("acc", "f1", "prec", "rec")) + ") select 'dictionary' as model, metric, clean, attacked, round(clean - attacked, 6) as drop_pts, round((clean - attacked) / nullif(clean, 0), 6) as drop_rel from j")(

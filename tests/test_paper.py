@@ -380,13 +380,16 @@ def test_sql_functions(spark):
 
 
 def test_plans(spark):
-    from offlang.functions import table
+    from offlang.functions import spread, table
     from offlang.queries.paper import Q
 
     sf = "/root/testdata/sf0.001"
     plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
     assert plan(sessions.sessionize(table(spark, sf, "events"), "user_id", "ts", tie="event_id")).count("Exchange hashpartitioning") == 1
     assert "CartesianProduct" not in plan(Q["contrastive_loss_anchors"](spark, sf))
-    assert "Exchange" not in plan(Q["mask_all"](spark, sf))
+    documents = table(spark, sf, "documents")
+    assert "Exchange" not in plan(documents.select(masks.mask(F.split("text", " "), "doc_id"))) and "Exchange" not in plan(attack.corrupt(documents))
+    many = spark.range(100, numPartitions=64)
+    assert spread(many) is many and "Exchange RoundRobin" in plan(spread(documents))
     pruned = plan(Q["scope_english"](spark, sf))
     assert "EqualTo(lang,en)" in pruned and "text" not in pruned.split("ReadSchema")[1]
