@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from offlang.llm.lean import Lean
+
 MARK = "▁"
 CHUNK = re.compile(f"[ {MARK}]+[^ {MARK}]*")
 
@@ -115,10 +117,10 @@ def encode_documents(docs: DataFrame, model: bytes, *, key: str = "doc_id", text
     """
     rows = docs.select(F.col(key), F.col(text).cast("string").alias("__text"))
     kind = rows.schema[0].dataType.simpleString()
-    return rows.mapInArrow(_Encode(model, eos, decode), f"`{key}` {kind}, ids array<int>" + ", decoded string" * decode)
+    return rows.mapInArrow(Lean(_Encode(model, eos, decode)), f"`{key}` {kind}, ids array<int>" + ", decoded string" * decode)
 
 
 def decode_documents(encoded: DataFrame, model: bytes) -> DataFrame:
     """Adds ``decoded`` to a table with a column ``ids``; null ids decode to the empty text."""
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in encoded.schema) + ", decoded string"
-    return encoded.mapInArrow(_Decode(model), schema)
+    return encoded.mapInArrow(Lean(_Decode(model)), schema)

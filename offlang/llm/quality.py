@@ -17,6 +17,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from offlang.llm.lean import Lean
+
 TOKEN = re.compile(r"\w+|[^\w\s]+")
 BUCKETS, WIDTH, BAND = 1 << 15, 64, 256
 FEATURES = 2 * WIDTH + 2
@@ -122,9 +124,9 @@ def word_vectors(docs: DataFrame, *, window: int = 2, salts: int = 16) -> np.nda
     Partial sums meet by (band, salt), then by band; what reaches the driver is the table itself, whose
     size is fixed (8 MB).  Buckets that no word falls in stay zero.
     """
-    parts = docs.select(F.col("text").cast("string"), F.spark_partition_id().alias("part")).mapInArrow(_Contexts(window, salts), PARTIAL)
+    parts = docs.select(F.col("text").cast("string"), F.spark_partition_id().alias("part")).mapInArrow(Lean(_Contexts(window, salts)), PARTIAL)
     for keys in (["band", "salt"], ["band"]):
-        parts = parts.repartition(*keys).mapInArrow(_merge, PARTIAL)
+        parts = parts.repartition(*keys).mapInArrow(Lean(_merge), PARTIAL)
     table, count = np.zeros((BUCKETS, WIDTH)), np.zeros(BUCKETS)
     for r in parts.select("rows", "n", "sums").collect():
         rows = np.frombuffer(r["rows"], np.int32)
@@ -246,7 +248,7 @@ class Classifier:
         some = learnable(labels).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
         some = F.broadcast(some.select(F.col("doc_id").alias("__id"), F.col("quality").cast("int").alias("__y")))  # bounded by ``sample``
         rows = docs.select("doc_id", F.col("text").cast("string").alias("__t")).join(some, F.col("doc_id") == F.col("__id"))
-        got = rows.select("__y", "__t").mapInArrow(_Features(vectors), "label int, x binary").collect()
+        got = rows.select("__y", "__t").mapInArrow(Lean(_Features(vectors)), "label int, x binary").collect()
         got = sorted((r["x"], r["label"]) for r in got)
         x = np.frombuffer(b"".join(bytes(a) for a, _ in got), np.float32).reshape(-1, FEATURES).astype(np.float64)
         return cls(vectors, Network().fit(x, np.array([y for _, y in got], float)))
@@ -255,7 +257,7 @@ class Classifier:
         """``keep`` columns and ``__score`` in [0, 1] for each row; null and empty texts are scored as no words."""
         rows = docs.select(*keep, F.col("text").cast("string").alias("__text"))
         schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema[:-1]) + ", `__score` double"
-        return rows.mapInArrow(_Score(self.vectors, self.network), schema)
+        return rows.mapInArrow(Lean(_Score(self.vectors, self.network)), schema)
 
     def score_whole(self, docs: DataFrame) -> DataFrame:
         """``docs`` with a column ``__score``; all columns pass through."""

@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from offlang.llm.graph import least_in_component
+from offlang.llm.lean import Lean
 from offlang.llm.nearcopies import later_copies
 from offlang.storage import shared_dir, spill
 
@@ -77,7 +78,7 @@ def fingerprints(docs: DataFrame, *, key: str = "doc_id", words: int = 3) -> Dat
     """``(key, row, fp)`` for each row; null and empty texts have fingerprint 0.  ``row`` hashes key and text."""
     kind = docs.schema[key].dataType.simpleString()
     rows = docs.select(F.col(key).alias("__key"), row_of(docs, key).alias("row"), F.col("text").cast("string"))
-    return rows.mapInArrow(_Fingerprints(words), f"__key {kind}, row bigint, fp bigint").withColumnRenamed("__key", key)
+    return rows.mapInArrow(Lean(_Fingerprints(words)), f"__key {kind}, row bigint, fp bigint").withColumnRenamed("__key", key)
 
 
 def row_of(docs: DataFrame, key: str):
@@ -110,7 +111,7 @@ def parts_for(n: int, radius: int = RADIUS) -> int:
 
 def partition_bits(distinct: DataFrame, parts: int = RADIUS + 1) -> list[list[int]]:
     """Bits by partition, correlated ones together; joint counts are summed over all distinct fingerprints."""
-    sums = distinct.select("fp").mapInArrow(_joint_counts, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect()
+    sums = distinct.select("fp").mapInArrow(Lean(_joint_counts), "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).collect()
     table = np.zeros(BITS * BITS + 1)
     for r in sums:  # 4097 numbers, whatever the input
         table[r["cell"]] = r["n"]
@@ -159,7 +160,7 @@ class _Values:
 
 def count_cells(distinct: DataFrame, groups) -> np.ndarray:
     """How many distinct fingerprints fall in each of 65536 cells of each partition: the cost estimates."""
-    rows = distinct.select("fp").mapInArrow(_Values(groups), "cell long").groupBy("cell").agg(F.count("*").alias("n")).toPandas()
+    rows = distinct.select("fp").mapInArrow(Lean(_Values(groups)), "cell long").groupBy("cell").agg(F.count("*").alias("n")).toPandas()
     table = np.zeros(len(groups) * CELLS, np.int64)
     table[rows["cell"].to_numpy(np.int64)] = rows["n"]
     return table.reshape(len(groups), CELLS)
@@ -286,13 +287,14 @@ class _Verify:
             if not len(bucket):
                 continue
             last = np.searchsorted(bucket, bucket[-1])
-            yield from self.close(bucket[:last], fp[:last], role[:last])
+            if last:
+                yield from self.close(bucket[:last], fp[:last], role[:last])
             rest = bucket[last:], fp[last:], role[last:]
         if rest is not None:
             yield from self.close(*rest)
 
     def close(self, bucket, fp, role):
-        starts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]]) if len(bucket) else np.zeros(0, int)
+        starts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
         stops = np.r_[starts[1:], len(bucket)]
         out = []
         for a, b in zip(starts.tolist(), stops.tolist(), strict=True):
@@ -324,13 +326,13 @@ def links(distinct: DataFrame, folder: str, *, radius: int = RADIUS, parts: int
         raise ValueError("the way by flips is exact for two bits")
     groups = partition_bits(distinct, parts or parts_for(distinct.count(), radius))
     cells = count_cells(distinct, groups)
-    posted = spill(distinct.select("fp").mapInArrow(_Postings(groups, cells, radius, most), "bucket long, fp long, role byte"), folder)
+    posted = spill(distinct.select("fp").mapInArrow(Lean(_Postings(groups, cells, radius, most)), "bucket long, fp long, role byte"), folder)
     inside = posted.where(F.col("role") != FLIP)
     held = F.count(F.when(F.col("role") != PROBE, 1))
     sizes = inside.groupBy("bucket").agg(held.alias("held"), F.count("*").alias("n"), F.max(F.col("role") != HELD).alias("probed"))
     busy = spill(sizes.where("probed and held > 0 and n > 1").select(F.col("bucket").alias("of"), "held"), folder)
     met = inside.join(busy, F.col("bucket") == F.col("of"))
-    pairs = met.where(F.col("held") <= most).select("bucket", "fp", "role").repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_Verify(radius), "a long, b long")
+    pairs = met.where(F.col("held") <= most).select("bucket", "fp", "role").repartition("bucket").sortWithinPartitions("bucket").mapInArrow(Lean(_Verify(radius)), "a long, b long")
     misled = met.where((F.col("held") > most) & (F.col("role") != HELD)).select("fp")
     crowd = spill(posted.where(F.col("role") == FLIP).select("fp").union(misled).distinct(), folder)
     return spill(pairs.union(flipped(crowd, folder)), folder)
