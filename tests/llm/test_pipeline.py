@@ -123,3 +123,34 @@ def test_mixed_copies_of_repeated_rows(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
     want = mixing.mix(docs).agg(F.sum("copies")).first()[0]
     assert mixing.mixed_documents(docs).count() == want
+
+
+def test_a_batch_of_one_cell_or_bucket_alone():
+    import numpy as np
+    import pyarrow as pa
+
+    sets = [np.arange(10, dtype=np.uint64) + k for k in (0, 1, 40)]
+    names = ["cell", "side", "row", "size", "root", "shingles"]
+    part = lambda ids: pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in ([7] * len(ids), [2] * len(ids), ids, [10] * len(ids), ids)] + [pa.array([sets[i].tobytes() for i in ids], pa.binary())], names)
+    for batches in ([part([0, 1, 2])], [part([0]), part([1]), part([2])]):
+        links = [tuple(r.values()) for b in nearcopies._Verified(0.8)(iter(batches)) for r in b.to_pylist()]
+        assert links == [(0, 1)]
+    bucket = pa.RecordBatch.from_pydict({"bucket": np.array([3, 3]), "fp": np.array([0, 1]), "role": np.array([2, 2], np.int8)})
+    roles = {k: v for k, v in vars(simhash).items() if k in ("BOTH", "HELD", "PROBE")}
+    bucket = bucket.set_column(2, "role", pa.array([roles["BOTH"]] * 2, pa.int8()))
+    assert [r for b in simhash._Verify(2)(iter([bucket])) for r in b.to_pylist()]
+
+
+def test_a_large_family_dealt_to_blocks(spark):
+    """A family of 300 texts, most of them under 0.8 alike, among which some pairs are just over it."""
+    rng, texts = random.Random(11), []
+    base = [f"w{i}" for i in range(200)]
+    for g in range(150):
+        a = list(base)
+        for n, at in enumerate(rng.sample(range(0, 200, 5), 5)):
+            a[at] = f"g{g}x{n}"
+        b = list(a)
+        b[rng.randrange(1, 200, 5)] = f"g{g}y"
+        texts += [" ".join(a), " ".join(b)]
+    got, want = near_groups(spark, texts)
+    assert got == want and len(got) >= 150
