@@ -7,12 +7,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from offlang.model.encoder import Precomputed, Reader, joined, pooled
+from offlang.model.encoder import Pool, Precomputed
 
 
-def _rows(encoder, reader, column) -> list[np.ndarray] | np.ndarray:
-    values = column.to_pylist()
-    return encoder.matrix(values) if isinstance(encoder, Precomputed) else [joined(reader.features(reader.words(t))) for t in values]
+def _pool(model):
+    """Texts or given vectors -> pooled vectors."""
+    e = model.spec.encoder
+    return e.matrix if isinstance(e, Precomputed) else Pool(e, model.table)
 
 
 def _kind(model) -> str:
@@ -24,12 +25,11 @@ class _Score:
         self.model, self.threshold = model, threshold
 
     def __call__(self, batches):
-        reader = Reader(self.model.spec.encoder)
+        pool = _pool(self.model)
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
-                rows = _rows(self.model.spec.encoder, reader, part.column(part.num_columns - 1))
-                logits = self.model.logits(rows)
+                logits = self.model.logits(pool(part.column(part.num_columns - 1).to_pylist()))
                 e = np.exp(logits - logits.max(1, keepdims=True))
                 p = e[:, 1] / e.sum(1)
                 yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(p), pa.array((p >= self.threshold).astype(np.int32))], [*part.schema.names[:-1], "p", "yhat"])
@@ -49,12 +49,12 @@ class _Encode:
     def __call__(self, batches):
         from offlang.model import heads
 
-        reader = Reader(self.model.spec.encoder)
+        pool = _pool(self.model)
         for b in batches:
-            rows = _rows(self.model.spec.encoder, reader, b.column(b.num_columns - 1))
-            if len(rows):
-                z, _ = heads.project(self.model.head, pooled(self.model.table, rows))
-                yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(list(z.astype(np.float32)), pa.list_(pa.float32()))], [*b.schema.names[:-1], "z"])
+            for at in range(0, b.num_rows, 256):
+                part = b.slice(at, 256)
+                z, _ = heads.project(self.model.head, pool(part.column(part.num_columns - 1).to_pylist()))
+                yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(list(z.astype(np.float32)), pa.list_(pa.float32()))], [*part.schema.names[:-1], "z"])
 
 
 def encode(df: DataFrame, model, *, text: str = "text", keep=("doc_id",)) -> DataFrame:

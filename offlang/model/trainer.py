@@ -8,7 +8,9 @@ holds the table, whose size the Spec fixes, and hands it to the next round.
 from __future__ import annotations
 
 import hashlib
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field, replace
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -17,8 +19,8 @@ from pyspark.sql import functions as F
 
 from offlang.functions import h32
 from offlang.model import heads, losses
-from offlang.model.encoder import HashedSubword, Precomputed, Reader, joined, pooled
-from offlang.storage import shared_dir, spill
+from offlang.model.encoder import Corpus, Counted, HashedSubword, Precomputed, pooled
+from offlang.storage import shared_dir
 
 BAND = 256
 PART = "band int, rows binary, delta binary, n long"
@@ -162,31 +164,42 @@ class Local:
     def eligible(self, words: list[str]) -> np.ndarray:
         if self.spec.strategy == "all":
             return np.ones(len(words), bool)
-        listed = self.lists[0 if self.spec.strategy == "offensive" else 1]
+        listed = set(self.spec.lexicon[0 if self.spec.strategy == "offensive" else 1])
         return np.array([w in listed for w in words], bool)
 
-    def run(self, texts: list[tuple], round_: int) -> None:
+    def run(self, texts, round_: int) -> int:
+        """``texts``: rows (key, text or vector, label), read once and not held; their number."""
         s = self.spec
-        self.lists = tuple(set(x) for x in s.lexicon)
+        keys, y, vectors = [], [], []
         if given := isinstance(s.encoder, Precomputed):
-            plain = s.encoder.matrix([v for _, v, _ in texts])
+            for k, v, label in texts:
+                keys.append(k), vectors.append(v), y.append(int(label or 0))
         else:
-            reader = Reader(s.encoder)
-            words = [reader.words(t) for _, t, _ in texts]
-            feats = [reader.features(w) for w in words]
-            plain = [joined(f) for f in feats]
-            able = [self.eligible(w) for w in words]
-        y = np.array([int(v or 0) for _, _, v in texts])
+            corpus = Corpus(s.encoder, self.eligible)
+            for k, t, label in texts:
+                keys.append(k), corpus.add(t), y.append(int(label or 0))
+            corpus.ready()
+            able = corpus.able
+        if not keys:
+            return 0
+        by_key = np.array(sorted(range(len(keys)), key=lambda i: str(keys[i])))
+        y = np.array(y)[by_key]
+        if given:
+            plain = s.encoder.matrix([vectors[i] for i in by_key])
         for epoch in range(s.epochs):
             # Batch order and dropout draw from one stream, masks from another: a switch of the positive
             # leaves the rest of a run as it was.
             rng = np.random.default_rng([s.seed, round_, epoch])
             masks = np.random.default_rng([s.seed + 1, round_, epoch])
-            order = rng.permutation(len(texts))
+            order = rng.permutation(len(keys))
             for a in range(0, len(order), s.batch):
                 i = order[a : a + s.batch]
-                rows = plain[i] if given else [plain[k] for k in i]
-                other = rows if s.positive != "mask" or s.r <= 0 else np.where(masks.random(rows.shape) < s.r, 0, rows) if given else [joined(feats[k], able[k] & (masks.random(len(able[k])) < s.r)) for k in i]
+                drawn = s.positive == "mask" and s.r > 0
+                if given:
+                    rows = plain[i]
+                    other = np.where(masks.random(rows.shape) < s.r, 0, rows) if drawn else rows
+                else:
+                    rows, other = corpus.batch(by_key[i], (lambda t: able[t] & (masks.random(len(t)) < s.r)) if drawn else None)
                 loss, g, df, dp = step(self.m, rows, other, y[i], rng, s, self.supervised)
                 self.losses.append(float(loss))
                 if not (given or s.frozen):
@@ -194,15 +207,13 @@ class Local:
                 for k, v in g.items():
                     self.hq[k] += v * v
                     self.m.head[k] -= s.rate * v / np.sqrt(self.hq[k])
+        return len(keys)
 
-    def table_step(self, parts) -> None:
-        ids = np.concatenate([np.concatenate(rows) for rows, _ in parts])
-        grad = np.concatenate([np.repeat(d / np.array([len(r) for r in rows])[:, None], [len(r) for r in rows], axis=0) for rows, d in parts])
-        order = np.argsort(ids, kind="stable")
-        ids = ids[order]
-        at = np.flatnonzero(np.r_[True, ids[1:] != ids[:-1]])
-        total = np.add.reduceat(grad[order], at, axis=0)
-        ids = ids[at]
+    def table_step(self, parts: list[tuple[Counted, np.ndarray]]) -> None:
+        ids = parts[0][0].at  # the parts have the same rows
+        total = sum(rows.back(d) for rows, d in parts)
+        if not any(rows.counts[:, 0].any() for rows, _ in parts):  # the mask's own row comes first, used or not
+            ids, total = ids[1:], total[1:]
         self.sq[ids] += (total * total).mean(1)
         self.m.table[ids] -= self.spec.rate * total / np.sqrt(self.sq[ids])[:, None]
         self.touched[ids] = True
@@ -213,20 +224,20 @@ class _Train:
         self.model, self.round, self.supervised = model, round_, supervised
 
     def __call__(self, batches):
-        texts = sorted(((k, t, y) for b in batches for k, t, y in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True)), key=lambda x: str(x[0]))
-        if not texts:
-            return
+        slices = (b.slice(at, 256) for b in batches for at in range(0, b.num_rows, 256))
         local = Local(self.model, self.supervised)
-        local.run(texts, self.round)
+        n = local.run((row for b in slices for row in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True)), self.round)
+        if not n:
+            return
         delta = local.m.table - self.model.table
         used = np.flatnonzero(local.touched)
         for band in np.unique(used // BAND):
             rows = used[used // BAND == band]
-            yield self.row(int(band), rows, delta[rows], len(texts))
+            yield self.row(int(band), rows, delta[rows], n)
         head = np.concatenate([(local.m.head[k] - self.model.head[k]).ravel() for k in sorted(local.m.head)])
-        yield self.row(-1, np.arange(len(head)), head, len(texts))
+        yield self.row(-1, np.arange(len(head)), head, n)
         tail = np.array([np.mean(local.losses[: max(1, len(local.losses) // 4)]), np.mean(local.losses[-max(1, len(local.losses) // 4) :])])
-        yield self.row(-2, np.arange(2), tail, len(texts))
+        yield self.row(-2, np.arange(2), tail, n)
 
     @staticmethod
     def row(band, rows, delta, n):
@@ -249,19 +260,65 @@ def _mean(batches):
         yield _Train.row(band, rows, np.array([at[r][0] / at[r][1] for r in rows]), max(n for _, n in at.values()))
 
 
-def fit(df: DataFrame, spec: Spec, *, text: str = "text", label: str = "label", key: str = "doc_id", start: Model | None = None, supervised: bool = True, history: list | None = None) -> Model:
-    """Train on ``df``; ``history`` gets (first, last) mean losses of each round.
+class _Parts:
+    """The rows that training needs, written once by part: each round of each run reads them as they lie, without a shuffle."""
+
+    #: More parts than this are dealt by a shuffle, so that the plan stays small.
+    UNION = 64
+
+    def __init__(self, rows: DataFrame):
+        self.rows, self.n, self.made = rows, None, {}
+
+    def count(self, spec: Spec) -> int:
+        if spec.parts:
+            return spec.parts
+        if self.n is None:
+            self.n = self.rows.count()
+        return max(1, -(-self.n // spec.part_rows))
+
+    def of(self, spec: Spec) -> DataFrame:
+        parts = self.count(spec)
+        key = parts, spec.seed if parts > 1 else None
+        if key not in self.made:
+            spark, path = self.rows.sparkSession, shared_dir(self.rows.sparkSession, "train")
+            part = (h32("part", self.rows.columns[0], seed=spec.seed) % parts).cast("int")
+            if parts > self.UNION:
+                self.rows.write.parquet(path)
+                self.made[key] = spark.read.schema(self.rows.schema).parquet(path).withColumn("part", part).repartition(parts, "part").drop("part")
+            else:
+                self.rows.withColumn("part", part).write.partitionBy("part").parquet(path)
+                there = [r["part"] for r in spark.read.parquet(path).select("part").distinct().collect()] if self.rows.take(1) else []
+                one = [spark.read.schema(self.rows.schema).parquet(f"{path}/part={p}").coalesce(1) for p in sorted(there)]
+                self.made[key] = reduce(DataFrame.union, one) if one else self.rows.limit(0)
+        return self.made[key]
+
+
+def fit(df: DataFrame, spec: Spec, *, history: list | None = None, **how) -> Model:
+    """Train on ``df``; ``history`` gets (first, last) mean losses of each round."""
+    return fit_all(df, [spec], history=history, **how)[0]
+
+
+def fit_all(df: DataFrame, specs: list[Spec], *, text: str = "text", label: str = "label", key: str = "doc_id", start: Model | None = None, supervised: bool = True, history: list | None = None) -> list[Model]:
+    """A model for each of ``specs``, each as ``fit`` makes it, side by side in as many tasks as the session has cores.
 
-    The rows that training needs are written once, and every round reads them; a task holds the rows of
-    its part, ``spec.part_rows`` or so, and a round costs one shuffle of them.
+    The rows that training needs are written once for all; a task holds the word numbers of its part's texts,
+    ``spec.part_rows`` or so.
     """
+    given = isinstance(specs[0].encoder, Precomputed)
+    rows = df.select(F.col(key), F.col(text).cast("array<double>" if given else "string"), F.col(label).cast("int") if supervised else F.lit(0).alias("label"))
+    parts = _Parts(rows)
+    for spec in specs:
+        parts.of(spec)
+    if len(specs) == 1:
+        return [_fit(parts, specs[0], start, supervised, history)]
+    with ThreadPoolExecutor(min(len(specs), df.sparkSession.sparkContext.defaultParallelism)) as pool:
+        return list(pool.map(lambda spec: _fit(parts, spec, start, supervised, history), specs))
+
+
+def _fit(data: _Parts, spec: Spec, start: Model | None, supervised: bool, history: list | None) -> Model:
     m = start or Model.start(spec)
     m = Model(spec, m.table.copy(), {k: v.copy() for k, v in m.head.items()})
-    kind = "array<double>" if isinstance(spec.encoder, Precomputed) else "string"
-    rows = df.select(F.col(key), F.col(text).cast(kind), F.col(label).cast("int") if supervised else F.lit(0).alias("label"))
-    rows = spill(rows, shared_dir(df.sparkSession, "train"))
-    parts = spec.parts or max(1, -(-rows.count() // spec.part_rows))
-    rows = rows.withColumn("part", (h32("part", rows.columns[0], seed=spec.seed) % parts).cast("int")).repartition(parts, "part").drop("part")
+    rows, parts = data.of(spec), data.count(spec)
     for round_ in range(spec.rounds):
         got = rows.mapInArrow(_Train(m, round_, supervised), PART)
         if parts > 1:
@@ -289,4 +346,4 @@ def pretrain(df: DataFrame, spec: Spec, **kw) -> Model:
 
 
 def repeat_runs(df: DataFrame, spec: Spec, n_seeds: int, **kw) -> list[Model]:
-    return [fit(df, spec.but(seed=spec.seed + i), **kw) for i in range(n_seeds)]
+    return fit_all(df, [spec.but(seed=spec.seed + i) for i in range(n_seeds)], **kw)
