@@ -12,7 +12,7 @@ from offlang.baselines.tfidf_svm import TfidfSvm
 from offlang.data.split import undersample
 from offlang.eval.metrics import confusion, scores
 from offlang.model.predict import score
-from offlang.model.trainer import BASELINES, Model, Spec, fit
+from offlang.model.trainer import BASELINES, Model, Spec, fit_all
 
 LAMBDAS = RATES = (0.15, 0.3, 0.45, 0.6, 0.75, 0.9)
 STRATEGIES = {"offensive": 0.8, "non_offensive": 0.8, "all": 0.3}
@@ -32,15 +32,14 @@ def predictions(model, test: DataFrame, key: str = "doc_id") -> DataFrame:
 
 def train_all(train: DataFrame, spec: Spec, names=("always", "never", "tfidf_svm", *BASELINES), *, start=None) -> dict:
     """Every model of one source corpus, in one setting: the learned ones differ by one switch."""
-    out = {}
+    learned = [n for n in names if n in BASELINES]
+    out = dict(zip(learned, fit_all(train, [spec.but(**BASELINES[n]) for n in learned], start=start), strict=True)) if learned else {}
     for name in names:
         if name in ("always", "never"):
             out[name] = getattr(constant, name)
         elif name == "tfidf_svm":
             out[name] = TfidfSvm.fit(train)
-        else:
-            out[name] = fit(train, spec.but(**BASELINES[name]), start=start)
-    return out
+    return {name: out[name] for name in names}
 
 
 def run(blocks: dict[str, tuple[DataFrame, DataFrame]], spec: Spec, names=("always", "never", "tfidf_svm", *BASELINES), *, average: str = "macro", start: Model | None = None) -> DataFrame:
@@ -59,32 +58,23 @@ def run(blocks: dict[str, tuple[DataFrame, DataFrame]], spec: Spec, names=("alwa
 
 def sweep(train: DataFrame, test: DataFrame, spec: Spec, param: str, values=LAMBDAS, *, seeds: int = 1) -> DataFrame:
     """``(param, value, seed, ...scores)``: ``param`` is ``lam`` or ``r``."""
-    balanced = undersample(train)
-    parts = []
-    for v in values:
-        for s in range(seeds):
-            m = fit(balanced, spec.but(**{param: v, "seed": spec.seed + s}))
-            parts.append(predictions(m, test).select(F.lit(param).alias("param"), F.lit(float(v)).alias("value"), F.lit(s).alias("run"), "label", "yhat"))
+    runs = [(v, n) for v in values for n in range(seeds)]
+    models = fit_all(undersample(train), [spec.but(**{param: v, "seed": spec.seed + n}) for v, n in runs])
+    parts = [predictions(m, test).select(F.lit(param).alias("param"), F.lit(float(v)).alias("value"), F.lit(n).alias("run"), "label", "yhat") for (v, n), m in zip(runs, models, strict=True)]
     return scores(confusion(union(parts), by=("param", "value", "run")))
 
 
 def repeated(train: DataFrame, test: DataFrame, spec: Spec, names, seeds: int = 5, *, start: Model | None = None) -> DataFrame:
     """``(model, run, ...scores)`` of each model under ``seeds`` seeds; the sides stay the same."""
-    balanced = undersample(train)
-    parts = []
-    for name in names:
-        for n in range(seeds):
-            m = fit(balanced, spec.but(**BASELINES[name], seed=spec.seed + n), start=start)
-            parts.append(predictions(m, test).select(F.lit(name).alias("model"), F.lit(n).alias("run"), "label", "yhat"))
+    runs = [(name, n) for name in names for n in range(seeds)]
+    models = fit_all(undersample(train), [spec.but(**BASELINES[name], seed=spec.seed + n) for name, n in runs], start=start)
+    parts = [predictions(m, test).select(F.lit(name).alias("model"), F.lit(n).alias("run"), "label", "yhat") for (name, n), m in zip(runs, models, strict=True)]
     return scores(confusion(union(parts), by=("model", "run")))
 
 
 def strategies(train: DataFrame, test: DataFrame, spec: Spec, lexicon, rates=STRATEGIES) -> DataFrame:
-    balanced = undersample(train)
-    parts = []
-    for name, r in rates.items():
-        m = fit(balanced, spec.but(strategy=name, r=r, lexicon=tuple(tuple(x) for x in lexicon)))
-        parts.append(predictions(m, test).select(F.lit(name).alias("strategy"), F.lit(r).alias("r"), "label", "yhat"))
+    models = fit_all(undersample(train), [spec.but(strategy=name, r=r, lexicon=tuple(tuple(x) for x in lexicon)) for name, r in rates.items()])
+    parts = [predictions(m, test).select(F.lit(name).alias("strategy"), F.lit(r).alias("r"), "label", "yhat") for (name, r), m in zip(rates.items(), models, strict=True)]
     return scores(confusion(union(parts), by=("strategy", "r")))
 
 

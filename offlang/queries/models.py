@@ -17,7 +17,7 @@ from offlang.functions import r6, table
 from offlang.lexicon.class_tfidf import class_lexicon, class_tfidf, expand, word_lists
 from offlang.model.encoder import HashedSubword, HashedWord, Precomputed
 from offlang.model.predict import encode, score
-from offlang.model.trainer import BASELINES, Spec, fit, pretrain
+from offlang.model.trainer import BASELINES, Spec, fit, fit_all, pretrain
 from offlang.queries import fixtures as fx
 from offlang.storage import shared_dir, spill
 from offlang.stream.operators import score_stream
@@ -34,26 +34,33 @@ def query(f):
     return f
 
 
-def sides(s, d, corpus="W"):
-    x = fx.labelled(s, d).where(F.col("corpus") == corpus)
+def marked(s, d):
+    """The labelled rows, joined and drawn once: every pass of a query reads them as they were written."""
+    return spill(fx.labelled(s, d), shared_dir(s, "labelled"))
+
+
+def sides(s, d, corpus="W", rows=None):
+    x = (spill(fx.labelled(s, d).where(F.col("corpus") == corpus), shared_dir(s, "labelled")) if rows is None else rows).where(F.col("corpus") == corpus)
     return x.where("fold <> 0"), x.where("fold = 0")
 
 
-def zero_shot(s, d, source, target):
+def zero_shot(rows, source, target):
     """The whole target corpus, without texts that the source was trained on."""
-    train, _ = sides(s, d, source)
+    train, _ = sides(None, None, source, rows)
     seen = train.select(F.md5("text").alias("m")).distinct()
-    return fx.labelled(s, d).where(F.col("corpus") == target).withColumn("m", F.md5("text")).join(seen, "m", "left_anti").drop("m")
+    return rows.where(F.col("corpus") == target).withColumn("m", F.md5("text")).join(seen, "m", "left_anti").drop("m")
 
 
 def blocks(s, d, short: bool = False):
     """The four train -> test blocks on whole texts; ``short`` cuts T to its first line and A to forty words."""
-    w_train, w_test = sides(s, d, "W")
+    rows = marked(s, d)
+    w_train, w_test = sides(s, d, "W", rows)
     first_line = F.substring_index("text", "\n", 1)
     forty = F.array_join(F.slice(F.split("text", r"\s+"), 1, 40), " ")
     cut = (lambda x, to: x.withColumn("text", to)) if short else (lambda x, to: x)
-    a_train, a_test = (cut(x, forty) for x in sides(s, d, "A"))
-    return {"W-W": (w_train, w_test), "W-T": (w_train, cut(zero_shot(s, d, "W", "T"), first_line)), "W-A": (w_train, cut(zero_shot(s, d, "W", "A"), forty)), "A-A": (a_train, a_test)}
+    a_train, a_test = (cut(x, forty) for x in sides(s, d, "A", rows))
+    w_t, w_a = (spill(zero_shot(rows, "W", c), shared_dir(s, "zero-shot")) for c in ("T", "A"))
+    return {"W-W": (w_train, w_test), "W-T": (w_train, cut(w_t, first_line)), "W-A": (w_train, cut(w_a, forty)), "A-A": (a_train, a_test)}
 
 
 def unlabelled(s, d):
@@ -160,7 +167,8 @@ def matrix_significance(s, d):
 @query
 def sweep_noise(s, d):
     """Both sweeps under three seeds: the spread over values of the mean, and the widest spread over seeds at one value."""
-    runs = spill(matrix.union([matrix.sweep(*sides(s, d), SPEC, p, (0.0, *v), seeds=3) for p, v in (("lam", matrix.LAMBDAS), ("r", matrix.RATES))]), shared_dir(s, "sweeps"))
+    both = sides(s, d)
+    runs = spill(matrix.union([matrix.sweep(*both, SPEC, p, (0.0, *v), seeds=3) for p, v in (("lam", matrix.LAMBDAS), ("r", matrix.RATES))]), shared_dir(s, "sweeps"))
     means = runs.groupBy("param", "value").agg(F.avg("f1").alias("f1"), (F.max("f1") - F.min("f1")).alias("by_seed"))
     band = matrix.noise_band(means)
     return band.join(means.groupBy("param").agg(r6(F.max("by_seed")).alias("seed_spread")), "param").withColumns({c: r6(F.col(c)) for c in ("least", "most", "spread")})
@@ -186,7 +194,8 @@ def word_flip_models(s, d):
     triggers = word_lists(class_lexicon(class_tfidf(train, "text", "label", stop=EVERY_STOP_WORD), 20))[0]
     balanced, benign = undersample(train), test.where("label = 0")
     probe = lambda m: word_flip(benign, "text", triggers, lambda df: score(df, m, keep=("doc_id", "word", "v")))
-    return matrix.union([probe(fit(balanced, SPEC.but(**BASELINES[n]))).withColumn("model", F.lit(n)) for n in ("ce_only", "dropout_twin", "masked_contrastive")])
+    models = matrix.train_all(balanced, SPEC, ("ce_only", "dropout_twin", "masked_contrastive"))
+    return matrix.union([probe(m).withColumn("model", F.lit(n)) for n, m in models.items()])
 
 
 @query
@@ -210,9 +219,9 @@ def masking_strategies(s, d):
 def performance_drop_models(s, d):
     """Clean against corrupted test texts, for the three models of the robustness test and the word-only encoder."""
     train, test = sides(s, d)
-    balanced, attacked = undersample(train), corrupt(test)
-    models = {n: fit(balanced, SPEC.but(**BASELINES[n])) for n in ("ce_only", "dropout_twin", "masked_contrastive")}
-    models["word_only"] = fit(balanced, SPEC.but(encoder=HashedWord(buckets=1 << 13, dim=24)))
+    attacked = spill(corrupt(test), shared_dir(s, "attacked"))
+    specs = {n: SPEC.but(**BASELINES[n]) for n in ("ce_only", "dropout_twin", "masked_contrastive")} | {"word_only": SPEC.but(encoder=HashedWord(buckets=1 << 13, dim=24))}
+    models = dict(zip(specs, fit_all(undersample(train), list(specs.values())), strict=True))
     side = lambda t: scores(confusion(matrix.union([matrix.predictions(m, t).withColumn("model", F.lit(n)) for n, m in models.items()]), by=("model",)))
     return drop(side(test), side(attacked))
 
