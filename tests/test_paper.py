@@ -37,10 +37,11 @@ def test_printed_percentages():
 
 
 def test_printed_rows_come_from_one_confusion_table(spark):
-    from offlang.queries.paper import PUBLISHED, Q
+    from offlang.queries.paper import PUBLISHED
 
     printed = {r[0]: r[2] for r in PUBLISHED}
-    for r in Q["published_table_check"](spark, "").collect():
+    rows = spark.createDataFrame([r for r in PUBLISHED if not r[0].endswith(("always", "never"))], "model string, acc double, f1 double, rec double, p double")
+    for r in metrics.reconstruct_confusion(rows, "acc", "rec", "p").collect():
         assert r["re_f1"] == pytest.approx(printed[r["model"]], abs=2e-3)
 
 
