@@ -3,9 +3,8 @@
 Sentences end at full stops, exclamation and question marks and line breaks.  Wherever six words pass
 without an end, one of them, chosen by the hash of the words themselves, ends a part of the sentence, so a
 shared passage is cut alike wherever it starts and stops.  From parts on, the shortest run of at least
-``run`` parts with at least ``words`` words is hashed to 128 bits; of the parts that begin within any ten words,
-the one of the lowest hash is sure to start a run, and so is a text's first part and the last that can.  Spans meet globally by
-hash; every sentence part under a span that occurred before - in a smaller document, or earlier in its own - is removed.
+``run`` parts with at least ``words`` words is hashed to 128 bits.  Spans meet globally by
+hash, packed by bucket, in one shuffle; every sentence part under a span that occurred before - in a smaller document, or earlier in its own - is removed.
 """
 
 from __future__ import annotations
@@ -14,6 +13,7 @@ import re
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,13 +22,16 @@ from offlang.storage import shared_dir, spill
 
 TOKEN = re.compile(r"\S+\s*")
 STOPS, CLOSERS = (".", "!", "?"), "\"')]}"
-#: The longest part of a sentence that holds no end, and the stretch in which some part starts a run, in words.  A
-#: passage of 51 shared words is cut alike but for five words at either end, some part that begins in the next
-#: ten starts a run, and a run has 25 words at most: a span lies within the passage wherever that stands.  What
-#: stays of a repeated passage is what lies before the first start, nine words at most, or five at its end.
+#: The longest part of a sentence that holds no end, in words.  A passage of 51 shared words is cut alike but for five
+#: words at either end, and a run has 25 words at most: where every part starts one (``stretch=1``), what stays of a
+#: repeated passage is five words at either end at most.  A wider stretch starts runs only at the part of the lowest hash
+#: among those that begin in so many words: fewer spans, but up to ``stretch - 1`` words at a passage's start can stay,
+#: and a shorter one may hold none.
 PART, STRETCH = 6, 10
+#: Spans meet in so many buckets by hash; a task packs ``CHUNK`` spans or so before it deals them.
+BUCKETS, CHUNK = 4096, 400_000
 BASES = tuple(int(b) | 1 for b in mixed(np.array([7, 8], np.uint64)))
-NONE = np.uint64(2**64 - 1)
+PACKED = ("key", np.int64), ("h", np.int64), ("g", np.int64), ("start", np.int32), ("stop", np.int32)
 
 
 class Words(dict):
@@ -77,11 +80,13 @@ def part_ends(stop: np.ndarray, h: np.ndarray) -> np.ndarray:
     return stop
 
 
-def run_starts(begin: np.ndarray, h: np.ndarray) -> np.ndarray:
-    """Which parts (by their first words) start a run: the lowest hash among those that begin in any ``STRETCH`` words, and the first."""
-    value = np.full(len(h), NONE)
+def run_starts(begin: np.ndarray, h: np.ndarray, stretch: int) -> np.ndarray:
+    """Which parts (by their first words) start a run: the lowest hash among those that begin in any ``stretch`` words, and the first."""
+    if stretch <= 1:
+        return np.ones(len(begin), bool)
+    value = np.full(len(h), np.uint64(2**64 - 1))
     value[begin] = mixed(h[begin] ^ np.uint64(1)) >> np.uint64(1)
-    near = np.lib.stride_tricks.sliding_window_view(value, min(STRETCH, len(h)))
+    near = np.lib.stride_tricks.sliding_window_view(value, min(stretch, len(h)))
     at = near.argmin(axis=1)
     chosen = np.zeros(len(h), bool)
     chosen[np.arange(len(near)) + at] = True
@@ -93,7 +98,7 @@ def _inverse_power(base: int, n: int) -> np.uint64:
     return np.uint64(pow(pow(base, -1, 1 << 64), n, 1 << 64))
 
 
-def span_hashes(text: str, run: int, words: int, known: tuple[Words, Words] | None = None):
+def span_hashes(text: str, run: int, words: int, known: tuple[Words, Words] | None = None, stretch: int = STRETCH):
     """Arrays (hash, second hash, start, end) of the spans of a text, by position."""
     none = np.zeros(0, np.int64)
     tokens = TOKEN.findall(text)
@@ -108,7 +113,7 @@ def span_hashes(text: str, run: int, words: int, known: tuple[Words, Words] | No
     last = np.maximum(first + min(run, len(stop)), np.searchsorted(stop, begin + words) + 1)
     fits = last <= len(stop)
     tail = np.flatnonzero(fits)[-1]
-    ok = fits & run_starts(begin, h)
+    ok = fits & run_starts(begin, h, stretch)
     ok[tail], last[tail] = True, len(stop)
     a, z = begin[ok], stop[last[ok] - 1]  # words from a up to z
     found = []
@@ -122,35 +127,98 @@ def span_hashes(text: str, run: int, words: int, known: tuple[Words, Words] | No
     return *found, at[a], at[z]
 
 
+def ranks(ids: pa.Array) -> np.ndarray:
+    """Dense ranks of ids, from 0; those of nulls come last."""
+    try:
+        return pc.rank(ids, null_placement="at_end", tiebreaker="dense").to_numpy(zero_copy_only=False).astype(np.int64) - 1
+    except pa.ArrowNotImplementedError:
+        values = ids.to_pylist()
+        place = {v: i for i, v in enumerate(sorted({v for v in values if v is not None}))}
+        return np.array([len(place) if v is None else place[v] for v in values], np.int64)
+
+
+def later(h: np.ndarray, g: np.ndarray, rank: np.ndarray) -> np.ndarray:
+    """Which spans have the hash of one of a lower rank."""
+    order = np.lexsort((rank, g, h))
+    h, g, rank = h[order], g[order], rank[order]
+    fresh = np.r_[True, (h[1:] != h[:-1]) | (g[1:] != g[:-1])] if len(h) else np.zeros(0, bool)
+    first = rank[fresh][np.cumsum(fresh) - 1]
+    out = np.zeros(len(h), bool)
+    out[order] = rank > first
+    return out
+
+
 class _Spans:
-    """``(id, key, text)`` -> the first place of each span hash in a text, and ``again`` for later ones."""
+    """``(id, key, text)`` -> packed spans by bucket of their hashes.
+
+    Spans that occurred before in their own text or in a smaller id of the chunk are sure to go: they get a negative
+    bucket and meet no others.  So a span that very many texts hold crosses the network once a chunk or so.
+    """
 
-    def __init__(self, run: int, words: int):
-        self.run, self.words = run, words
+    def __init__(self, run: int, words: int, stretch: int):
+        self.run, self.words, self.stretch = run, words, stretch
 
     def __call__(self, batches):
         known = tables()
+        ids, out, held, docs, chunk = [], [], 0, 0, 0
+        for b in batches:
+            ids.append(b.column(0))
+            for i, (key, x) in enumerate(zip(b.column(1).to_pylist(), b.column(2), strict=True)):
+                h, g, start, end = span_hashes(x.as_py() or "", self.run, self.words, known, self.stretch)
+                if len(h):
+                    out.append((np.full(len(h), docs + i, np.int32), np.full(len(h), key, np.int64), h.view(np.int64), g.view(np.int64), start.astype(np.int32), end.astype(np.int32)))
+                    held += len(h)
+                if held > CHUNK:
+                    yield from self.dealt(ids, out, chunk)
+                    out, held, chunk = [], 0, chunk + 1
+            docs += b.num_rows
+            if not out:
+                ids, docs = [], 0
+        if out:
+            yield from self.dealt(ids, out, chunk)
+
+    @staticmethod
+    def dealt(ids, out, chunk):
+        ids = pa.chunked_array(ids).combine_chunks()
+        ids = ids.combine_chunks() if isinstance(ids, pa.ChunkedArray) else ids
+        doc, key, h, g, start, stop = (np.concatenate(x) for x in zip(*out, strict=True))
+        place = np.lexsort((start, doc, g, h))
+        again = np.zeros(len(h), bool)
+        again[place[1:]] = (h[place[1:]] == h[place[:-1]]) & (g[place[1:]] == g[place[:-1]]) & (doc[place[1:]] == doc[place[:-1]])
+        gone = again | later(h, g, ranks(ids)[doc])
+        bucket = np.where(gone, -1 - (int(key[0]) + chunk) % BUCKETS, (h >> 20) & (BUCKETS - 1))
+        order = np.argsort(bucket, kind="stable")
+        bucket = bucket[order]
+        cut = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+        columns = [x[order] for x in (key, h, g, start, stop)]
+        # The hash of what is sure to go is not asked for again.
+        ends = np.r_[cut[1:], len(order)]
+        lists = pa.ListArray.from_arrays(pa.array(np.r_[cut, len(order)], pa.int32()), ids.take(pa.array(doc[order])))
+        packed = [pa.array([c[a:z].tobytes() if bucket[a] >= 0 or n not in ("h", "g") else b"" for a, z in zip(cut, ends, strict=True)], pa.binary()) for (n, _), c in zip(PACKED, columns, strict=True)]
+        yield pa.RecordBatch.from_arrays([pa.array(bucket[cut].astype(np.int32)), lists, *packed], ["bucket", "ids", *(n for n, _ in PACKED)])
+
+
+class _Meet:
+    """Packed spans in order of their buckets -> ``(key, start, stop)`` of those that occurred before."""
+
+    def __call__(self, batches):
+        at, held = None, []
         for b in batches:
-            out, held = [], 0
-            for i, x in enumerate(b.column(2)):
-                h, g, start, end = span_hashes(x.as_py() or "", self.run, self.words, known)
-                if not len(h):
-                    continue
-                order = np.lexsort((g, h))  # stable: equal hashes stay in the order of their places
-                again = np.zeros(len(h), bool)
-                again[order[1:]] = (h[order[1:]] == h[order[:-1]]) & (g[order[1:]] == g[order[:-1]])
-                out.append((np.full(len(h), i), h.view(np.int64), g.view(np.int64), start.astype(np.int32), end.astype(np.int32), again))
-                held += len(h)
-                if held > 100_000:
-                    yield self.rows(b, out)
-                    out, held = [], 0
-            if out:
-                yield self.rows(b, out)
+            for i, bucket in enumerate(b.column(0).to_pylist()):
+                if bucket != at and held:
+                    yield self.gone(at, held)
+                    held = []
+                at = bucket
+                held.append((b.column(1)[i].values, *(np.frombuffer(b.column(c)[i].as_py(), kind) for c, (_, kind) in enumerate(PACKED, 2))))
+        if held:
+            yield self.gone(at, held)
 
     @staticmethod
-    def rows(b, out):
-        at, *c = (np.concatenate(x) for x in zip(*out, strict=True))
-        return pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at)), b.column(1).take(pa.array(at)), *map(pa.array, c)], ["id", "key", "h", "g", "start", "stop", "again"])
+    def gone(bucket, held):
+        ids, *packed = zip(*held, strict=True)
+        key, h, g, start, stop = map(np.concatenate, packed)
+        keep = np.ones(len(key), bool) if bucket < 0 else later(h, g, ranks(pa.concat_arrays(ids)))
+        return pa.RecordBatch.from_arrays([pa.array(key[keep]), pa.array(start[keep]), pa.array(stop[keep])], ["key", "start", "stop"])
 
 
 class _Remove:
@@ -180,7 +248,7 @@ class _Remove:
                 yield pa.RecordBatch.from_arrays([*p.columns[:-2], pa.array(texts, pa.string()), pa.array(counts, pa.int32()), pa.array(removed, pa.int64()), pa.array(places, pa.string())], [*p.schema.names[:-2], "text", "n_removed", "removed_chars", "removed_spans"])
 
 
-def remove_repeats(docs: DataFrame, *, run: int = 3, words: int = 20, key: str = "doc_id") -> DataFrame:
+def remove_repeats(docs: DataFrame, *, run: int = 3, words: int = 20, stretch: int = STRETCH, key: str = "doc_id") -> DataFrame:
     """``key, text, n_removed, removed_chars, removed_spans`` for each row of ``docs``.
 
     ``text`` is what is left, ``removed_spans`` are ``start:end`` in code points of the given text.  The
@@ -191,13 +259,8 @@ def remove_repeats(docs: DataFrame, *, run: int = 3, words: int = 20, key: str =
     folder = shared_dir(docs.sparkSession, "substrings")
     kind = docs.schema[key].dataType.simpleString()
     rows = docs.select(F.col(key), F.col("text").cast("string").alias("text"), F.xxhash64(F.col(key), F.col("text").cast("string")).alias("__row"))
-    spans = rows.select(F.col(key), "__row", "text").mapInArrow(_Spans(run, words), f"id {kind}, key long, h long, g long, start int, stop int, again boolean")
-    spans = spill(spans, folder)
-    fresh = spans.where("not again")
-    met = fresh.groupBy("h", "g").agg(F.min("id").alias("first"), F.max("id").alias("last"), F.max(F.col("id").isNull()).alias("loose"))
-    repeated = spill(met.where("first < last or (loose and first is not null)").select(F.col("h").alias("met_h"), F.col("g").alias("met_g"), "first"), folder)
-    later = fresh.join(repeated, (F.col("h") == F.col("met_h")) & (F.col("g") == F.col("met_g")) & F.coalesce(F.col("id") > F.col("first"), F.lit(True))).select("key", "start", "stop")
-    gone = later.union(spans.where("again").select("key", "start", "stop"))
+    packed = rows.select(F.col(key), "__row", "text").mapInArrow(_Spans(run, words, stretch), f"bucket int, ids array<{kind}>, key binary, h binary, g binary, start binary, stop binary")
+    gone = packed.repartition("bucket").sortWithinPartitions("bucket").mapInArrow(_Meet(), "key long, start int, stop int")
     lists = gone.groupBy(F.col("key").alias("__key")).agg(F.collect_set(F.struct("start", "stop")).alias("__spans"))
     lists = spill(lists, folder)
     wide = rows.join(lists, F.col("__row") == F.col("__key"), "left").select(key, "text", "__spans")
