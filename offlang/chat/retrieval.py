@@ -2,11 +2,16 @@
 
 from __future__ import annotations
 
+import math
+from decimal import ROUND_HALF_UP, Decimal
+
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from offlang.storage import shared_dir, spill
 from offlang.text.tokenize import words
 
 
@@ -25,10 +30,10 @@ def best_answer(queries: DataFrame, stored: DataFrame, *, k: int = 1, method: st
     """``(query_id, pair_id, score, rank)`` from ``queries(query_id, text)`` and ``stored(pair_id, question)``.
 
     ``tfidf_cosine``: exact cosine of tf x ln(N/df) through shared words.  Words that every question holds weigh
-    nothing and are the only ones left out; partial sums are added up before they cross the network, and a
-    word that very many questions hold is split by the skew rule.  ``embedding``: exact cosine of the vectors
-    of a fitted ``model``.  ``lsh``: candidates by MinHash signatures of the words, ranked by Jaccard similarity;
-    queries that no signature brings near anything are compared exactly.
+    nothing and are the only ones left out.  ``embedding``: exact cosine of the vectors of a fitted ``model``.
+    ``lsh``: candidates by MinHash signatures of the words, ranked by Jaccard similarity; queries that no
+    signature brings near anything are compared exactly.  The first two meet in blocks of rows, and of a block a query
+    keeps its k best, so pairs of a query and a question never leave the task that looks at them.
     """
     if method == "lsh":
         return _by_signature(queries, stored, k)
@@ -37,16 +42,136 @@ def best_answer(queries: DataFrame, stored: DataFrame, *, k: int = 1, method: st
     if method != "tfidf_cosine":
         raise ValueError(f"unknown method {method!r}")
     n = stored.count()
-    tf = _counts(stored, "pair_id", "question")
-    df = tf.groupBy("w").agg(F.count("*").alias("df")).where(F.col("df") < n)
-    weight = F.col("tf") * F.log(F.lit(float(n)) / F.col("df"))
-    s = tf.join(df, "w").withColumn("x", weight)
-    q = _counts(queries, "query_id", "text").join(df, "w").withColumn("y", weight)
-    sn = s.groupBy("pair_id").agg(F.sqrt(F.sum(F.col("x") * F.col("x"))).alias("nx"))
-    qn = q.groupBy("query_id").agg(F.sqrt(F.sum(F.col("y") * F.col("y"))).alias("ny"))
-    dot = q.select("query_id", "w", "y").join(s.select("pair_id", "w", "x"), "w").groupBy("query_id", "pair_id").agg(F.sum(F.col("x") * F.col("y")).alias("dot"))
-    scored = dot.join(sn, "pair_id").join(qn, "query_id").withColumn("score", F.round(F.try_divide("dot", F.col("nx") * F.col("ny")), 6)).where("score is not null")
-    return _top(scored, k)
+    folder = shared_dir(stored.sparkSession, "answers")
+    tf = spill(_counts(stored, "pair_id", "question"), folder)
+    asked = spill(_counts(queries, "query_id", "text"), folder)
+    idf = tf.groupBy("w").agg(F.count("*").alias("df")).where(F.col("df") < n).select("w", F.log(F.lit(float(n)) / F.col("df")).alias("idf"))
+
+    def blocks(df, key):
+        entries, rows = df.agg(F.count("*"), F.approx_count_distinct(key)).first()
+        return _blocks(df.join(idf, "w").select(F.col(key).alias("id"), "w", (F.col("tf") * F.col("idf")).alias("x")), rows, entries)
+
+    return _top(_in_cells(blocks(asked, "query_id"), blocks(tf, "pair_id"), _Cosines(k)), k)
+
+
+#: Most rows and words of a block.
+BLOCK_ROWS, BLOCK_WORDS = 1 << 14, 1 << 19
+
+
+def _blocks(df: DataFrame, rows: int, entries: int) -> tuple[DataFrame, int]:
+    """``(block, pack)`` from ``df(id, w, x)``, dealt by id, and the number of blocks; w and x are a value or a list of them a row."""
+    n = max(1, math.ceil(rows / BLOCK_ROWS), math.ceil(entries / BLOCK_WORDS))
+    kind = df.schema["id"].dataType.simpleString()
+    packed = df.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(n)).cast("int")).groupBy("block").applyInArrow(_pack, "block int, pack binary")
+    packed.id_type = kind
+    return packed, n
+
+
+def _pack(table: pa.Table) -> pa.Table:
+    """One row from those of a block: an Arrow stream of ids in order, each with its words (by a dictionary) and x."""
+    table = table.sort_by("id")
+    ids, w, x = (table.column(c).combine_chunks() for c in ("id", "w", "x"))
+    if pa.types.is_list(w.type):
+        ends = [np.concatenate([[0], np.cumsum(pc.list_value_length(c).to_numpy())]) for c in (w, x)]
+        w, x = w.flatten(), x.flatten()
+    else:
+        new = pc.not_equal(ids.slice(1), ids.slice(0, len(ids) - 1)).to_numpy(zero_copy_only=False)
+        ends = [np.concatenate([[0], np.flatnonzero(new) + 1, [len(ids)]])] * 2
+        ids = ids.take(pa.array(ends[0][:-1]))
+    lists = [pa.ListArray.from_arrays(pa.array(e, pa.int32()), c) for e, c in zip(ends, (w.dictionary_encode(), x), strict=True)]
+    rows = pa.RecordBatch.from_arrays([ids, *lists], ["id", "w", "x"])
+    sink = pa.BufferOutputStream()
+    with pa.ipc.new_stream(sink, rows.schema) as out:
+        out.write_batch(rows)
+    return pa.table({"block": table.column("block").slice(0, 1), "pack": pa.array([sink.getvalue().to_pybytes()], pa.binary())})
+
+
+class _Block:
+    """A pack, read: ids, for each entry its word's code and row, and x as it lies."""
+
+    def __init__(self, pack: pa.Scalar):
+        rows = pa.ipc.open_stream(pack.as_buffer()).read_all()
+        self.ids, w, x = (rows.column(c).combine_chunks() for c in ("id", "w", "x"))
+        self.ends, self.x = w.offsets.to_numpy(), x.values.to_numpy()
+        self.codes, self.words = w.values.indices.to_numpy(), w.values.dictionary
+        self.rows = np.repeat(np.arange(len(self.ids)), np.diff(self.ends))
+
+    def norms(self) -> np.ndarray:
+        return np.sqrt(np.bincount(self.rows, self.x * self.x, len(self.ids)))
+
+
+def _products(q: _Block, s: _Block, y: np.ndarray, x: np.ndarray):
+    """For each row of ``q`` the sums of y * x over the words that it shares with each row of ``s``."""
+    order = np.argsort(s.codes, kind="stable")
+    holders, x = s.rows[order], x[order]
+    first = np.concatenate([[0], np.cumsum(np.bincount(s.codes, minlength=len(s.words)))]).tolist()
+    codes = pc.index_in(q.words, value_set=s.words).fill_null(-1).to_numpy()[q.codes].tolist()
+    y = y.tolist()
+    for a, b in zip(q.ends[:-1].tolist(), q.ends[1:].tolist(), strict=True):
+        sums = np.zeros(len(s.ids))
+        for e in range(a, b):
+            if (c := codes[e]) >= 0:
+                at = slice(first[c], first[c + 1])
+                sums[holders[at]] += y[e] * x[at]
+        yield sums
+
+
+def _rounded(v: np.ndarray) -> np.ndarray:
+    """To six digits as SQL rounds: halves of what the shortest decimal form says go up."""
+    big = v * 1e6
+    out = np.floor(big + 0.5) / 1e6
+    for i in np.flatnonzero(np.abs(big - np.floor(big) - 0.5) < 1e-6):
+        out[i] = float(Decimal(repr(float(v[i]))).quantize(Decimal("1e-6"), ROUND_HALF_UP))
+    return out
+
+
+def _best(score: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Positions and rounded scores of the k best, ties to the first; scores below 0 take no part."""
+    least = (score.max() if k == 1 else np.partition(score, -k)[-k]) if len(score) >= k else 0
+    near = np.flatnonzero(score >= max(least - 2e-6, 0))
+    r = _rounded(score[near])
+    top = np.lexsort((near, -r))[:k]
+    return near[top], r[top]
+
+
+class _Cells:
+    """Pairs of blocks -> ``(query_id, pair_id, score, found)``."""
+
+    def __init__(self, k: int):
+        self.k = k
+
+    def __call__(self, batches):
+        for b in batches:
+            for row in range(b.num_rows):
+                q, s = (_Block(b.column(c)[row]) for c in (0, 1))
+                got = [(i, *_best(score, self.k), found) for i, score, found in self.scores(q, s)]
+                n = [len(at) for _, at, _, _ in got]
+                flat = lambda j: np.concatenate([g[j] for g in got])  # noqa: E731, B023
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        q.ids.take(pa.array(np.repeat([g[0] for g in got], n))),
+                        s.ids.take(pa.array(flat(1))),
+                        pa.array(flat(2)),
+                        pa.array(np.repeat([g[3] for g in got], n)),
+                    ],
+                    ["query_id", "pair_id", "score", "found"],
+                )
+
+
+class _Cosines(_Cells):
+    def scores(self, q: _Block, s: _Block):
+        nx, ny = s.norms(), q.norms()
+        for i, dot in enumerate(_products(q, s, q.x, s.x)):
+            yield i, np.where(dot > 0, dot / (nx * ny[i]), -1.0), True
+
+
+def _in_cells(queries: tuple[DataFrame, int], stored: tuple[DataFrame, int], kernel: _Cells) -> DataFrame:
+    """``kernel`` on each block of queries with each of stored questions; a cell is a partition."""
+    (q, nq), (s, ns) = queries, stored
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    left = q.select(F.col("block").alias("qb"), every(ns).alias("sb"), F.col("pack").alias("q")).repartition(nq * ns, "qb", "sb")
+    right = s.select(every(nq).alias("qb"), F.col("block").alias("sb"), F.col("pack").alias("s")).repartition(nq * ns, "qb", "sb")
+    return left.join(right, ["qb", "sb"]).select("q", "s").mapInArrow(kernel, f"query_id {q.id_type}, pair_id {s.id_type}, score double, found boolean")
 
 
 def _top(scored: DataFrame, k: int) -> DataFrame:
@@ -88,7 +213,6 @@ class _Nearest:
 def _by_embedding(queries: DataFrame, stored: DataFrame, k: int, model, rows: int = 1024) -> DataFrame:
     """All queries against all stored questions in blocks: a block of either side is one row, and meets by its number."""
     from offlang.model.predict import encode
-    from offlang.storage import shared_dir, spill
 
     if model is None:
         raise ValueError("embedding needs a fitted model")
