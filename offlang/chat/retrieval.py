@@ -32,7 +32,7 @@ def best_answer(queries: DataFrame, stored: DataFrame, *, k: int = 1, method: st
     ``tfidf_cosine``: exact cosine of tf x ln(N/df) through shared words.  Words that every question holds weigh
     nothing and are the only ones left out.  ``embedding``: exact cosine of the vectors of a fitted ``model``.
     ``lsh``: candidates by MinHash signatures of the words, ranked by Jaccard similarity; queries that no
-    signature brings near anything are compared exactly.  The first two meet in blocks of rows, and of a block a query
+    signature brings near anything are compared exactly.  All three meet in blocks of rows, and of a block a query
     keeps its k best, so pairs of a query and a question never leave the task that looks at them.
     """
     if method == "lsh":
@@ -165,6 +165,26 @@ class _Cosines(_Cells):
             yield i, np.where(dot > 0, dot / (nx * ny[i]), -1.0), True
 
 
+class _Jaccards(_Cells):
+    """Of those that share a signature; where fewer than k do, also of all that share a word, as not ``found``."""
+
+    def scores(self, q: _Block, s: _Block):
+        size, of = np.diff(s.ends), np.diff(q.ends)
+        qb, sb = q.x.reshape(len(q.ids), -1), s.x.reshape(len(s.ids), -1)
+        bands = []
+        for b in range(sb.shape[1]):
+            order = np.argsort(sb[:, b], kind="stable")
+            bands.append((order, *(np.searchsorted(sb[order, b], qb[:, b], side) for side in ("left", "right"))))
+        for i, both in enumerate(_products(q, s, np.ones(len(q.codes)), np.ones(len(s.codes)))):
+            score = both / (size + of[i] - both)
+            met = np.zeros(len(s.ids), bool)
+            for order, lo, hi in bands:
+                met[order[lo[i] : hi[i]]] = True
+            yield i, np.where(met, score, -1.0), True
+            if met.sum() < self.k:
+                yield i, np.where(both > 0, score, -1.0), False
+
+
 def _in_cells(queries: tuple[DataFrame, int], stored: tuple[DataFrame, int], kernel: _Cells) -> DataFrame:
     """``kernel`` on each block of queries with each of stored questions; a cell is a partition."""
     (q, nq), (s, ns) = queries, stored
@@ -229,20 +249,18 @@ def _by_embedding(queries: DataFrame, stored: DataFrame, k: int, model, rows: in
 
 
 def _by_signature(queries: DataFrame, stored: DataFrame, k: int, bands: int = 24, rows: int = 1) -> DataFrame:
-    def signed(df, key, text):
+    folder = shared_dir(queries.sparkSession, "answers")
+
+    def blocks(df, key, text):
         t = F.array_distinct(words(F.col(text)))
-        least = lambda i: F.array_min(F.transform(F.col("t"), lambda x: F.xxhash64(F.lit(i), x)))
+        least = lambda i: F.array_min(F.transform(F.col("w"), lambda x: F.xxhash64(F.lit(i), x)))
         sig = [least(i) for i in range(bands * rows)]
         band = F.array(*[F.xxhash64(F.lit(b), *sig[b * rows : (b + 1) * rows]) for b in range(bands)])
-        return df.select(key, t.alias("t")).where(F.size("t") > 0).select(key, "t", F.explode(band).alias("band"))
-
-    q, s = signed(queries, "query_id", "text").withColumnRenamed("t", "tq"), signed(stored, "pair_id", "question")
-    met = q.join(s, "band").dropDuplicates(["query_id", "pair_id"]).select("query_id", "tq", "pair_id", "t")
-    score = F.round(F.size(F.array_intersect("tq", "t")) / F.size(F.array_union("tq", "t")), 6)
-    found = _top(met.withColumn("score", score), k)
-    # Queries without k candidates meet every question that shares a word with them.
-    short = queries.join(found.groupBy("query_id").agg(F.count("*").alias("n")).where(F.col("n") >= k), "query_id", "left_anti")
-    words_of = lambda df, key, text, name: df.select(key, F.array_distinct(words(F.col(text))).alias(name)).select(key, name, F.explode(name).alias("w"))
-    rest = words_of(short, "query_id", "text", "tq").join(words_of(stored, "pair_id", "question", "t"), "w").dropDuplicates(["query_id", "pair_id"])
-    done = found.join(short.select("query_id"), "query_id", "left_anti")
-    return done.union(_top(rest.withColumn("score", score), k))
+        signed = spill(df.select(F.col(key).alias("id"), t.alias("w")).where(F.size("w") > 0).select("id", "w", band.alias("x")), folder)
+        n, entries = signed.agg(F.count("*"), F.sum(F.size("w"))).first()
+        return _blocks(signed, n, entries or 0)
+
+    met = _in_cells(blocks(queries, "query_id", "text"), blocks(stored, "pair_id", "question"), _Jaccards(k))
+    # Queries without k candidates take the best of every question that shares a word with them.
+    enough = F.count_if("found").over(Window.partitionBy("query_id")) >= k
+    return _top(met.withColumn("enough", enough).where("found = enough"), k)
