@@ -1,8 +1,9 @@
 """URL filters: given host/path rules first, mined association rules for every other url.
 
 Labelled urls become baskets of tokens; Spark's FP-growth mines the token combinations that go with a
-label.  Tokens that always come together are mined as one, and a basket keeps those most tied to the label, so
-that a template of many tokens has a bounded number of combinations.  Rules below the wanted support, confidence or lift
+label.  Tokens that always come together are mined as one.  FP-growth gets the tokens that are among the few most
+tied to the label in each of their baskets, so that a template of many tokens has a bounded number of combinations
+there; combinations with any other token are counted level by level, all of them.  Rules below the wanted support, confidence or lift
 are pruned, and so are those that add tokens to a rule of the same verdict and no less confidence.  The rest
 become an inverted index from token to rules: a url looks up its tokens, counts hits by rule, and a rule
 fires where all its tokens were hit.  Few rules are matched row by row, without a shuffle; many by a join.
@@ -62,9 +63,10 @@ def mined_rules(baskets: DataFrame, *, labels=("allow", "block"), min_support: f
     """``(tokens, verdict, confidence, support, lift)`` from ``baskets(tokens, label)``.
 
     Null labels and empty baskets teach nothing; no baskets give no rules.  Rules have ``max_tokens`` tokens at
-    most.  Of tokens that occur in the same baskets the first by name stands for all.  A basket of more than
-    ``widest`` frequent tokens keeps those whose label shares differ most from the share of all, so it has at
-    most two to that power of combinations, whatever its length.
+    most.  Of tokens that occur in the same baskets the first by name stands for all.  Of a basket of more than
+    ``widest`` frequent tokens FP-growth gets at most that many, those whose label shares differ most from the
+    share of all, so it has at most two to that power of combinations.  A token left out of one basket is left out of all
+    there, and ``_rules_with`` counts what it is part of, so no rule is lost and all counts are those of whole baskets.
     """
     spark = baskets.sparkSession
     folder = shared_dir(spark, "urls")
@@ -84,14 +86,29 @@ def mined_rules(baskets: DataFrame, *, labels=("allow", "block"), min_support: f
     tied = by_label.join(shares, "label").groupBy("token").agg(F.max(F.abs(F.col("k") / F.col("n") - F.col("all"))).alias("tie"))
     tied = spill(tied, folder)
     kept = each.join(tied, "token").groupBy("id", "label").agg(F.sort_array(F.collect_list(F.struct((-F.col("tie")).alias("t"), "token"))).alias("x"))
-    items = kept.select(F.concat(F.transform(F.slice("x", 1, widest), lambda y: y["token"]), F.array(F.concat(F.lit("="), F.col("label")))).alias("items"))
-    # Baskets without a frequent token still count in the shares that a lift is held against.
-    bare = rows.join(kept.select("id"), "id", "left_anti").select(F.array(F.concat(F.lit("="), F.col("label"))).alias("items"))
+    kept = spill(kept.select("id", "label", F.transform("x", lambda y: y["token"]).alias("tokens")), folder)
+    over = F.slice("tokens", F.lit(widest + 1), F.greatest(F.size("tokens") - widest, F.lit(0)))
+    late = spill(kept.where(F.size("tokens") > widest).select(F.explode(over).alias("token")).distinct(), folder)
+    wide = not late.isEmpty()
+    mined = kept
+    if wide:
+        marked = kept.select("id", "label", F.explode("tokens").alias("token")).join(late.withColumn("late", F.lit(True)), "token", "left")
+        marked = spill(marked.withColumn("late", F.coalesce("late", F.lit(False))), folder)
+        mined = marked.where("not late").groupBy("id", "label").agg(F.collect_list("token").alias("tokens"))
+    items = mined.select(F.concat("tokens", F.array(F.concat(F.lit("="), F.col("label")))).alias("items"))
+    # Baskets without such a token still count in the shares that a lift is held against.
+    bare = rows.join(mined.select("id"), "id", "left_anti").select(F.array(F.concat(F.lit("="), F.col("label"))).alias("items"))
     items = spill(items.union(bare), folder)
-    model = FPGrowth(itemsCol="items", minSupport=min(1.0, least / n), minConfidence=min_confidence).fit(items)
+    # Half a basket less, so that rounding does not ask for one more than ``least``.
+    model = FPGrowth(itemsCol="items", minSupport=min(1.0, (least - 0.5) / n), minConfidence=min_confidence).fit(items)
     found = model.associationRules.where(F.col("consequent")[0].isin(*["=" + x for x in labels]) & (F.col("lift") >= min_lift) & (F.size("antecedent") <= max_tokens))
     found = found.where(~F.exists("antecedent", lambda x: x.startswith("=")))
-    found = spill(found.select(F.sort_array("antecedent").alias("tokens"), F.substring(F.col("consequent")[0], 2, 99).alias("verdict"), "confidence", "support", "lift"), folder)
+    found = found.select(F.sort_array("antecedent").alias("tokens"), F.substring(F.col("consequent")[0], 2, 99).alias("verdict"), "confidence", "support", "lift")
+    if wide:
+        share = {r["label"]: r["all"] for r in shares.collect()}
+        for more in _rules_with(marked, share, n, least, min_confidence, min_lift, max_tokens, folder):
+            found = found.union(more)
+    found = spill(found, folder)
     parts = "filter(transform(sequence(1, cast(pow(2, size(tokens)) as int) - 2), m -> filter(tokens, (x, i) -> (shiftright(m, i) & 1) = 1)), y -> size(y) > 0)"
     wider = found.where("size(tokens) > 1").select("tokens", "verdict", "confidence", F.explode(F.expr(parts)).alias("part"))
     basis = found.select(F.col("tokens").alias("part"), "verdict", F.col("confidence").alias("sure"))
@@ -99,6 +116,49 @@ def mined_rules(baskets: DataFrame, *, labels=("allow", "block"), min_support: f
     return spill(found.join(spare, ["tokens", "verdict"], "left_anti"), folder)
 
 
+def _rules_with(marked: DataFrame, share: dict[str, float], n: int, least: int, min_confidence: float, min_lift: float, max_tokens: int, folder: str) -> list[DataFrame]:
+    """The rules that hold a ``late`` token, of ``marked(id, label, token, late)``; those of one number of tokens a table.
+
+    A combination grows from its smaller ones, its first token a late one.  It grows no further where too few of its
+    baskets have a label that can have rules, where all have it, or where its last token is in all baskets of the rest:
+    what it would grow to is a wider rule of no more confidence than one that is kept.
+    """
+    least_sure = {v: max(min_confidence, min_lift * s) for v, s in share.items()}
+    verdicts = [v for v, sure in least_sure.items() if sure <= 1 + 1e-9]
+    if not verdicts:
+        return []
+    counts = [F.count("*").alias("n"), *[F.count_if(F.col("label") == v).alias(f"k{i}") for i, v in enumerate(verdicts)]]
+    ks = [F.col(f"k{i}") for i in range(len(verdicts))]
+    often, grows = F.greatest(F.lit(0), *ks) >= least, F.greatest(F.lit(0), *[F.when(k < F.col("n"), k).otherwise(0) for k in ks]) >= least
+
+    def rules(sets):
+        each = F.array(*[F.struct(F.lit(v).alias("verdict"), k.alias("k"), F.lit(share[v]).alias("all")) for v, k in zip(verdicts, ks, strict=True)])
+        flat = sets.select("tokens", "n", F.explode(each).alias("r")).select("tokens", "r.verdict", "r.k", (F.col("r.k") / F.col("n")).alias("confidence"), (F.col("r.k") / n).alias("support"), (F.col("r.k") / F.col("n") / F.col("r.all")).alias("lift"))
+        good = flat.where((F.col("k") >= least) & (F.col("confidence") >= min_confidence) & (F.col("lift") >= min_lift))
+        return good.select(F.sort_array(F.transform("tokens", lambda x: F.substr(x, F.lit(2)))).alias("tokens"), "verdict", "confidence", "support", "lift")
+
+    # Late tokens come first: 0 or 1 is put before a token's name.
+    named = marked.select("id", "label", F.concat(F.when(F.col("late"), "0").otherwise("1"), "token").alias("last"))
+    ones = spill(named.groupBy("last").agg(*counts).where(often).withColumn("tokens", F.array("last")), folder)
+    out = [rules(ones.where(F.col("last").startswith("0")))]
+    alive = ones.where(grows & (F.col("n") < n))
+    state = named.join(alive.select("last"), "last").groupBy("id", "label").agg(F.sort_array(F.collect_list("last")).alias("x"))
+    state = spill(state.withColumn("prefix", F.array().cast("array<string>")), folder)
+    for size in range(2, max_tokens + 1):
+        starts = F.filter("x", lambda y: y.startswith("0")) if size == 2 else F.col("x")
+        sets = state.select("id", "label", "x", "prefix", F.explode(starts).alias("a"))
+        sets = sets.select("id", "label", F.concat("prefix", F.array("a")).alias("prefix"), F.explode(F.filter("x", lambda y: y > F.col("a"))).alias("last"))
+        counted = spill(sets.groupBy("prefix", "last").agg(*counts).where(often).withColumn("tokens", F.concat("prefix", F.array("last"))), folder)
+        out.append(rules(counted))
+        rest = alive.select(F.col("tokens").alias("prefix"), F.col("n").alias("of"))
+        alive = spill(counted.where(grows).join(rest, "prefix").where("n < of").drop("of"), folder)
+        if size == max_tokens or alive.isEmpty():
+            break
+        grown = sets.join(alive.select("prefix", "last"), ["prefix", "last"])
+        state = spill(grown.groupBy("id", "label", "prefix").agg(F.sort_array(F.collect_list("last")).alias("x")).where(F.size("x") > 1), folder)
+    return out
+
+
 def mine_rules(baskets: DataFrame, **how) -> list[tuple[list[str], str, float, float]]:
     """The mined rules as (tokens, verdict, confidence, support), best first.
 
