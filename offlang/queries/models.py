@@ -80,8 +80,9 @@ def model_predictions(s, d):
 
 @query
 def encode_documents(s, d):
+    """The vector of each document under the trained detector, and its length."""
     train, _ = sides(s, d)
-    return encode(table(s, d, "documents"), fit(undersample(train), SPEC.but(epochs=1))).select("doc_id", F.size("z").alias("dim"))
+    return encode(table(s, d, "documents"), fit(undersample(train), SPEC.but(epochs=1))).select("doc_id", F.size("z").alias("dim"), "z")
 
 
 @query
